@@ -140,7 +140,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, width: int = 13, item_bytes:
         one = by_text(keyed, ["doc_id", "row_key"], SCANNED, _scanner(held, width)).withColumn("part", F.lit(part))
         merged = one if merged is None else merged.unionByName(one)
     merged = merged.groupBy("doc_id", "row_key").agg(
-        F.count_if("part = 0").cast("int").alias("copies"), F.max("n_words").alias("n_words"),
+        F.count_if(F.col("part") == 0).cast("int").alias("copies"), F.max("n_words").alias("n_words"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_set("hit_words")))).alias("hit_words"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_set("item_ids")))).alias("item_ids"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_set("spans")))).alias("spans"),

@@ -1,8 +1,8 @@
 """Quality rules under weak supervision.
 
 Each rule looks at a document and votes good, bad, or abstains. No rule decides alone: expectation-maximisation over
-the counts of all vote patterns estimates every rule's accuracy and the share of good documents without labels, and a
-document is kept by its posterior probability. Toxicity is a second question with rules of its own and a second fit,
+the counts of all vote patterns estimates every rule's accuracy without labels, and a document is kept by its
+posterior probability. Toxicity is a second question with rules of its own and a second fit,
 since a toxic text is otherwise well written and quality rules would vote it down as an outlier.
 
 The documents are read once for statistics, which are stored (a few numbers each); the votes are a function of them.
@@ -85,28 +85,29 @@ def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",)) -> DataFrame:
 
 @dataclass(frozen=True)
 class Rule:
-    """Votes bad where `bad` holds, else good where `good` holds, else abstains."""
+    """Votes bad where `bad` holds, else good where `good` holds, else abstains. A rule that looks for one symptom has
+    no say where the symptom is missing, so most rules only vote bad or abstain."""
 
     name: str
     bad: str
-    good: str
+    good: str = "false"
 
 
-#: Each fires on one symptom; thresholds are parameters, the weight of a vote is learnt.
+#: Thresholds are parameters; the weight of a vote is learnt.
 QUALITY_RULES = (
-    Rule("symbols", "n_symbols > 0.2 * n_words", "n_symbols <= 0.05 * n_words"),
-    Rule("word_length", "word_chars > 10 * n_words or word_chars < 3 * n_words", "word_chars between 3.5 * n_words and 9 * n_words"),
-    Rule("repeated_words", "n_repeat_words > 0.2 * n_words", "n_repeat_words <= 0.05 * n_words"),
-    Rule("repeated_lines", "n_dup_lines > 0.3 * n_lines", "n_dup_lines <= 0.1 * n_lines"),
-    Rule("capitals", "n_capital_words > 0.4 * n_words", "n_capital_words <= 0.1 * n_words"),
-    Rule("marks", "n_marks > 0.5 * n_words", "n_marks <= 0.1 * n_words"),
-    Rule("variety", "n_words >= 50 and n_distinct_words < 0.2 * least(n_words, 1000)", "n_distinct_words >= 0.4 * least(n_words, 500)"),
-    Rule("length", "n_words < 10", "n_words between 30 and 200000"),
+    Rule("symbols", "n_symbols > 0.2 * n_words"),
+    Rule("word_length", "word_chars > 10 * n_words or word_chars < 3 * n_words"),
+    Rule("repeated_words", "n_repeat_words > 0.2 * n_words"),
+    Rule("repeated_lines", "n_dup_lines > 0.3 * n_lines and n_dup_lines >= 5"),
+    Rule("capitals", "n_capital_words > 0.4 * n_words"),
+    Rule("marks", "n_marks > 0.5 * n_words"),
+    Rule("variety", "n_words >= 50 and n_distinct_words < 0.2 * least(n_words, 1000)"),
+    Rule("prose", "false", "n_distinct_words >= 0.4 * least(n_words, 500) and word_chars between 3.5 * n_words and 9 * n_words and n_symbols <= 0.1 * n_words and n_marks <= 0.2 * n_words and n_capital_words <= 0.2 * n_words"),
 )
 TOXIC_RULES = (
     Rule("insults", "n_insults >= 2", "n_insults = 0"),
-    Rule("insult_kinds", "n_insult_kinds >= 2", "n_insult_kinds <= 1"),
-    Rule("insult_density", "n_insults > 0.004 * n_words", "n_insults <= 0.001 * n_words"),
+    Rule("insult_kinds", "n_insult_kinds >= 2"),
+    Rule("insult_density", "n_insults > 0.004 * n_words"),
 )
 
 
@@ -118,45 +119,38 @@ def votes(rules: Sequence[Rule]) -> Column:
 
 @dataclass(frozen=True)
 class Fit:
-    good_share: float
-    #: For each rule: P(votes good | good document), P(votes bad | good), P(good | bad document), P(bad | bad).
-    rates: tuple[tuple[float, float, float, float], ...]
+    """`balance`: the share of good documents that is assumed before any vote. `accuracies`: for each rule, the
+    probability that a vote it casts is right."""
+
+    balance: float
+    accuracies: tuple[float, ...]
 
     def posterior(self, pattern: str) -> float:
-        lg, lb = np.log(self.good_share), np.log(1 - self.good_share)
-        for letter, (gg, bg, gb, bb) in zip(pattern, self.rates, strict=True):
-            if letter != "a":
-                lg += np.log(gg if letter == "g" else bg)
-                lb += np.log(gb if letter == "g" else bb)
-        return float(1 / (1 + np.exp(np.clip(lb - lg, -700, 700))))
-
-
-def fitted(counts: dict[str, int], n_rules: int, rounds: int = 200, share: float = 0.8, right: float = 0.85, prior: float = 2.0) -> Fit:
-    """EM from the counts of vote patterns. An abstention says nothing; a rule's accuracy is over the votes it casts,
-    given the document's class. `prior` pseudo-votes at the start values keep rules that rarely vote near them, and
-    keep the classes from trading names."""
-    start = tuple((right, 1 - right, 1 - right, right) for _ in range(n_rules))
-    fit = Fit(share, start)
-    if not counts:
-        return fit
+        """Probability that a document with these votes is good. An abstention says nothing."""
+        odds = np.log(self.balance / (1 - self.balance))
+        for letter, right in zip(pattern, self.accuracies, strict=True):
+            odds += {"g": 1, "b": -1, "a": 0}[letter] * np.log(right / (1 - right))
+        return float(1 / (1 + np.exp(-odds)))
+
+
+def fitted(counts: dict[str, int], n_rules: int, balance: float = 0.5, start: float = 0.9, prior: float = 20.0, rounds: int = 500) -> Fit:
+    """EM from the counts of vote patterns, votes independent given a document's class.
+
+    The classes are taken as equally likely before any vote, as is usual where only votes are known: a share learnt from
+    the many documents without a symptom would outvote any rule that stands alone. Rules count as better than chance;
+    `prior` pseudo-votes of accuracy `start` keep rules that rarely vote near it.
+    """
+    fit = Fit(balance, (start,) * n_rules)
     names = sorted(counts)
     n = np.array([counts[p] for p in names], dtype=float)
-    good = np.array([[c == "g" for c in p] for p in names], dtype=float)
-    bad = np.array([[c == "b" for c in p] for p in names], dtype=float)
+    good = np.array([[c == "g" for c in p] for p in names], dtype=float).reshape(len(names), n_rules)
+    bad = np.array([[c == "b" for c in p] for p in names], dtype=float).reshape(len(names), n_rules)
     for _ in range(rounds):
         q = np.array([fit.posterior(p) for p in names])
-        new = []
-        for k in range(n_rules):
-            row = []
-            for w, at in ((n * q, right), (n * (1 - q), 1 - right)):
-                g, b = (w * good[:, k]).sum() + prior * at, (w * bad[:, k]).sum() + prior * (1 - at)
-                p = float(np.clip(g / (g + b), 1e-4, 1 - 1e-4))
-                row += [p, 1 - p]
-            new.append(tuple(row))
-        now = Fit(float(np.clip(((n * q).sum() + prior * share) / (n.sum() + prior), 0.02, 0.98)), tuple(new))
-        change = max(abs(a - b) for x, y in zip(now.rates, fit.rates, strict=True) for a, b in zip(x, y, strict=True))
-        fit = now
-        if change < 1e-6:
+        right = (n * q) @ good + (n * (1 - q)) @ bad
+        new = np.clip((right + prior * start) / (n @ (good + bad) + prior), 0.55, 0.999) if len(names) else np.full(n_rules, start)
+        change, fit = np.abs(new - fit.accuracies).max(), Fit(balance, tuple(map(float, new)))
+        if change < 1e-7:
             break
     return fit
 
@@ -176,7 +170,7 @@ def _lookup(pattern: Column, of: dict[str, float]) -> Column:
 
 
 def base_failed() -> Column:
-    return F.expr(f"n_words < 10 or 100 * n_repeat_words > 20 * n_words")
+    return F.expr("n_words < 10 or 100 * n_repeat_words > 20 * n_words")
 
 
 def judged(measures: DataFrame, threshold: float = 0.5) -> DataFrame:
