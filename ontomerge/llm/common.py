@@ -38,9 +38,11 @@ def text_key() -> Column:
     return F.unhex(F.md5(F.coalesce("text", F.lit("\u0000null"))))
 
 
-def with_only(df: DataFrame, names: list[str]) -> DataFrame:
-    """The named columns, whatever else the table holds."""
-    return df.select(*[F.col(f"`{n}`") for n in names])
+def small_batches(spark: SparkSession, rows: int = 500) -> None:
+    """Python workers get few texts at a time, so that long texts don't pile up in memory on either side."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key, "10000")) > rows:
+        spark.conf.set(key, str(rows))
 
 
 def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: int = 256) -> DataFrame:
@@ -53,6 +55,7 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
 
+    small_batches(df.sparkSession)
     new = StructType.fromDDL(columns)
     source = df.select(*[F.col(f"`{k}`") for k in keep], F.col("text").alias("text_"))
     out = StructType([source.schema[k] for k in keep] + new.fields)

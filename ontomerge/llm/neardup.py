@@ -29,7 +29,7 @@ from ontomerge.llm.components import connected
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 WIDTH = 5
 #: Words whose hashes a worker remembers.
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES = 150_000
 
 
 @dataclass(frozen=True)
