@@ -20,7 +20,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql.types import StructField, StructType
 
-from ontomerge.llm.encode import encoder, packed
+from ontomerge.llm.common import small_batches
+from ontomerge.llm.encode import encoder
 
 PIECES = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 
@@ -78,6 +79,7 @@ class Packer:
 
 def packed_pieces(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int = 4096, block_tokens: int = 1 << 21, linear: float = 1.0, quadratic: float = 1 / 4096) -> DataFrame:
     """One row per piece. sequence_id: the task's number times 2^32, and a count within the task."""
+    small_batches(docs.sparkSession)
     source = docs.select("doc_id", "text")
     new = StructType.fromDDL(PIECES)
     out = StructType([StructField("doc_id", docs.schema["doc_id"].dataType), *new.fields])
@@ -98,7 +100,7 @@ def packed_pieces(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: i
 
         def pieces(batch):
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                yield from packer.add(key, packed([*encode(text), end_id]))
+                yield from packer.add(key, np.append(encode(text), np.uint32(end_id)))
 
         for whole in batches:
             for at in range(0, whole.num_rows, 512):

@@ -19,6 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ontomerge.llm.common import small_batches
 from ontomerge.llm.encode import encoder
 
 SAMPLE = 256
@@ -90,6 +91,7 @@ class EliasFano:
 
 def segments(docs: DataFrame, tokenizer_path: str, end_id: int, width: int = 2, segment_ids: int = 1 << 16) -> DataFrame:
     """Documents in ascending doc_id order as segments of about `segment_ids` ids."""
+    small_batches(docs.sparkSession)
     ordered = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
 
     def run(batches):
@@ -112,7 +114,7 @@ def segments(docs: DataFrame, tokenizer_path: str, end_id: int, width: int = 2,
 
         for batch in batches:
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = np.asarray([*encode(text), end_id], dtype="<u4")
+                ids = np.append(encode(text), np.uint32(end_id))
                 if width < 4 and int(ids.max()) >> 8 * width:
                     raise ValueError(f"an id needs more than {width} bytes")
                 keys.append(key)
