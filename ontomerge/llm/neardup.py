@@ -141,7 +141,8 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
         shingles = Shingler()
         return lambda texts: [(shingles(t).view(np.int64).tolist(),) for t in texts]
 
-    wanted = docs.select("doc_id", "text").join(ids.select(F.col("id").alias("doc_id")), "doc_id", "left_semi")
+    # The ids grow with the documents, so they are never broadcast, not even where they happen to be few.
+    wanted = docs.select("doc_id", "text").join(ids.select(F.col("id").alias("doc_id")).hint("merge"), "doc_id", "left_semi")
     return by_text(wanted, ["doc_id"], "shingles array<bigint>", make)
 
 
@@ -182,7 +183,7 @@ def groups(docs: DataFrame, how: Banding = Banding()) -> DataFrame:
     first = named.join(classes.select(F.col("node").alias("doc_id")).distinct(), "doc_id", "left_semi")
     keys = first.select(F.col("doc_id").alias("node"), F.explode(tensored_keys("bundles", how.tables)).alias("key"))
     buckets = stored(keys.groupBy("key").agg(F.min("node").alias("hub"), F.max("node").alias("last"), F.count("*").alias("members")).where("hub <> last").drop("last"), "buckets")
-    held = stored(keys.join(buckets, "key"), "members")
+    held = stored(keys.join(buckets.hint("merge"), "key"), "members")
     pairs = stored(held.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
     wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = stored(_sets(docs, wanted), "sets")
@@ -211,4 +212,4 @@ def result(signed: DataFrame, classes: DataFrame, components: DataFrame) -> Data
 def deduplicated(docs: DataFrame, how: Banding = Banding()) -> DataFrame:
     """The documents that are the first of their group, all columns kept."""
     gone = groups(docs, how).where("not kept").select(F.col("doc_id").alias("gone_id"))
-    return docs.join(gone, docs.doc_id == gone.gone_id, "left_anti")
+    return docs.join(gone.hint("merge"), docs.doc_id == gone.gone_id, "left_anti")
