@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql.functions import pandas_udf
+from pyspark.sql.types import DoubleType
 
 
 def jaro_winkler_of(a: str, b: str) -> float:
@@ -21,7 +22,7 @@ def jaro_winkler_of(a: str, b: str) -> float:
     if not left:
         return 0.0
     right = [c for c, u in zip(b, used, strict=True) if u]
-    swaps = sum(x != y for x, y in zip(left, right, strict=True)) / 2
+    swaps = sum(x != y for x, y in zip(left, right, strict=True)) // 2
     m = len(left)
     jaro = (m / len(a) + m / len(b) + (m - swaps) / m) / 3
     prefix = 0
@@ -32,6 +33,6 @@ def jaro_winkler_of(a: str, b: str) -> float:
     return jaro + 0.1 * prefix * (1 - jaro) if jaro > 0.7 else jaro
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def jaro_winkler(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([jaro_winkler_of(x or "", y or "") for x, y in zip(a, b, strict=True)])

@@ -121,7 +121,7 @@ def longest_run(cells: DataFrame) -> DataFrame:
         total = float(frame["c"].sum()) or 1.0
         return pd.DataFrame({"lis": [round(max(best.values(), default=0) / total, 6)]})
 
-    return cells.groupBy(F.lit(1)).applyInPandas(run, "lis double")
+    return cells.withColumn("all", F.lit(1)).groupBy("all").applyInPandas(run, "lis double")
 
 
 def conflict_summary(log: DataFrame) -> DataFrame:

@@ -23,10 +23,18 @@ def _members(pairs: DataFrame, axioms: DataFrame, kind: str) -> DataFrame:
     return pairs.distinct().join(axioms, ["s", "p", "o"]).withColumn("kind", F.lit(kind)).select(*MEMBER)
 
 
-def find_cycles(onto: Ontology) -> DataFrame:
-    """Members of class cycles: edges within a ring, which is the key. An edge from a class to itself counts."""
+def find_cycles(onto: Ontology, up: DataFrame | None = None) -> DataFrame:
+    """Members of class cycles: edges within a ring, which is the key. An edge from a class to itself counts.
+
+    With the entailed closure at hand (`up`), an edge is in a ring if its end leads back to its start.
+    """
     edges = onto.where(SUB_CLASS)
-    rings = reason.cycles(edges)
+    if up is None:
+        rings = reason.cycles(edges)
+    else:
+        back = stored(up.join(up.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]), "mutual")
+        ring = back.groupBy("a").agg(F.min("b").alias("ring")).withColumnRenamed("a", "s")
+        rings = edges.distinct().join(back.select(F.col("a").alias("s"), F.col("b").alias("o")), ["s", "o"]).join(ring, "s").select("s", "o", F.least("ring", "s").alias("ring"))
     return _members(rings.select(F.concat(F.lit("ring "), "ring").alias("key"), "s", F.lit(SUB_CLASS).alias("p"), "o"), onto.axioms, "subclass_cycle")
 
 
@@ -82,7 +90,7 @@ def find_disjoint_instance(onto: Ontology, detect: str = "entailed", up: DataFra
 def find(onto: Ontology, detect: str = "entailed") -> DataFrame:
     """Members of all conflicts."""
     up = stored(_up(onto, detect), "up")
-    return find_cycles(onto).unionByName(find_disjoint_subsumption(onto, detect, up)).unionByName(find_disjoint_instance(onto, detect, up))
+    return find_cycles(onto, up if detect == "entailed" else None).unionByName(find_disjoint_subsumption(onto, detect, up)).unionByName(find_disjoint_instance(onto, detect, up))
 
 
 def removable(member: DataFrame, favour: DataFrame | None = None, bridge_removable: bool = True) -> DataFrame:

@@ -12,6 +12,7 @@ from ontomerge.operators import align, augment, learn, merge, metrics, negotiate
 from ontomerge.plans import integration as I
 from ontomerge.sources import datasets as D
 from ontomerge.sources.datasets import duck, table
+from ontomerge.store import stored
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -70,13 +71,13 @@ def sql(final: str, upto: str, **more: str) -> str:
 
 
 def catalogs(spark: SparkSession, sf_dir: str) -> tuple[Ontology, Ontology]:
-    return D.master_catalog(spark, sf_dir, terms_only=True), D.external_catalog(spark, sf_dir)
+    """Both stand-ins as stored tables, which is how a deployment holds its ontologies."""
+    kept = [Ontology(stored(o.axioms, "axioms"), stored(o.entities, "entities")) for o in (D.master_catalog(spark, sf_dir, terms_only=True), D.external_catalog(spark, sf_dir))]
+    return kept[0], kept[1]
 
 
 def merged_catalog(spark: SparkSession, sf_dir: str) -> tuple[Ontology, Ontology]:
     """The master, and its merge with the external catalogue over equal labels."""
-    from ontomerge.store import stored
-
     m, e = catalogs(spark, sf_dir)
     out = merge.merge(m, e, merge.bridge(negotiate.identity(align.lexical_equal(e.entities, m.entities))))
     return m, Ontology(stored(out.axioms, "merged"), stored(out.entities, "entities"))
@@ -317,7 +318,7 @@ def q_align_vector(spark, sf_dir):
 
 def _candidates(spark, sf_dir):
     m, e = catalogs(spark, sf_dir)
-    return align.discover(e, m, ("equal", "edit", "jaccard", "extensional", "head"))
+    return stored(align.discover(e, m, ("equal", "edit", "jaccard", "extensional", "head")), "candidates")
 
 
 @query()
@@ -373,7 +374,7 @@ def q_negotiate_agreeable(spark, sf_dir):
 
 @query()
 def q_one_to_one(spark, sf_dir):
-    return negotiate.one_to_one(negotiate.accepted(q_negotiate_argue(spark, sf_dir), "subjective"))
+    return negotiate.one_to_one(stored(negotiate.accepted(q_negotiate_argue(spark, sf_dir), "subjective"), "settled"))
 
 
 @query()
@@ -683,8 +684,6 @@ def q_prf(spark, sf_dir):
 @query()
 def q_prf_methods(spark, sf_dir):
     """Precision, recall and F1 of each method alone, of their union, and after argumentation with each audience."""
-    from ontomerge.store import stored
-
     m, e = catalogs(spark, sf_dir)
     ref = stored(reference(m, e), "reference")
     cand = stored(align.discover(e, m, ("equal", "edit", "jaccard", "containment", "extensional", "context")).where("relation = 'equiv'"), "candidates")
@@ -707,7 +706,7 @@ PLAIN = ("the", "and", "les", "des", "und", "die", "que", "los")
 def judged_documents(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     """Labelled documents as items with the relevance of their texts, and the order that the labels give."""
     docs = table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id")
-    how = {"t": 0, "part_discount": 0.5}
+    how = {"t": 0, "part_discount": 0.0}
     rel = score.label_rel(F.col("text"), PLAIN, **how) - score.label_rel(F.col("text"), JUNK, **how)
     level = F.when((F.col("quality") == 1) & (F.col("toxic") == 0), 1).when(F.col("quality") == 1, 0).otherwise(-1)
     return docs.select(F.col("doc_id").alias("item"), F.round(rel, 6).alias("score")), docs.select(F.col("doc_id").alias("item"), level.alias("level"))

@@ -17,8 +17,10 @@ from ontomerge.store import scratch_root
 
 
 def events_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
+    """A file source over a folder, or over a table that is one file, which a stream only takes as a pattern."""
+    head, _, name = path.rpartition("/")
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{head}/[{name[0]}]{name[1:]}")
 
 
 def timed(events: DataFrame) -> DataFrame:
@@ -38,11 +40,6 @@ def drained(stream: DataFrame, mode: str, spark: SparkSession) -> DataFrame:
     return spark.read.parquet(f"{root}/out/*")
 
 
-def folder_of(path: str) -> str:
-    """A table that is a single file, as the glob that a file stream needs."""
-    return path
-
-
 def tumbling(events: DataFrame, width: str = "1 hour", slide: str | None = None, late: str = "1 day") -> DataFrame:
     """Counts and sums per window and event type; with `slide`, windows overlap."""
     w = F.window("at", width, slide) if slide else F.window("at", width)
@@ -89,7 +86,7 @@ def learn_stream(spark: SparkSession, path: str, on_batch: Callable[[DataFrame,
     def put(batch: DataFrame, number: int) -> None:
         made(batch, number).write.mode("overwrite").parquet(f"{root}/out/batch={number}")
 
-    stream = spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    stream = events_stream(spark, path, files_per_trigger)
     stream.writeStream.option("checkpointLocation", f"{root}/state").trigger(availableNow=True).foreachBatch(put).start().awaitTermination()
     return spark.read.parquet(f"{root}/out")
 
