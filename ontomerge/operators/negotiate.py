@@ -121,3 +121,12 @@ def one_to_one(agreed: DataFrame, max_rounds: int = 50) -> DataFrame:
         if rest.isEmpty():
             return out
     raise RuntimeError(f"no one-to-one choice after {max_rounds} rounds")
+
+
+def justifications(candidates: DataFrame, accept: float = 0.6, reject: float = 0.3) -> DataFrame:
+    """Per correspondence the reasons that were found: structs (ground, sign, strength, why), the strongest first."""
+    sign = F.when(F.col("strength") >= accept, 1).when(F.col("strength") < reject, -1).otherwise(0)
+    why = F.concat_ws(" ", F.col("method"), F.lit("gives"), F.round("strength", 2).cast("string"))
+    reason_ = F.struct((-F.col("strength")).alias("order"), "ground", sign.alias("sign"), "strength", why.alias("why"))
+    gathered = candidates.groupBy(*KEY).agg(F.array_sort(F.collect_set(reason_)).alias("r"))
+    return gathered.select(*KEY, F.transform("r", lambda x: F.struct(x["ground"].alias("ground"), x["sign"].alias("sign"), x["strength"].alias("strength"), x["why"].alias("why"))).alias("reasons"))

@@ -372,6 +372,11 @@ def q_negotiate_agreeable(spark, sf_dir):
     return negotiate.accepted(negotiate.argue(_candidates(spark, sf_dir), AUDIENCES), "agreeable").select("e_l", "e_m", "kind", "relation", "strength", "status")
 
 
+@query()
+def q_justifications(spark, sf_dir):
+    return negotiate.justifications(_candidates(spark, sf_dir)).select("e_l", "e_m", "kind", "relation", F.to_json("reasons").alias("reasons"))
+
+
 @query()
 def q_one_to_one(spark, sf_dir):
     return negotiate.one_to_one(stored(negotiate.accepted(q_negotiate_argue(spark, sf_dir), "subjective"), "settled"))

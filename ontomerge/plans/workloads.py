@@ -357,3 +357,107 @@ def register_functions(spark) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION squash_label(x STRING) RETURNS STRING RETURN replace(trim(lower(regexp_replace(regexp_replace(regexp_replace(x, '^.*[#/]', ''), '([a-z])([A-Z])', '$1 $2'), '[-_ ]+', ' '))), ' ', '')")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION word_parts(x STRING) RETURNS TABLE (part STRING) RETURN SELECT explode(split(trim(x), ' +'))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION edit_rel(a STRING, b STRING, t INT) RETURNS DOUBLE RETURN CASE WHEN contains(a, b) OR contains(b, a) THEN 1 WHEN levenshtein(a, b, t) >= 0 THEN 1 - levenshtein(a, b, t) / t ELSE 0 END")
+
+
+# alignment suite: systematic variations of the master against itself, and what negotiation changes
+
+
+VARIATIONS = ("identity", "recased", "hyphenated", "misspelt", "no_hierarchy", "no_individuals", "flattened", "classes_only")
+
+
+def variation(m, kind: str):
+    """The master under other ids (y-ID), changed in one respect; labels are changed by rule, so the reference is known."""
+    from ontomerge.model import Ontology
+
+    new = lambda c: F.concat(F.lit("y-"), c)
+    label = F.col("label")
+    changed = {"recased": F.upper(label), "hyphenated": F.replace(label, F.lit(" "), F.lit("-")), "misspelt": F.when(F.length(label) > 3, F.concat(F.substring(label, 1, 2), F.expr("substr(label, 4)"))).otherwise(label)}.get(kind, label)
+    ents = m.entities.select(new("id").alias("id"), "kind", F.when(F.col("kind") == "individual", label).otherwise(changed).alias("label"))
+    ax = m.axioms.select(new("s").alias("s"), F.when(F.startswith("p", F.lit("prop:")), new("p")).otherwise(F.col("p")).alias("p"), new("o").alias("o"), F.lit("learned").alias("origin"), F.lit(0.9).alias("confidence"))
+    if kind == "no_hierarchy":
+        ax = ax.where(F.col("p") != SUB_CLASS)
+    elif kind == "no_individuals":
+        ents, ax = ents.where("kind <> 'individual'"), ax.where(~F.startswith("s", F.lit("y-part:")) & (F.col("p") != INSTANCE))
+    elif kind == "flattened":
+        up = reason.closure(m.where(SUB_CLASS))
+        roots = up.join(m.where(SUB_CLASS).select(F.col("s").alias("b")), "b", "left_anti")
+        ax = ax.where(F.col("p") != SUB_CLASS).unionByName(roots.select(new("a").alias("s"), F.lit(SUB_CLASS).alias("p"), new("b").alias("o"), F.lit("learned").alias("origin"), F.lit(0.9).alias("confidence")))
+    elif kind == "classes_only":
+        ents = ents.where("kind = 'class'")
+    return Ontology(ax, ents)
+
+
+def suite(spark, sf_dir, kinds=VARIATIONS):
+    """(variation, run, precision, recall, f1, ...): each method alone, all of them, and all after argumentation."""
+    from ontomerge.operators import align, negotiate
+
+    m, _ = catalogs(spark, sf_dir)
+    out = None
+    for kind in kinds:
+        v = variation(m, kind)
+        ref = v.entities.select(F.col("id").alias("e_l"), F.expr("substr(id, 3)").alias("e_m")).where("e_m not like 'part:%' and e_m not like 'supplier:%'")
+        cand = stored(align.discover(v, m, ("equal", "edit", "jaccard", "extensional")).where("relation = 'equiv' and kind <> 'individual'"), "candidates")
+        settled = stored(negotiate.argue(cand, (negotiate.Preferences.terminological("a"), negotiate.Preferences.extensional("b"))), "settled")
+        best = negotiate.one_to_one(stored(negotiate.accepted(settled, "agreeable").select(*negotiate.KEY, "strength", "status"), "agreed"))
+        runs = {x: cand.where(F.col("method") == x) for x in ("equal", "edit", "jaccard", "extensional")} | {"identity": cand, "argue": negotiate.accepted(settled, "agreeable"), "argue, one to one": best}
+        for run, found in runs.items():
+            row = metrics.prf(found, ref).select(F.lit(kind).alias("variation"), F.lit(run).alias("run"), "found", "expected", "right", "precision", "recall", "f1")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query()
+def q_w4_suite(spark, sf_dir):
+    return suite(spark, sf_dir, ("identity", "hyphenated", "misspelt", "no_individuals"))
+
+
+@query()
+def q_w5_argument_effect(spark, sf_dir):
+    """What argumentation gains over passing all candidates: difference of precision, recall and F1 per variation."""
+    rows = stored(suite(spark, sf_dir, ("recased", "no_hierarchy", "flattened", "classes_only")).where("run in ('identity', 'argue, one to one')"), "suite")
+    a, b = rows.where("run = 'identity'"), rows.where("run <> 'identity'")
+    a, b = (x.select("variation", *[F.col(c).alias(f"{c}_{n}") for c in ("precision", "recall", "f1")]) for x, n in ((a, 0), (b, 1)))
+    return a.join(b, "variation").select("variation", *[F.round(F.col(f"{c}_1") - F.col(f"{c}_0"), 6).alias(f"gain_{c}") for c in ("precision", "recall", "f1")])
+
+
+@query()
+def q_w13_continuous(spark, sf_dir):
+    """Documents as a stream: each batch is learnt from, compared with the master's terms and scored, under its number."""
+    from ontomerge.operators import score
+
+    def step(batch, number):
+        rows = learn.relations(batch).select(F.concat(F.lit("term:"), "x").alias("s"), F.concat(F.lit("link:"), "link").alias("p"), F.concat(F.lit("term:"), "y").alias("o"), "confidence")
+        ids = rows.select(F.explode(F.array("s", "p", "o")).alias("id")).distinct().select("id", F.lit("class").alias("kind"), F.expr("substr(id, 6)").alias("label"))
+        return score.score(rows, ids, ("reand", "tion"), ("eran",)).where("score >= 0")
+
+    return S.learn_stream(spark, f"{sf_dir}/documents.parquet", step).select("batch", "s", "p", "o", "confidence", "score")
+
+
+@query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n, count(*) FILTER (WHERE late) AS late FROM (SELECT ts, ts < max(ts) OVER (ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - INTERVAL 1 HOUR AS late FROM events) q GROUP BY 1")
+def q_late_events(spark, sf_dir):
+    """Events per day, and those that came more than an hour behind the newest one before them in order of arrival.
+
+    The running maximum is taken within ranges of arrival and then over the ranges' maxima, so no task sees all events.
+    """
+    e = table(spark, sf_dir, "events").select("event_id", "ts", (F.col("event_id") / 1000).cast("bigint").alias("range"))
+    tops = e.groupBy("range").agg(F.max("ts").alias("top"))
+    before = tops.select("range", F.max("top").over(Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)).alias("before"))
+    inner = F.max("ts").over(Window.partitionBy("range").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1))
+    seen = e.withColumn("inner", inner).join(before, "range").withColumn("newest", F.greatest("inner", "before"))
+    late = F.coalesce(F.col("ts") < F.col("newest") - F.expr("interval 1 hour"), F.lit(False))
+    return seen.groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("n"), F.count_if(late).alias("late"))
+
+
+@query(sql("SELECT id, label FROM lent WHERE kind = 'class'", "lent"))
+def q_op_json_vocabulary(spark, sf_dir):
+    """A vocabulary written as JSON lines and read back with its schema."""
+    path = f"{scratch_root(spark)}/vocabulary-{uuid.uuid4().hex}"
+    catalogs(spark, sf_dir)[1].entities.where("kind = 'class'").select("id", "label").write.json(path)
+    return spark.read.schema("id string, label string").json(path)
+
+
+@query(sql("SELECT a.s, count(*) AS pairs FROM mcat a JOIN mcat b ON a.s = b.s AND a.o < b.o WHERE a.p = 'instance_of' AND b.p = 'instance_of' GROUP BY a.s", "mcat"))
+def q_op_self_pairs(spark, sf_dir):
+    """Pairs of classes of one individual, counted from group sizes rather than made."""
+    n = D.master_catalog(spark, sf_dir, terms_only=True).where(INSTANCE).distinct().groupBy("s").agg(F.count("*").alias("k"))
+    return n.where("k > 1").select("s", (F.col("k") * (F.col("k") - 1) / 2).cast("bigint").alias("pairs"))
