@@ -26,7 +26,7 @@ from ontomerge.llm.common import by_text, stored
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SYMBOL = re.compile(r"[#*$%&|<>]")
-#: Insults whose density marks toxic text.
+#: English insults. Others are learnt from labels, where there are any.
 INSULTS = ("clown", "disgusting", "idiot", "loser", "moron", "pathetic", "scum", "stupid", "trash", "worthless")
 LETTERS = re.compile(r"[^\W\d_]+")
 WINDOW = 5
@@ -58,7 +58,20 @@ def repeat_words(words: list[str]) -> int:
     return int((np.cumsum(edge[:-1]) > 0).sum())
 
 
-def statistics(text: str | None) -> tuple[int, ...]:
+class Insults:
+    """Tells insults by whole words and by stems of four or five letters."""
+
+    def __init__(self, stems: Sequence[str] = ()) -> None:
+        self.words, self.stems = frozenset(INSULTS), frozenset(stems)
+        self.starts = frozenset(w[:4] for w in (*self.words, *self.stems))
+
+    def among(self, text: str) -> list[str]:
+        starts, words, stems = self.starts, self.words, self.stems
+        near = [w for w in LETTERS.findall(text.lower()) if w[:4] in starts]
+        return [w for w in near if w in words or w[:4] in stems or w[:5] in stems]
+
+
+def statistics(text: str | None, insults: Insults = Insults()) -> tuple[int, ...]:
     words = WORD.findall(text) if text else []
     if not words:
         return (0,) * 11
@@ -69,18 +82,38 @@ def statistics(text: str | None) -> tuple[int, ...]:
             lines += 1
             dup += line in seen
             seen.add(line)
-    insults = [w for w in LETTERS.findall(text.lower()) if w in _INSULTS]
+    rude = insults.among(text)
     return (
         len(words), sum(map(len, words)), len(SYMBOL.findall(text)), dup, repeat_words(words), lines,
-        sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)), len(insults), len(set(insults)),
+        sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)), len(rude), len(set(rude)),
     )
 
 
-_INSULTS = frozenset(INSULTS)
+#: Labelled documents from which insults are learnt, at most; stems learnt, at most.
+LABELLED, STEMS = 10_000, 500
+
+
+def insult_stems(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, share: float = 0.05) -> list[str]:
+    """Word beginnings of four or five letters that toxic documents use and others don't, from at most `labelled`
+    labelled documents: said in `share` of the toxic ones, almost never elsewhere, and either in three different words
+    (a word that only copies of one text share doesn't count) or in a fifth of all toxic documents."""
+    picked = labels.where("doc_id is not null and toxic is not null").select("doc_id", "toxic").orderBy(F.xxhash64("doc_id"), "doc_id", "toxic").limit(labelled)
+    texts = stored(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").where("text is not null").dropDuplicates(["text"]), "labelled")
+    toxic = texts.where("toxic = 1").count()
+    word = texts.select("toxic", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0)))).alias("word")).where("length(word) >= 4")
+    per_word = word.groupBy("word").agg(F.count_if(F.col("toxic") == 1).alias("yes"), F.count_if(F.col("toxic") != 1).alias("no"))
+    stem = per_word.select("yes", "no", F.explode(F.array_distinct(F.array(F.substring("word", 1, 4), F.substring("word", 1, 5)))).alias("stem"))
+    found = stem.groupBy("stem").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no"), F.count_if(F.col("yes") > 0).alias("words"))
+    often = (F.col("yes") >= max(3.0, share * toxic)) & (50 * F.col("no") <= F.col("yes")) & ((F.col("words") >= 3) | (F.col("yes") >= 0.2 * toxic))
+    return sorted(r["stem"] for r in found.where(often).orderBy(F.desc("yes"), "stem").limit(STEMS).collect())
+
 
+def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",), stems: Sequence[str] = ()) -> DataFrame:
+    def make():
+        insults = Insults(stems)
+        return lambda texts: [statistics(t, insults) for t in texts]
 
-def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",)) -> DataFrame:
-    return by_text(docs, list(keep), STATS, lambda: lambda texts: [statistics(t) for t in texts])
+    return by_text(docs, list(keep), STATS, make)
 
 
 @dataclass(frozen=True)
@@ -181,19 +214,22 @@ def judged(measures: DataFrame, threshold: float = 0.5) -> DataFrame:
     return out.withColumn("kept", ~F.col("base_failed") & (F.col("quality") >= threshold) & (F.col("clean") >= threshold))
 
 
-def assessed(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """One row per document: doc_id, statistics, quality, clean, base_failed, kept."""
-    return judged(stored(measured(docs), "quality"), threshold)
+def assessed(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
+    """One row per document: doc_id, statistics, quality, clean, base_failed, kept. With `labels` (doc_id, toxic),
+    insults beyond the fixed list are learnt from a bounded number of labelled documents."""
+    stems = insult_stems(docs, labels) if labels is not None else []
+    return judged(stored(measured(docs, stems=stems), "quality"), threshold)
 
 
-def filtered(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
+def filtered(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
     """The documents kept, with all their columns. Statistics are stored for the fit; the second pass recomputes them
     next to the text instead of joining, which spares a shuffle of the texts."""
-    measures = stored(measured(docs, keep=()), "quality")
+    stems = insult_stems(docs, labels) if labels is not None else []
+    measures = stored(measured(docs, keep=(), stems=stems), "quality")
     _, good = learnt(measures, QUALITY_RULES)
     _, clean = learnt(measures, TOXIC_RULES)
     inner = [f.split()[0] for f in STATS.split(", ")]
     tmp = {c: f"__{c}" for c in docs.columns if c in inner}
-    again = measured(docs.withColumnsRenamed(tmp), keep=[tmp.get(c, c) for c in docs.columns])
+    again = measured(docs.withColumnsRenamed(tmp), [tmp.get(c, c) for c in docs.columns], stems)
     kept = again.where(~base_failed() & (_lookup(votes(QUALITY_RULES), good) >= threshold) & (_lookup(votes(TOXIC_RULES), clean) >= threshold))
     return kept.select(*[F.col(f"`{tmp.get(c, c)}`").alias(c) for c in docs.columns])

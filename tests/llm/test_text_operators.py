@@ -153,7 +153,7 @@ def test_em_recovers_accuracies():
         good = rng.random() < 0.7
         counts["".join("a" if rng.random() < 0.2 else "gb"[(rng.random() < r) != good] for r in right)] += 1
     fit = quality.fitted(counts, 4)
-    assert all(abs(a - r) < 0.05 for r, a in zip(right, fit.accuracies(), strict=True))
+    assert all(abs(a - r) < 0.05 for r, a in zip(right, fit.accuracies, strict=True))
     assert quality.fitted({}, 2).accuracies == (0.9, 0.9)
 
 
@@ -164,13 +164,26 @@ def test_quality_verdicts(spark):
 
     sf = "/root/testdata/sf0.01"
     labels = table(spark, sf, "labels").select("doc_id", F.col("quality").alias("label"), "toxic")
-    rows = quality.assessed(table(spark, sf, "documents")).join(labels, "doc_id").where("n_words >= 10").collect()
+    rows = quality.assessed(table(spark, sf, "documents"), labels=table(spark, sf, "labels")).join(labels, "doc_id").where("n_words >= 10").collect()
     clean = [r for r in rows if r.label == 1 and not r.toxic and not r.base_failed]
     bad = [r for r in rows if r.label == 0 or r.n_insult_kinds >= 2]
     assert sum(r.kept for r in clean) >= 0.99 * len(clean)
     assert sum(not r.kept for r in bad) >= 0.97 * len(bad)
 
 
+def test_insult_stems_are_learnt(spark):
+    rng = random.Random(12)
+    plain = [(i, " ".join(words(rng, 60, 300)) + f" only{i}word") for i in range(60)]
+    rude = [(100 + i, " ".join(words(rng, 60, 300)) + " " + " ".join(f"grumb{rng.choice('aeiou')}{rng.choice('xyz')}" for _ in range(3))) for i in range(20)]
+    labels = spark.createDataFrame([(i, 0) for i, _ in plain] + [(i, 1) for i, _ in rude] + [(None, 1), (7, None), (999, 1)], "doc_id bigint, toxic int")
+    docs = frame(spark, plain + rude)
+    stems = quality.insult_stems(docs, labels)
+    assert set(stems) == {"grum", "grumb"}
+    gone = {r.doc_id for r in quality.assessed(docs, labels=labels).where("not kept").collect()}
+    assert gone == {i for i, _ in rude}
+    assert quality.insult_stems(docs, labels.limit(0)) == [] and quality.insult_stems(docs.limit(0), labels) == []
+
+
 def test_quality_edges(spark):
     docs = frame(spark, [(1, None), (2, ""), (None, "a b c d e f g h i j k"), (3, "the quick brown fox jumps over a lazy dog and runs off now"), (3, "the quick brown fox jumps over a lazy dog and runs off now")])
     out = {(r.doc_id, r.n_words): r for r in quality.assessed(docs).collect()}
