@@ -635,9 +635,9 @@ def q_burden(spark, sf_dir):
 
 @query()
 def q_burden_reading(spark, sf_dir):
-    """Suggestions to read before all on titanium are seen: sorted by relevance, and unsorted."""
+    """Suggestions to read before all on titanium but for widgets are seen: sorted by relevance, and unsorted."""
     scored = scored_additions(spark, sf_dir)[0]
-    return metrics.burden(scored, 0.25, scored.where(F.contains("s", F.lit("titanium"))))
+    return metrics.burden(scored, 0.25, scored.where("s like '%titanium%' and s not like '%widget%'"))
 
 
 # life cycle and measures
