@@ -102,20 +102,29 @@ def _run(spark: SparkSession, sf_dir: str, sql: str, **frames: DataFrame) -> Dat
     return spark.sql(_spark(sql), **used, **{k: v for k, v in frames.items() if "{" + k + "}" in sql})
 
 
+def _only(*marks: str) -> str:
+    """The parts of the master's text that hold one of these, so that tables which are not asked for are not read."""
+    parts = MASTER.strip().split("\nUNION ALL ")
+    return "\nUNION ALL ".join(p for p in parts if any(m in p for m in marks))
+
+
+TERM_MARKS = ("'sub_class_of'", "'disjoint_with'")
+PART_MARKS = ("SELECT 'part:'", "SELECT DISTINCT 'part:'", "'instance_of', 'class:Supplier'")
+
+
 def master_triples(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _run(spark, sf_dir, MASTER)
 
 
 def master_catalog(spark: SparkSession, sf_dir: str, terms_only: bool = False) -> Ontology:
-    triples = master_triples(spark, sf_dir)
-    if terms_only:
-        triples = triples.where(f"{TERMS} or s like 'part:%' or (s like 'supplier:%' and p = 'instance_of')")
+    """The curated side; `terms_only` leaves out facts on orders and customers."""
+    triples = _run(spark, sf_dir, _only(*TERM_MARKS, *PART_MARKS) if terms_only else MASTER)
     entities = _run(spark, sf_dir, ENTITIES, master=triples)
     return Ontology(triples.selectExpr("s", "p", "o", "'master' as origin", "cast(null as double) as confidence"), entities)
 
 
 def external_catalog(spark: SparkSession, sf_dir: str) -> Ontology:
-    master = master_triples(spark, sf_dir).where(TERMS)
+    master = _run(spark, sf_dir, _only(*TERM_MARKS))
     triples = _run(spark, sf_dir, EXTERNAL, master=master)
     entities = _run(spark, sf_dir, EXTERNAL_ENTITIES, external=triples)
     return Ontology(triples.selectExpr("s", "p", "o", "'learned' as origin", "confidence"), entities)
