@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -9,10 +11,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """`spark.checkpoint.dir`; a local folder only where that is unset (tests)."""
+    """`spark.checkpoint.dir`; where that is unset (a single machine, as in tests), a temporary folder that goes at exit."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        root = f"file://{tempfile.gettempdir()}/ontomerge-checkpoints"
+        folder = tempfile.mkdtemp(prefix="ontomerge-")
+        atexit.register(shutil.rmtree, folder, ignore_errors=True)
+        root = f"file://{folder}"
         spark.conf.set("spark.checkpoint.dir", root)
     return root.rstrip("/")
 
