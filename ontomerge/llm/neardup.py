@@ -158,14 +158,43 @@ def _named(frame: DataFrame, components: DataFrame) -> DataFrame:
     return frame.join(components, "node", "left").withColumn("component", F.coalesce("component", "node"))
 
 
+#: Classes of shingles that are counted for the order of the prefix join: a fixed number, so the counts are small.
+ORDER_CLASSES = 1 << 18
+
+
+def _heads(sets: DataFrame, percent: int) -> DataFrame:
+    """(node, n, at, token): each set's prefix, its shingles ordered from rare to frequent.
+
+    Any order that all sets share is exact; this one goes by the counts of ORDER_CLASSES classes of shingles, which are
+    held by every task, so that shingles need not meet their counts in a join.
+    """
+    token = sets.select(F.explode("shingles").alias("token"))
+    counts = np.zeros(ORDER_CLASSES, dtype=np.int64)
+    for r in token.groupBy(F.col("token").bitwiseAND(ORDER_CLASSES - 1).alias("c")).count().collect():
+        counts[r["c"]] = r["count"]
+    held = sets.sparkSession.sparkContext.broadcast(counts)
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            heads = []
+            for x in batch.column(1):
+                x = x.values.to_numpy()
+                k = len(x) + (-percent * len(x)) // 100 + 1
+                heads.append(x[np.lexsort((x, held.value[x & (ORDER_CLASSES - 1)]))[:k]].tolist())
+            sizes = pa.array([len(x) for x in batch.column(1)], type=pa.int32())
+            yield pa.RecordBatch.from_arrays([batch.column(0), sizes, pa.array(heads, type=pa.list_(pa.int64()))], names=["node", "n", "head"])
+
+    headed = sets.select("doc_id", "shingles").mapInArrow(run, "node bigint, n int, head array<bigint>")
+    return headed.select("node", "n", F.posexplode("head").alias("at", "token"))
+
+
 def _prefix_pairs(sets: DataFrame, components: DataFrame, percent: int) -> DataFrame:
     """Exact candidates across components: sets ordered from rare to frequent shingles, a similar pair shares one in its
     prefixes, and the position of the first such shingle bounds the overlap that can follow."""
-    tokens = sets.select(F.col("doc_id").alias("node"), F.size("shingles").alias("n"), F.explode("shingles").alias("token"))
-    often = stored(tokens.groupBy("token").agg(F.count("*").alias("often")), "often")
-    placed = tokens.join(often, "token").groupBy("node", "n").agg(F.array_sort(F.collect_list(F.struct("often", "token"))).alias("ordered"))
-    head = placed.select("node", "n", F.posexplode(F.slice("ordered", F.lit(1), F.expr(f"cast(n - ceil(n * {percent} / 100.0) + 1 as int)"))).alias("at", "t"))
-    index = stored(_named(head.select("node", "n", "at", F.col("t.token").alias("token")), components), "prefix")
+    head = _heads(sets, percent)
+    index = stored(_named(head, components), "prefix")
     mixed = stored(index.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token"), "tokens")
     index = stored(index.join(mixed, "token"), "prefix")
     left = index.select("token", F.col("node").alias("a"), F.col("n").alias("na"), F.col("at").alias("pa"), F.col("component").alias("ca"))
