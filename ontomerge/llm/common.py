@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import gc
+import sys
 import tempfile
 import uuid
+from collections.abc import Callable
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -45,6 +49,24 @@ def small_batches(spark: SparkSession, rows: int = 500) -> None:
         spark.conf.set(key, str(rows))
 
 
+_caches: dict[str, Callable[[], None]] = {}
+
+
+def holding(name: str, clear: Callable[[], None] = lambda: None) -> None:
+    """Called in a Python worker by the operator that uses it now. Workers live on from operator to operator; the caches
+    of the others go, and memory that is free is given back, so that a worker holds one operator's caches at a time."""
+    import ctypes
+
+    for other in [n for n in _caches if n != name]:
+        _caches.pop(other)()
+    if name not in _caches:
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        if sys.platform == "linux":
+            ctypes.CDLL(None).malloc_trim(0)
+    _caches[name] = clear
+
+
 def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: int = 256) -> DataFrame:
     """`keep` and new `columns` (DDL) for every row, from its text alone, without a shuffle.
 
@@ -61,8 +83,6 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
     out = StructType([source.schema[k] for k in keep] + new.fields)
 
     def run(batches):
-        import pyarrow as pa
-
         made, types = make(), to_arrow_schema(new)
         for whole in batches:
             for at in range(0, whole.num_rows, rows_at_once):

@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ontomerge.llm.common import by_text, text_key
+from ontomerge.llm.common import by_text, holding, text_key
 
 #: Items of more bytes than this are scanned for in several passes.
 ITEM_BYTES = 32 << 20
@@ -94,6 +94,7 @@ _built: list = [None, None]
 
 def _machine(held, width: int):
     """A worker builds the automaton once for all its tasks."""
+    holding("automaton", lambda: _built.__setitem__(slice(None), [None, None]))
     if _built[0] is not held.value:
         _built[:] = [held.value, automaton(held.value, width)]
     return _built[1]

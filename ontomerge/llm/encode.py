@@ -15,6 +15,8 @@ from functools import lru_cache
 
 import numpy as np
 
+from ontomerge.llm.common import holding
+
 #: The code points with the Unicode property White_Space.
 WHITE = "\t-\r \x85\xa0  -     　"
 #: Latin letters in which a run of letters may be recognised, and marks that always end such a run.
@@ -73,8 +75,14 @@ class Pieces(dict):
         return ids
 
 
-@lru_cache(maxsize=4)
 def encoder(path: str) -> Callable[[str | None], np.ndarray]:
+    """As `_encoder`, for the operator that uses this process now; its pieces stay from task to task."""
+    holding("pieces", _encoder.cache_clear)
+    return _encoder(path)
+
+
+@lru_cache(maxsize=2)
+def _encoder(path: str) -> Callable[[str | None], np.ndarray]:
     """text -> ids as little-endian unsigned 32-bit integers, without begin or end tokens.
 
     `path`: a tokenizers .json file of a byte-level model whose pre-tokenizer either has the usual pattern or drops

@@ -23,7 +23,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ontomerge.llm.common import by_text, stored
+from ontomerge.llm.common import by_text, holding, stored
 from ontomerge.llm.components import connected
 
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -56,6 +56,7 @@ class Shingler:
     def __init__(self) -> None:
         import xxhash
 
+        holding("shingles")
         self.digest = xxhash.xxh3_64_intdigest
         self.seen: dict[bytes, int] = {}
 
@@ -177,6 +178,7 @@ def _heads(sets: DataFrame, percent: int) -> DataFrame:
     def run(batches):
         import pyarrow as pa
 
+        holding("shingles")
         for batch in batches:
             heads = []
             for x in batch.column(1):

@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ontomerge.llm.common import by_text, stored
+from ontomerge.llm.common import by_text, holding, stored
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SYMBOL = re.compile(r"[#*$%&|<>]")
@@ -110,6 +110,7 @@ def insult_stems(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, s
 
 def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",), stems: Sequence[str] = ()) -> DataFrame:
     def make():
+        holding("statistics")
         insults = Insults(stems)
         return lambda texts: [statistics(t, insults) for t in texts]
 
