@@ -23,7 +23,7 @@ WHITE = "\t-\r \x85\xa0  -     　"
 LATIN = "A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff"
 STOPS = ".,;:!?"
 #: Pieces in each of two generations that a worker keeps; when the newer is full, it becomes the older. About 0.2 kB each.
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 600_000
 #: Pieces longer than this are encoded each time.
 CACHE_CHARS = 48
 
