@@ -67,10 +67,11 @@ def holding(name: str, clear: Callable[[], None] = lambda: None) -> None:
     _caches[name] = clear
 
 
-def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: int = 256) -> DataFrame:
+def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: int = 256, beside: Column | None = None) -> DataFrame:
     """`keep` and new `columns` (DDL) for every row, from its text alone, without a shuffle.
 
-    `make()` runs once a task and gives a function from a list of texts (or Nones) to a list of tuples. Kept columns
+    `make()` runs once a task and gives a function from a list of texts (or Nones) to a list of tuples; it gets the values
+    of `beside` as a second list, if that is given. Kept columns
     pass through as Arrow arrays, so no value changes type. Output batches hold few rows, so that long results don't
     pile up.
     """
@@ -79,7 +80,7 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
 
     small_batches(df.sparkSession)
     new = StructType.fromDDL(columns)
-    source = df.select(*[F.col(f"`{k}`") for k in keep], F.col("text").alias("text_"))
+    source = df.select(*[F.col(f"`{k}`") for k in keep], F.col("text").alias("text_"), *([] if beside is None else [beside.alias("beside_")]))
     out = StructType([source.schema[k] for k in keep] + new.fields)
 
     def run(batches):
@@ -87,7 +88,7 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
         for whole in batches:
             for at in range(0, whole.num_rows, rows_at_once):
                 batch = whole.slice(at, rows_at_once)
-                got = made(batch.column(len(keep)).to_pylist())
+                got = made(*[c.to_pylist() for c in batch.columns[len(keep) :]])
                 arrays = [pa.array([g[i] for g in got], type=f.type) for i, f in enumerate(types)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *arrays], names=out.names)
 

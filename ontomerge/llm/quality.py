@@ -14,8 +14,10 @@ keeps its start values; equal rows get equal verdicts; extra columns are kept by
 
 from __future__ import annotations
 
+import math
 import re
-from collections.abc import Sequence
+from collections import Counter
+from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
 
 import numpy as np
@@ -58,20 +60,38 @@ def repeat_words(words: list[str]) -> int:
     return int((np.cumsum(edge[:-1]) > 0).sum())
 
 
-class Insults:
-    """Tells insults by whole words and by stems of four or five letters."""
+#: How much more than chance explains: `surprise` from which a stem's words count in a document.
+SURPRISE = 3.5
 
-    def __init__(self, stems: Sequence[str] = ()) -> None:
-        self.words, self.stems = frozenset(INSULTS), frozenset(stems)
-        self.starts = frozenset(w[:4] for w in (*self.words, *self.stems))
 
-    def among(self, text: str) -> list[str]:
-        starts, words, stems = self.starts, self.words, self.stems
-        near = [w for w in LETTERS.findall(text.lower()) if w[:4] in starts]
-        return [w for w in near if w in words or w[:4] in stems or w[:5] in stems]
+def surprise(k: int, expected: float) -> float:
+    """Half the deviance of k events where `expected` come by chance (Poisson): chance gives so many with a probability of
+    at most exp(-surprise)."""
+    return k * math.log(k / expected) - k + expected if k > expected else 0.0
 
 
-def statistics(text: str | None, insults: Insults = Insults()) -> tuple[int, ...]:
+class Insults:
+    """Tells insults by whole words, and by learnt stems of four or five letters: language -> stem -> share of the
+    different words that begin so in documents that aren't toxic. Words of a stem count where a document has more
+    different ones than that share explains."""
+
+    def __init__(self, stems: Mapping[str, Mapping[str, float]] | None = None) -> None:
+        self.words, self.stems = frozenset(INSULTS), stems or {}
+        self.starts = {lang: frozenset(w[:4] for w in (*INSULTS, *of)) for lang, of in (("", {}), *self.stems.items())}
+
+    def among(self, text: str, lang: str | None = None) -> list[str]:
+        rates = self.stems.get(lang or "", {})
+        starts, all_words = self.starts[(lang or "") if rates else ""], LETTERS.findall(text.lower())
+        near = [w for w in all_words if w[:4] in starts]
+        counting: set[str] = set()
+        if rates and near:
+            kinds = Counter(s for w in set(near) for s in {w[:4], w[:5]} if s in rates)
+            n = len({w for w in all_words if len(w) >= 4}) if kinds else 0
+            counting = {s for s, k in kinds.items() if surprise(k, rates[s] * n) >= SURPRISE}
+        return [w for w in near if w in self.words or w[:4] in counting or w[:5] in counting]
+
+
+def statistics(text: str | None, insults: Insults = Insults(), lang: str | None = None) -> tuple[int, ...]:
     words = WORD.findall(text) if text else []
     if not words:
         return (0,) * 11
@@ -82,7 +102,7 @@ def statistics(text: str | None, insults: Insults = Insults()) -> tuple[int, ...
             lines += 1
             dup += line in seen
             seen.add(line)
-    rude = insults.among(text)
+    rude = insults.among(text, lang)
     return (
         len(words), sum(map(len, words)), len(SYMBOL.findall(text)), dup, repeat_words(words), lines,
         sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)), len(rude), len(set(rude)),
@@ -93,28 +113,56 @@ def statistics(text: str | None, insults: Insults = Insults()) -> tuple[int, ...
 LABELLED, STEMS = 10_000, 500
 
 
-def insult_stems(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, share: float = 0.05) -> list[str]:
-    """Word beginnings of four or five letters that toxic documents use and others don't, from at most `labelled`
-    labelled documents: said in `share` of the toxic ones, almost never elsewhere, and either in three different words
-    (a word that only copies of one text share doesn't count) or in a fifth of all toxic documents."""
+def language(docs: DataFrame) -> Column:
+    """The language of a document; all are one language where the table has no column for it."""
+    return F.coalesce(F.col("lang").cast("string"), F.lit("")) if "lang" in docs.columns else F.lit("")
+
+
+def stem_rates(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, share: float = 0.05, lift: float = 20.0, risk: float = 0.05) -> dict[str, dict[str, float]]:
+    """Word beginnings of four or five letters by which toxic documents of a language differ, from at most `labelled`
+    labelled documents, with their share among the words of the others: language -> stem -> share.
+
+    A stem counts in a document that has more different words of it than its share explains, so chance words in clean
+    text discard no stem. It is learnt if it counts in `share` of the language's toxic documents, in these `lift` times
+    as often as in others, beyond what chance gives among all stems tried (`risk`), and either with three different words
+    (a word that only copies of one text share doesn't count) or in a fifth of the toxic documents."""
     picked = labels.where("doc_id is not null and toxic is not null").select("doc_id", "toxic").orderBy(F.xxhash64("doc_id"), "doc_id", "toxic").limit(labelled)
-    texts = stored(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").where("text is not null").dropDuplicates(["text"]), "labelled")
-    toxic = texts.where("toxic = 1").count()
-    word = texts.select("toxic", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0)))).alias("word")).where("length(word) >= 4")
-    per_word = word.groupBy("word").agg(F.count_if(F.col("toxic") == 1).alias("yes"), F.count_if(F.col("toxic") != 1).alias("no"))
-    stem = per_word.select("yes", "no", F.explode(F.array_distinct(F.array(F.substring("word", 1, 4), F.substring("word", 1, 5)))).alias("stem"))
-    found = stem.groupBy("stem").agg(F.sum("yes").alias("yes"), F.sum("no").alias("no"), F.count_if(F.col("yes") > 0).alias("words"))
-    often = (F.col("yes") >= max(3.0, share * toxic)) & (50 * F.col("no") <= F.col("yes")) & ((F.col("words") >= 3) | (F.col("yes") >= 0.2 * toxic))
-    return sorted(r["stem"] for r in found.where(often).orderBy(F.desc("yes"), "stem").limit(STEMS).collect())
+    texts = docs.select("doc_id", "text", language(docs).alias("lang")).join(F.broadcast(picked), "doc_id").where("text is not null")
+    texts = texts.groupBy("text").agg(F.max((F.col("toxic") == 1).cast("int")).alias("toxic"), F.min("lang").alias("lang"))
+    words = F.filter(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0))), lambda w: F.length(w) >= 4)
+    texts = stored(texts.select(F.monotonically_increasing_id().alias("row"), "lang", "toxic", words.alias("words")), "labelled")
+    sizes = texts.groupBy("lang").agg(F.sum("toxic").alias("n_toxic"), F.count_if(F.col("toxic") == 0).alias("n_clean"), F.sum(F.when(F.col("toxic") == 0, F.size("words")).otherwise(0)).alias("n_words"))
+    word = texts.select("row", "lang", "toxic", F.size("words").alias("n"), F.explode("words").alias("word"))
+    stem = word.select("*", F.explode(F.array_distinct(F.array(F.substring("word", 1, 4), F.substring("word", 1, 5)))).alias("stem"))
+    kinds = stored(stem.groupBy("row", "lang", "toxic", "n", "stem").agg(F.count(F.lit(1)).alias("k")), "stems")
+    rates = kinds.groupBy("lang", "stem").agg(F.sum(F.when(F.col("toxic") == 0, F.col("k")).otherwise(0)).alias("by_chance"))
+    rates = rates.join(F.broadcast(sizes), "lang").select("lang", "stem", "n_toxic", "n_clean", F.expr("(by_chance + 0.5D) / greatest(n_words, 1)").alias("rate"))
+    more = "{0} > {1} and {0} * ln({0} / {1}) - {0} + {1} >= {2}".format
+    counts = kinds.join(rates, ["lang", "stem"]).where(more("k", "(rate * n)", f"{SURPRISE}D"))
+    counts = counts.groupBy("lang", "stem", "rate", "n_toxic", "n_clean").agg(F.sum("toxic").alias("yes"), F.count_if(F.col("toxic") == 0).alias("no"))
+    counts = stored(counts.where("yes + no >= 3").withColumn("odd", F.expr("n_toxic * (no + 0.5D) / greatest(n_clean, 1)")), "counting")
+    tried = counts.groupBy("lang").agg(F.count(F.lit(1)).alias("tried"))
+    said = stem.where("toxic = 1").groupBy("lang", "stem").agg(F.countDistinct("word").alias("n_kinds"))
+    often = counts.join(F.broadcast(tried), "lang").where((F.col("yes") >= F.greatest(F.lit(3.0), share * F.col("n_toxic"))) & (F.col("yes") >= lift * F.col("odd")) & F.expr(more("yes", "odd", f"ln(tried / {risk}D)")))
+    found = often.join(said, ["lang", "stem"]).where("n_kinds >= 3 or yes >= 0.2 * n_toxic").orderBy(F.desc("yes"), "lang", "stem").limit(STEMS)
+    out: dict[str, dict[str, float]] = {}
+    for r in found.collect():
+        out.setdefault(r["lang"], {})[r["stem"]] = r["rate"]
+    return out
+
+
+def insult_stems(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, share: float = 0.05) -> list[str]:
+    """The stems of `stem_rates`, of all languages."""
+    return sorted({s for of in stem_rates(docs, labels, labelled, share).values() for s in of})
 
 
-def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",), stems: Sequence[str] = ()) -> DataFrame:
+def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",), stems: Mapping[str, Mapping[str, float]] | None = None) -> DataFrame:
     def make():
         holding("statistics")
         insults = Insults(stems)
-        return lambda texts: [statistics(t, insults) for t in texts]
+        return lambda texts, langs: [statistics(t, insults, lang) for t, lang in zip(texts, langs, strict=True)]
 
-    return by_text(docs, list(keep), STATS, make)
+    return by_text(docs, list(keep), STATS, make, beside=language(docs))
 
 
 @dataclass(frozen=True)
@@ -218,14 +266,14 @@ def judged(measures: DataFrame, threshold: float = 0.5) -> DataFrame:
 def assessed(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
     """One row per document: doc_id, statistics, quality, clean, base_failed, kept. With `labels` (doc_id, toxic),
     insults beyond the fixed list are learnt from a bounded number of labelled documents."""
-    stems = insult_stems(docs, labels) if labels is not None else []
+    stems = stem_rates(docs, labels) if labels is not None else {}
     return judged(stored(measured(docs, stems=stems), "quality"), threshold)
 
 
 def filtered(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
     """The documents kept, with all their columns. Statistics are stored for the fit; the second pass recomputes them
     next to the text instead of joining, which spares a shuffle of the texts."""
-    stems = insult_stems(docs, labels) if labels is not None else []
+    stems = stem_rates(docs, labels) if labels is not None else {}
     measures = stored(measured(docs, keep=(), stems=stems), "quality")
     _, good = learnt(measures, QUALITY_RULES)
     _, clean = learnt(measures, TOXIC_RULES)

@@ -184,6 +184,32 @@ def test_insult_stems_are_learnt(spark):
     assert quality.insult_stems(docs, labels.limit(0)) == [] and quality.insult_stems(docs.limit(0), labels) == []
 
 
+def test_chance_words_discard_no_stem(spark):
+    """A stem of one language that a few clean texts hold by chance is learnt for that language, and only for it."""
+    rng = random.Random(21)
+    letters = "bcdfghklmnprst"
+    text = lambda n: " ".join("".join(rng.choice(letters) for _ in range(6)) for _ in range(n))
+    rude = lambda k: " " + " ".join(f"grumb{a}{rng.choice(letters)}" for a in rng.sample(letters, k))
+    rows = [(i, "de", text(90) + rude(1) * (i % 5 == 0), 0) for i in range(100)] + [(200 + i, "de", text(90) + rude(4), 1) for i in range(20)] + [(300 + i, "fr", text(90) + rude(4), 0) for i in range(30)]
+    docs = spark.createDataFrame([r[:3] for r in rows], "doc_id bigint, lang string, text string")
+    labels = spark.createDataFrame([(r[0], r[3]) for r in rows], "doc_id bigint, toxic int")
+    rates = quality.stem_rates(docs, labels)
+    assert {lang: set(of) for lang, of in rates.items()} == {"de": {"grum", "grumb"}}
+    assert {r.doc_id for r in quality.assessed(docs, labels=labels).where("not kept").collect()} == set(range(200, 220))
+    assert {r.doc_id for r in quality.filtered(docs, labels=labels).collect()} == {r[0] for r in rows} - set(range(200, 220))
+
+
+def test_toxic_documents_of_every_language(spark):
+    from ontomerge.llm.common import table
+
+    sf = "/root/testdata/sf0.1"
+    docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    rows = quality.assessed(docs, labels=labels).join(docs.select("doc_id", "lang"), "doc_id").join(labels.select("doc_id", "toxic"), "doc_id").where("n_words >= 10").collect()
+    for lang in ("en", "de", "fr", "es"):
+        toxic = [r for r in rows if r.lang == lang and r.toxic == 1]
+        assert sum(not r.kept for r in toxic) >= 0.97 * len(toxic)
+
+
 def test_quality_edges(spark):
     docs = frame(spark, [(1, None), (2, ""), (None, "a b c d e f g h i j k"), (3, "the quick brown fox jumps over a lazy dog and runs off now"), (3, "the quick brown fox jumps over a lazy dog and runs off now")])
     out = {(r.doc_id, r.n_words): r for r in quality.assessed(docs).collect()}
