@@ -3,20 +3,21 @@
 Fixed patterns find secrets that announce themselves. Beyond them, every long run of token characters is given an
 encoding (hexadecimal, base 32, base 36 or base 64) from the characters it uses, and is tested for randomness in that
 encoding: chi-squared uniformity over the alphabet, runs above and below its middle, and serial correlation of
-neighbours. The three p-values combine by Bonferroni. Letter-only runs, the ordinary words of the corpus, go through
-the same tests in base 26 and show how random ordinary text of that length looks. In every class of lengths a
-threshold is set so that the expected share of ordinary tokens among those reported stays below `fdr`.
+neighbours. The three p-values combine by Bonferroni. Ordinary words go through the same tests for each encoding and show
+how random ordinary text of that length looks: common words joined to every length, so that each class of lengths has its null
+whatever the corpus holds, and the letter-only runs of the corpus. In every class of lengths and encoding a threshold is set so
+that the expected share of ordinary tokens among those reported stays below `fdr`.
 
 DataFrame functions only. Texts are read once; what is found is stored, a few numbers per document. Only histograms of
 test results, a bounded number of rows, are gathered to set thresholds.
 
 Defined cases: null text counts as empty; offsets are code points, the end not included; equal rows get equal results;
-empty tables give no rows; a class of lengths without ordinary tokens reports nothing beyond the fixed patterns.
+empty tables give no rows; lengths from 512 on are one class.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ontomerge.llm.common import stored
@@ -30,6 +31,13 @@ TOKEN = "[A-Za-z0-9+/_-]{20,}"
 #: One cheap test for anything at all, before offsets are worked out.
 ANY = r"(?i:passw|secret|token|api_?key)|AKIA[A-Z0-9]{14}|[A-Za-z0-9+/_-]{16}"
 BINS = 64
+#: Words that ordinary strings are joined from, classes of lengths (powers of two), strings in a class.
+COMMON = (
+    "the of and to in is you that it he was for on are as with his they at be this have from or one had by word but not what all were we when your can said "
+    "there use an each which she do how their if will up other about out many then them these so some her would make like him into time has look two more write "
+    "go see number no way could people my than first water been call who oil its now find long down day did get come made may part over new sound take only little work know place year"
+).split()
+CLASSES, CONTROLS = range(4, 10), 1000
 SPAN = "struct<start:int,end:int,value:string>"
 
 
@@ -92,6 +100,30 @@ def tested(found: DataFrame, token: str, name: str) -> DataFrame:
     return out.withColumn("p", p).drop("t_", "a_", "n_", "k_", "v_", "chi_", "bits_", "ones_", "pq_", "runs_", "mean_", "var_", "lag_")
 
 
+def length_class(value: str) -> Column:
+    return F.least(F.floor(F.log2(F.length(value))), F.lit(CLASSES[-1])).cast("int")
+
+
+def binned() -> Column:
+    return F.least(F.floor(F.col("p") * BINS), F.lit(BINS - 1)).cast("int").alias("bin")
+
+
+def in_all(plain: DataFrame) -> DataFrame:
+    """Ordinary strings (value), once for each encoding whose tokens they are compared with, and the alphabet they are tested
+    in: that of the encoding, but their own for hexadecimal, which has too few letters for words."""
+    each = plain.withColumn("code", F.explode(F.array(*[F.lit(n) for n in ALPHABETS if n != "word"])))
+    return each.withColumn("as_", F.when(F.col("code") == "hex", "word").otherwise(F.col("code"))).withColumn("coded", F.lit(False))
+
+
+def controls(spark: SparkSession) -> DataFrame:
+    """Ordinary strings (value): common words, a third of them with a capital, joined to lengths of every class, the same in every run."""
+    words = F.array(*[F.lit(w.capitalize() if k % 3 == 0 else w) for k, w in enumerate(COMMON)])
+    rows = spark.range(len(CLASSES) * CONTROLS).withColumn("low", F.expr(f"cast(power(2, {CLASSES[0]} + id % {len(CLASSES)}) as int)"))
+    size = F.greatest(F.col("low") + F.pmod(F.xxhash64("id"), F.col("low")), F.lit(20))
+    joined = F.array_join(F.transform(F.sequence(F.lit(1).cast("bigint"), size), lambda i: F.element_at(words, (F.pmod(F.xxhash64("id", i), F.lit(len(COMMON))) + 1).cast("int"))), "")
+    return rows.select(F.substring(joined, F.lit(1), size.cast("int")).alias("value"))
+
+
 def scanned(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, base spans (start, rank, end), and other tokens (start, end, value)."""
     none = F.array().cast(f"array<{SPAN}>")
@@ -117,31 +149,30 @@ def found(docs: DataFrame, fdr: float = 0.05) -> DataFrame:
     raw = raw.withColumn("base", F.concat(ranked("assign"), ranked("access"), ranked("hex")))
     outside = lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"]))
     raw = stored(raw.select("row", "doc_id", *[F.size(k).cast("bigint").alias(f"n_{k}") for k in KINDS[:3]], "base", F.filter("tokens", outside).alias("tokens")), "scan")
-    each = raw.select("row", F.explode("tokens").alias("t")).withColumn("code", encoding(F.col("t.value"))).where("code is not null").withColumn("value", F.col("t.value"))
-    each = tested(each, "value", "code").select(
-        "row", "t.start", "t.end", (F.col("code") != "word").alias("coded"), F.floor(F.log2(F.length("value"))).cast("int").alias("lengths"),
-        F.least(F.floor(F.col("p") * BINS), F.lit(BINS - 1)).cast("int").alias("bin"),
-    )
+    each = raw.select("row", F.explode("tokens").alias("t")).select("row", "t.start", "t.end", "t.value", encoding(F.col("t.value")).alias("code")).where("code is not null")
+    coded = each.where("code <> 'word'").withColumn("as_", F.col("code")).withColumn("coded", F.lit(True))
+    plain = in_all(each.where("code = 'word'").drop("code")).unionByName(in_all(controls(docs.sparkSession)), allowMissingColumns=True)
+    each = tested(coded.unionByName(plain), "value", "as_").select("row", "start", "end", "code", "coded", length_class("value").alias("lengths"), binned())
     each = stored(each, "tests")
     limits = thresholds(each, fdr)
-    hits = each.where("coded").join(F.broadcast(limits), "lengths").where("bin >= least_bin")
+    hits = each.where("coded").join(F.broadcast(limits), ["lengths", "code"]).where("bin >= least_bin")
     hits = hits.groupBy("row").agg(F.collect_list(F.struct("start", F.lit(3).alias("kind"), "end")).alias("random"))
     joined = raw.drop("tokens").join(hits, "row", "left")
     return joined.withColumn("random", F.coalesce("random", F.array().cast("array<struct<start:int,kind:int,end:int>>")))
 
 
 def thresholds(each: DataFrame, fdr: float) -> DataFrame:
-    """(lengths, least_bin): the lowest bin from which on ordinary tokens are expected to be at most `fdr` of the coded ones.
+    """(lengths, code, least_bin): the lowest bin from which on ordinary tokens are expected to be at most `fdr` of the coded ones.
 
-    Expected: the share of ordinary tokens of that class of lengths that look at least so random, times the number of
-    coded tokens. The lowest bin of all, which rejects randomness, never counts. At most 32 classes times BINS rows.
+    Expected: the share of ordinary strings of that class of lengths, tested for that encoding, that look at least so random, times the number of
+    coded tokens. The lowest bin of all, which rejects randomness, never counts. At most 6 classes times 4 encodings times BINS rows.
     """
-    bins = each.groupBy("lengths", "bin").agg(F.count_if(F.col("coded")).alias("c"), F.count_if(~F.col("coded")).alias("w"))
-    up = Window.partitionBy("lengths").orderBy(F.col("bin").desc())
-    all_ = Window.partitionBy("lengths")
-    rate = bins.select("lengths", "bin", F.sum("c").over(up).alias("c"), F.sum("w").over(up).alias("w"), F.sum("c").over(all_).alias("nc"), F.sum("w").over(all_).alias("nw"))
+    bins = each.groupBy("lengths", "code", "bin").agg(F.count_if(F.col("coded")).alias("c"), F.count_if(~F.col("coded")).alias("w"))
+    up = Window.partitionBy("lengths", "code").orderBy(F.col("bin").desc())
+    all_ = Window.partitionBy("lengths", "code")
+    rate = bins.select("lengths", "code", "bin", F.sum("c").over(up).alias("c"), F.sum("w").over(up).alias("w"), F.sum("c").over(all_).alias("nc"), F.sum("w").over(all_).alias("nw"))
     good = rate.where((F.col("bin") > 0) & (F.col("c") > 0) & ((F.col("w") + 1) / (F.col("nw") + 1) * F.col("nc") / F.col("c") <= fdr))
-    return good.groupBy("lengths").agg(F.min("bin").alias("least_bin"))
+    return good.groupBy("lengths", "code").agg(F.min("bin").alias("least_bin"))
 
 
 def digested(docs: DataFrame, fdr: float = 0.05) -> DataFrame:

@@ -532,6 +532,20 @@ def test_random_tokens_are_found(spark):
     assert all(got[i] == "" for i in range(40, 442))
 
 
+def test_unannounced_keys_in_prose(spark):
+    """Keys of every length are found without any letter-only run of that length in the corpus."""
+    rng = random.Random(31)
+    b64 = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    keys = [(n, "".join(rng.choice(b64) for _ in range(n))) for n in (24, 32, 40, 64) for _ in range(30)]
+    rows = [(i, f"the people of the place said {k} was there") for i, (_, k) in enumerate(keys)] + [(1000 + i, "some ordinary words about water and time") for i in range(50)]
+    got = {r.doc_id: r.spans for r in secretscan.digested(frame(spark, rows)).collect()}
+    found = Counter(n for i, (n, k) in enumerate(keys) if f"random:29:{29 + n}" in got[i])
+    assert found[24] >= 10 and all(found[n] >= 24 for n in (32, 40, 64)), found
+    assert all(got[1000 + i] == "" for i in range(50))
+    alone = secretscan.digested(frame(spark, rows[90:91])).collect()[0].spans
+    assert alone == got[90]
+
+
 def test_base_on_the_given_table(spark):
     from ontomerge.llm.common import table
 
