@@ -6,7 +6,7 @@ import gc
 import sys
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Sequence
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -42,6 +42,29 @@ def text_key() -> Column:
     return F.unhex(F.md5(F.coalesce("text", F.lit("\u0000null"))))
 
 
+def quoted(name: str) -> Column:
+    """The column of that name, whatever characters the name holds."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def unused(name: str, taken: Iterable[str]) -> str:
+    """`name`, longer where one of `taken` is the same; names don't differ by case."""
+    folded = {t.lower() for t in taken}
+    while name.lower() in folded:
+        name += "_"
+    return name
+
+
+def packed(columns: Sequence[str]) -> Column:
+    """All columns as one struct `row`, so that what an operator adds beside it can't clash with a name."""
+    return F.struct(*[quoted(c).alias(c) for c in columns]).alias("row")
+
+
+def unpacked(df: DataFrame, columns: Sequence[str], **changed: Column) -> DataFrame:
+    """The columns that `packed` took, some of them changed."""
+    return df.select(*[changed.get(c, F.col("row")[c]).alias(c) for c in columns])
+
+
 def small_batches(spark: SparkSession, rows: int = 500) -> None:
     """Python workers get few texts at a time, so that long texts don't pile up in memory on either side."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
@@ -80,8 +103,9 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
 
     small_batches(df.sparkSession)
     new = StructType.fromDDL(columns)
-    source = df.select(*[F.col(f"`{k}`") for k in keep], F.col("text").alias("text_"), *([] if beside is None else [beside.alias("beside_")]))
-    out = StructType([source.schema[k] for k in keep] + new.fields)
+    kept = [f"k{i}" for i in range(len(keep))]  # mapInArrow takes no odd names
+    source = df.select(*[quoted(c).alias(k) for k, c in zip(kept, keep, strict=True)], F.col("text").alias("text"), *([] if beside is None else [beside.alias("beside")]))
+    out = StructType([source.schema[k] for k in kept] + [type(f)(f"n{i}", f.dataType, f.nullable) for i, f in enumerate(new.fields)])
 
     def run(batches):
         made, types = make(), to_arrow_schema(new)
@@ -92,4 +116,4 @@ def by_text(df: DataFrame, keep: list[str], columns: str, make, rows_at_once: in
                 arrays = [pa.array([g[i] for g in got], type=f.type) for i, f in enumerate(types)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *arrays], names=out.names)
 
-    return source.mapInArrow(run, out)
+    return source.mapInArrow(run, out).toDF(*keep, *new.names)
