@@ -1,22 +1,26 @@
 """Quality rules under weak supervision.
 
-Each rule looks at a document and votes good, bad, or abstains. No rule decides alone: expectation-maximisation over
-the counts of all vote patterns estimates every rule's accuracy without labels, and a document is kept by its
-posterior probability. Toxicity is a second question with rules of its own and a second fit,
-since a toxic text is otherwise well written and quality rules would vote it down as an outlier.
+Each rule looks at a document and votes good, bad, strongly bad, or abstains. No rule decides alone: expectation-maximisation
+over the counts of all vote patterns estimates, without labels, the share of good documents and for every rule how often it
+casts each vote in either class, and a document is kept by its posterior probability. So a vote weighs what it tells:
+where good documents have a symptom too, it takes several. Toxicity is a second question with rules of its own and a second
+fit, since a toxic text is otherwise well written: words by which toxic documents differ are learnt from a bounded number of
+labelled documents and dealt to views by their hash; each view is a rule that sees its own words only, so that rules
+share no evidence.
 
 The documents are read once for statistics, which are stored (a few numbers each); the votes are a function of them.
-What reaches the driver is the histogram of vote patterns: at most 3^rules rows, whatever the number of documents.
+What reaches the driver is the histogram of vote patterns: at most 4^rules rows, whatever the number of documents.
 
 Defined cases: null or wordless text has zero in every statistic and fails the base test; with no documents the fit
-keeps its start values; equal rows get equal verdicts; extra columns are kept by `filtered` and ignored by `assessed`.
+keeps its start values; without labels of a language the rules on toxicity abstain for it; equal rows get equal verdicts;
+extra columns of any name are kept by `filtered` and ignored by `assessed` (but `lang`, where the table has it).
 """
 
 from __future__ import annotations
 
 import math
 import re
-from collections import Counter
+import zlib
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
 
@@ -24,19 +28,19 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ontomerge.llm.common import by_text, holding, stored
+from ontomerge.llm.common import by_text, holding, quoted, stored, unused
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SYMBOL = re.compile(r"[#*$%&|<>]")
-#: English insults. Others are learnt from labels, where there are any.
-INSULTS = ("clown", "disgusting", "idiot", "loser", "moron", "pathetic", "scum", "stupid", "trash", "worthless")
 LETTERS = re.compile(r"[^\W\d_]+")
 WINDOW = 5
+#: Parts into which the words of toxic documents are dealt, each a rule of its own.
+VIEWS = 2
 
 STATS = (
-    "n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, "
-    "n_lines bigint, n_capital_words bigint, n_marks bigint, n_distinct_words bigint, n_insults bigint, n_insult_kinds bigint"
-)
+    "n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, n_lines bigint, n_capital_words bigint, "
+    "n_marks bigint, n_distinct_words bigint, n_marked_words bigint, n_letters bigint, n_ends bigint, "
+) + ", ".join(f"view_{v} bigint" for v in range(VIEWS))
 
 
 def repeat_words(words: list[str]) -> int:
@@ -60,8 +64,8 @@ def repeat_words(words: list[str]) -> int:
     return int((np.cumsum(edge[:-1]) > 0).sum())
 
 
-#: How much more than chance explains: `surprise` from which a stem's words count in a document.
-SURPRISE = 3.5
+#: How much more than chance explains: `surprise` from which a stem's words count, and from which a view votes at all.
+SURPRISE, HINT = 3.5, 1.0
 
 
 def surprise(k: int, expected: float) -> float:
@@ -71,30 +75,35 @@ def surprise(k: int, expected: float) -> float:
 
 
 class Insults:
-    """Tells insults by whole words, and by learnt stems of four or five letters: language -> stem -> share of the
-    different words that begin so in documents that aren't toxic. Words of a stem count where a document has more
-    different ones than that share explains."""
+    """Words of toxic documents, by learnt stems of four or five letters: language -> stem -> share of the different words
+    that begin so in documents that aren't toxic."""
 
     def __init__(self, stems: Mapping[str, Mapping[str, float]] | None = None) -> None:
-        self.words, self.stems = frozenset(INSULTS), stems or {}
-        self.starts = {lang: frozenset(w[:4] for w in (*INSULTS, *of)) for lang, of in (("", {}), *self.stems.items())}
-
-    def among(self, text: str, lang: str | None = None) -> list[str]:
-        rates = self.stems.get(lang or "", {})
-        starts, all_words = self.starts[(lang or "") if rates else ""], LETTERS.findall(text.lower())
-        near = [w for w in all_words if w[:4] in starts]
-        counting: set[str] = set()
-        if rates and near:
-            kinds = Counter(s for w in set(near) for s in {w[:4], w[:5]} if s in rates)
-            n = len({w for w in all_words if len(w) >= 4}) if kinds else 0
-            counting = {s for s, k in kinds.items() if surprise(k, rates[s] * n) >= SURPRISE}
-        return [w for w in near if w in self.words or w[:4] in counting or w[:5] in counting]
+        self.stems = stems or {}
+        self.starts = {lang: frozenset(s[:4] for s in of) for lang, of in self.stems.items()}
+        #: A word's longest learnt stem names it, so the shorter one's share is only counted for what is left to it.
+        self.chance = {lang: sum(r for s, r in of.items() if s[:4] not in of or len(s) == 4) for lang, of in self.stems.items()}
+
+    def views(self, text: str, lang: str | None = None) -> tuple[int, ...]:
+        """For each view 0, 1 or 2: no, weak or strong surprise at the number of different words that begin as learnt and
+        fall to it; -1 where nothing is learnt for the language."""
+        rates = self.stems.get(lang or "")
+        if not rates:
+            return (-1,) * VIEWS
+        starts, different = self.starts[lang or ""], {w for w in LETTERS.findall(text.lower()) if len(w) >= 4}
+        counts = [0] * VIEWS
+        for w in different:
+            if w[:4] in starts and (w[:4] in rates or w[:5] in rates):
+                counts[zlib.crc32(w.encode()) % VIEWS] += 1
+        expected = max(self.chance[lang or ""] * len(different) / VIEWS, 1e-9)
+        levels = (surprise(k, expected) if k else 0.0 for k in counts)
+        return tuple((x >= HINT) + (x >= SURPRISE) for x in levels)
 
 
 def statistics(text: str | None, insults: Insults = Insults(), lang: str | None = None) -> tuple[int, ...]:
     words = WORD.findall(text) if text else []
     if not words:
-        return (0,) * 11
+        return (0,) * (12 + VIEWS)
     seen: set[str] = set()
     dup = lines = 0
     for line in text.split("\n"):
@@ -102,10 +111,10 @@ def statistics(text: str | None, insults: Insults = Insults(), lang: str | None
             lines += 1
             dup += line in seen
             seen.add(line)
-    rude = insults.among(text, lang)
     return (
         len(words), sum(map(len, words)), len(SYMBOL.findall(text)), dup, repeat_words(words), lines,
-        sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)), len(rude), len(set(rude)),
+        sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)),
+        sum(SYMBOL.search(w) is not None for w in words), sum(map(str.isalpha, text)), sum(w[-1] in ".!?:" for w in words), *insults.views(text, lang),
     )
 
 
@@ -167,83 +176,106 @@ def measured(docs: DataFrame, keep: Sequence[str] = ("doc_id",), stems: Mapping[
 
 @dataclass(frozen=True)
 class Rule:
-    """Votes bad where `bad` holds, else good where `good` holds, else abstains. A rule that looks for one symptom has
-    no say where the symptom is missing, so most rules only vote bad or abstain."""
+    """Votes strongly bad where `strong` holds, else bad where `bad` does, else good where `good` does, else abstains.
+    What a vote weighs is learnt, so a good vote that most bad documents get as well says little."""
 
     name: str
     bad: str
-    good: str = "false"
+    good: str
+    strong: str = "false"
 
 
 #: Thresholds are parameters; the weight of a vote is learnt.
 QUALITY_RULES = (
-    Rule("symbols", "n_symbols > 0.2 * n_words"),
-    Rule("word_length", "word_chars > 10 * n_words or word_chars < 3 * n_words"),
-    Rule("repeated_words", "n_repeat_words > 0.2 * n_words"),
-    Rule("repeated_lines", "n_dup_lines > 0.3 * n_lines and n_dup_lines >= 5"),
-    Rule("capitals", "n_capital_words > 0.4 * n_words"),
-    Rule("marks", "n_marks > 0.5 * n_words"),
-    Rule("variety", "n_words >= 50 and n_distinct_words < 0.2 * least(n_words, 1000)"),
-    Rule("prose", "false", "n_distinct_words >= 0.4 * least(n_words, 500) and word_chars between 3.5 * n_words and 9 * n_words and n_symbols <= 0.1 * n_words and n_marks <= 0.2 * n_words and n_capital_words <= 0.2 * n_words"),
-)
-TOXIC_RULES = (
-    Rule("insults", "n_insults >= 2", "n_insults = 0"),
-    Rule("insult_kinds", "n_insult_kinds >= 2"),
-    Rule("insult_density", "n_insults > 0.004 * n_words"),
+    Rule("symbols", "n_symbols > 0.2 * n_words", "n_symbols <= 0.05 * n_words"),
+    Rule("marked_words", "n_marked_words > 0.2 * n_words", "n_marked_words <= 0.05 * n_words"),
+    Rule("letters", "n_letters < 0.8 * word_chars", "n_letters >= 0.9 * word_chars"),
+    Rule("word_length", "word_chars > 10 * n_words or word_chars < 3 * n_words", "word_chars between 3.5 * n_words and 8 * n_words"),
+    Rule("sentences", "n_words >= 40 and n_ends < 0.01 * n_words or n_ends > 0.5 * n_words", "n_ends between 0.02 * n_words and 0.3 * n_words"),
+    Rule("repeated_words", "n_repeat_words > 0.2 * n_words", "n_repeat_words <= 0.05 * n_words"),
+    Rule("repeated_lines", "n_dup_lines > 0.3 * n_lines and n_dup_lines >= 5", "n_dup_lines <= 0.1 * n_lines"),
+    Rule("capitals", "n_capital_words > 0.4 * n_words", "n_capital_words <= 0.1 * n_words"),
+    Rule("marks", "n_marks > 0.5 * n_words", "n_marks <= 0.1 * n_words"),
+    Rule("variety", "n_words >= 16 and n_distinct_words < 0.55 * least(n_words, 50)", "n_distinct_words >= 0.7 * least(n_words, 50)"),
 )
+TOXIC_RULES = tuple(Rule(f"insults_{v}", f"view_{v} = 1", f"view_{v} = 0", f"view_{v} = 2") for v in range(VIEWS))
+#: Votes by the letter that stands for them.
+LETTERS_OF_VOTES = "gbs"
 
 
 def votes(rules: Sequence[Rule]) -> Column:
-    """One letter a rule: b, g or a."""
-    one = [F.when(F.expr(r.bad), "b").when(F.expr(r.good), "g").otherwise("a") for r in rules]
-    return F.concat(*one)
+    """One letter a rule: g, b, s or a."""
+    return F.concat(*[F.when(F.expr(r.strong), "s").when(F.expr(r.bad), "b").when(F.expr(r.good), "g").otherwise("a") for r in rules])
 
 
 @dataclass(frozen=True)
 class Fit:
-    """`balance`: the share of good documents that is assumed before any vote. `accuracies`: for each rule, the
-    probability that a vote it casts is right."""
+    """`balance`: the share of good documents. `rates`: for each rule, and for good and bad documents, how the votes that it
+    casts divide into good, bad and strongly bad ones."""
 
     balance: float
-    accuracies: tuple[float, ...]
+    rates: np.ndarray
 
     def posterior(self, pattern: str) -> float:
         """Probability that a document with these votes is good. An abstention says nothing."""
-        odds = np.log(self.balance / (1 - self.balance))
-        for letter, right in zip(pattern, self.accuracies, strict=True):
-            odds += {"g": 1, "b": -1, "a": 0}[letter] * np.log(right / (1 - right))
-        return float(1 / (1 + np.exp(-odds)))
+        odds = math.log(self.balance / (1 - self.balance))
+        for letter, rate in zip(pattern, self.rates, strict=True):
+            if letter != "a":
+                k = LETTERS_OF_VOTES.index(letter)
+                odds += math.log(rate[0, k] / rate[1, k])
+        return 1 / (1 + math.exp(-max(-700.0, min(700.0, odds))))
+
+    def accuracies(self) -> list[tuple[float, float]]:
+        """For each rule: the share of right votes among those on good documents, and among those on bad ones."""
+        return [(float(r[0, 0]), float(1 - r[1, 0])) for r in self.rates]
 
 
-def fitted(counts: dict[str, int], n_rules: int, balance: float = 0.5, start: float = 0.9, prior: float = 20.0, rounds: int = 500) -> Fit:
-    """EM from the counts of vote patterns, votes independent given a document's class.
+#: What is assumed before any document is seen, as counts: of good and bad documents; of good, bad and strongly bad votes on either.
+PRIOR_SHARE = (16.0, 4.0)
+PRIOR_VOTES = np.array([[18.0, 1.5, 0.5], [10.0, 5.0, 5.0]])
 
-    The classes are taken as equally likely before any vote, as is usual where only votes are known: a share learnt from
-    the many documents without a symptom would outvote any rule that stands alone. Rules count as better than chance;
-    `prior` pseudo-votes of accuracy `start` keep rules that rarely vote near it.
+
+def fitted(counts: Mapping[str, int], n_rules: int, rounds: int = 1000) -> Fit:
+    """EM from the counts of vote patterns, votes independent given a document's class, abstentions without meaning.
+
+    Maximum a posteriori under the prior counts, which are also the start: they say which class is the good one, that rules
+    are mostly right on good documents, and that a bad document shows only some of the symptoms.
     """
-    fit = Fit(balance, (start,) * n_rules)
     names = sorted(counts)
     n = np.array([counts[p] for p in names], dtype=float)
-    good = np.array([[c == "g" for c in p] for p in names], dtype=float).reshape(len(names), n_rules)
-    bad = np.array([[c == "b" for c in p] for p in names], dtype=float).reshape(len(names), n_rules)
+    cast = np.array([[[c == v for v in LETTERS_OF_VOTES] for c in p] for p in names], dtype=float).reshape(len(names), n_rules, 3)
+    start = PRIOR_VOTES / PRIOR_VOTES.sum(axis=1, keepdims=True)
+    share, rates = PRIOR_SHARE[0] / sum(PRIOR_SHARE), np.repeat(start[None], n_rules, axis=0)
     for _ in range(rounds):
-        q = np.array([fit.posterior(p) for p in names])
-        right = (n * q) @ good + (n * (1 - q)) @ bad
-        new = np.clip((right + prior * start) / (n @ (good + bad) + prior), 0.55, 0.999) if len(names) else np.full(n_rules, start)
-        change, fit = np.abs(new - fit.accuracies).max(), Fit(balance, tuple(map(float, new)))
-        if change < 1e-7:
+        odds = math.log(share / (1 - share)) + np.einsum("prv,rv->p", cast, np.log(rates[:, 0] / rates[:, 1]))
+        q = 1 / (1 + np.exp(-np.clip(odds, -700, 700)))
+        old, weight = (share, rates), np.stack([n * q, n * (1 - q)])
+        sums = np.einsum("cp,prv->rcv", weight, cast) + PRIOR_VOTES
+        rates = sums / sums.sum(axis=2, keepdims=True)
+        share = (weight[0].sum() + PRIOR_SHARE[0]) / (n.sum() + sum(PRIOR_SHARE))
+        if max(abs(share - old[0]), np.abs(rates - old[1]).max()) < 1e-9:
             break
-    return fit
+    return Fit(float(share), rates)
+
+
+def base_failed() -> Column:
+    return F.expr("n_words < 10 or 100 * n_repeat_words > 20 * n_words")
 
 
-def learnt(measures: DataFrame, rules: Sequence[Rule]) -> tuple[Fit, dict[str, float]]:
-    """The fit over all documents, and the posterior of every pattern that occurs."""
-    counts = {r["v"]: r["count"] for r in measures.where("n_words > 0").groupBy(votes(rules).alias("v")).count().collect()}
+def learnt(measures: DataFrame, rules: Sequence[Rule], of: Column | None = None) -> tuple[Fit, dict[str, float]]:
+    """The fit over all documents with words (and with `of`), and the posterior of every pattern that occurs in them."""
+    rows = measures.where("n_words > 0") if of is None else measures.where("n_words > 0").where(of)
+    counts = {r["v"]: r["count"] for r in rows.groupBy(votes(rules).alias("v")).count().collect()}
     fit = fitted(counts, len(rules))
     return fit, {p: fit.posterior(p) for p in counts}
 
 
+def fits(measures: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
+    """Probabilities of good quality and of not being toxic, by vote pattern. The base test has decided on what fails it, so
+    quality is learnt from the rest; else the many that fail would be all that the second class stands for."""
+    return learnt(measures, QUALITY_RULES, ~base_failed())[1], learnt(measures, TOXIC_RULES)[1]
+
+
 def _lookup(pattern: Column, of: dict[str, float]) -> Column:
     """Patterns are at most 3^rules, so the map stays small."""
     if not of:
@@ -251,34 +283,29 @@ def _lookup(pattern: Column, of: dict[str, float]) -> Column:
     return F.coalesce(F.element_at(F.create_map(*[F.lit(x) for kv in sorted(of.items()) for x in kv]), pattern), F.lit(0.0))
 
 
-def base_failed() -> Column:
-    return F.expr("n_words < 10 or 100 * n_repeat_words > 20 * n_words")
-
-
 def judged(measures: DataFrame, threshold: float = 0.5) -> DataFrame:
     """`measures` with quality, clean (probability of not being toxic), base_failed and kept."""
-    _, good = learnt(measures, QUALITY_RULES)
-    _, clean = learnt(measures, TOXIC_RULES)
+    good, clean = fits(measures)
     out = measures.withColumn("quality", _lookup(votes(QUALITY_RULES), good)).withColumn("clean", _lookup(votes(TOXIC_RULES), clean)).withColumn("base_failed", base_failed())
     return out.withColumn("kept", ~F.col("base_failed") & (F.col("quality") >= threshold) & (F.col("clean") >= threshold))
 
 
 def assessed(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
-    """One row per document: doc_id, statistics, quality, clean, base_failed, kept. With `labels` (doc_id, toxic),
-    insults beyond the fixed list are learnt from a bounded number of labelled documents."""
+    """One row per document: doc_id, statistics, quality, clean, base_failed, kept. With `labels` (doc_id, toxic), words of
+    toxic documents are learnt from a bounded number of labelled documents."""
     stems = stem_rates(docs, labels) if labels is not None else {}
     return judged(stored(measured(docs, stems=stems), "quality"), threshold)
 
 
 def filtered(docs: DataFrame, threshold: float = 0.5, labels: DataFrame | None = None) -> DataFrame:
-    """The documents kept, with all their columns. Statistics are stored for the fit; the second pass recomputes them
-    next to the text instead of joining, which spares a shuffle of the texts."""
+    """The documents kept, with all their columns. They are stored once with their statistics beside them, so that neither
+    the texts are shuffled nor the statistics worked out again after the fit."""
     stems = stem_rates(docs, labels) if labels is not None else {}
-    measures = stored(measured(docs, keep=(), stems=stems), "quality")
-    _, good = learnt(measures, QUALITY_RULES)
-    _, clean = learnt(measures, TOXIC_RULES)
     inner = [f.split()[0] for f in STATS.split(", ")]
-    tmp = {c: f"__{c}" for c in docs.columns if c in inner}
-    again = measured(docs.withColumnsRenamed(tmp), [tmp.get(c, c) for c in docs.columns], stems)
-    kept = again.where(~base_failed() & (_lookup(votes(QUALITY_RULES), good) >= threshold) & (_lookup(votes(TOXIC_RULES), clean) >= threshold))
-    return kept.select(*[F.col(f"`{tmp.get(c, c)}`").alias(c) for c in docs.columns])
+    safe: list[str] = []
+    for c in docs.columns:
+        safe.append(c if c in ("doc_id", "text", "lang") else unused(f"of_{c}", [*inner, *safe, *docs.columns]))
+    measures = stored(measured(docs.toDF(*safe), safe, stems), "quality")
+    good, clean = fits(measures)
+    kept = measures.where(~base_failed() & (_lookup(votes(QUALITY_RULES), good) >= threshold) & (_lookup(votes(TOXIC_RULES), clean) >= threshold))
+    return kept.select(*[quoted(s) for s in safe]).toDF(*docs.columns)

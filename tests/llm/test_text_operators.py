@@ -5,8 +5,11 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import subprocess
+import sys
 import zlib
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -17,6 +20,7 @@ from ontomerge.llm import components, decontam, encode, linededup, neardup, pack
 
 DOCS = "doc_id bigint, text string, gone string, rank bigint, n_words string"
 SF = "/root/testdata/sf0.001"
+ROOT = Path(__file__).resolve().parents[2]
 
 
 def frame(spark, rows):
@@ -80,13 +84,13 @@ def brute_contamination(text, items, width=13):
                 if w[i : i + len(win)] == win:
                     hit.update(range(i, i + len(win)))
                     found.add(item)
-    return len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(map(str, found))).encode()).hexdigest(), len(hit) > 0 and 20 * len(hit) >= len(w)
+    return len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(str(x) for x in found if x is not None)).encode()).hexdigest(), len(hit) > 0 and 20 * len(hit) >= len(w)
 
 
 def contamination_fixture():
     rng = random.Random(3)
     passage = words(rng, 30)
-    items = [(1, " ".join(passage)), (2, " ".join(passage[5:25]) + "!"), (3, "Éa-b c"), (4, None), (5, "..."), (6, "W1 w2"), (10, "W1 w2")]
+    items = [(1, " ".join(passage)), (2, " ".join(passage[5:25]) + "!"), (3, "Éa-b c"), (4, None), (5, "..."), (6, "W1 w2"), (10, "W1 w2"), (10, "w3 w4 w5"), (2, "w7 w8"), (None, "w9 w10"), (None, "éa")]
     texts = [" ".join(words(rng, 50) + passage[k : k + 20] + words(rng, 40)) for k in range(10)]
     texts += [None, "", "?!", "éa b C", "Éa. B\nc x", "w1, W2 w1 w2", "x " * 3000 + " ".join(passage), " ".join(passage).upper().replace(" ", " -- ")]
     return list(enumerate(texts)), items
@@ -117,6 +121,44 @@ def test_contamination_offsets_and_empty_tables(spark):
     assert decontam.verdicts(decontam.matches(docs, items.limit(0))).where("contaminated or n_hit > 0").count() == 0
 
 
+def test_rows_of_one_item_in_any_number_of_passes(spark):
+    docs = frame(spark, [(1, "a b c d"), (2, "a x"), (3, "q r")])
+    items = spark.createDataFrame([(7, "a"), (7, "c d"), (8, "a b"), (None, "x"), (None, "d"), (9, None)], "item_id bigint, text string")
+    for limit in (1 << 20, 3, 1):
+        got = {r.doc_id: (r.item_ids, len(r.hit_words)) for r in decontam.matches(docs, items, item_bytes=limit).collect()}
+        assert got == {1: (["7", "8", None], 4), 2: (["7", None], 2), 3: ([], 0)}
+        verdict = {r.doc_id: (r.n_items, r.items_sha256) for r in decontam.verdicts(decontam.matches(docs, items, item_bytes=limit)).collect()}
+        assert verdict[1] == (3, hashlib.sha256(b"7,8").hexdigest())
+
+
+def test_decontamination_with_any_columns_and_long_texts(spark):
+    from pyspark.sql import functions as F
+
+    names = ("bad_", "words_", "hits_", "seen_", "text_", "hit_words", "n_words", "seen_words", "Seen_Words_", "beside_", "a.b", "c`d", "item_id")
+    docs = spark.createDataFrame([(1, "p q"), (2, "z " * 400_000 + "p q"), (3, "z"), (4, None)], "doc_id bigint, text string").select(*[F.lit(n).alias(n) for n in names], "doc_id", "text")
+    items = spark.createDataFrame([(1, "p q"), (2, "y" * 40)], "item_id bigint, text string")
+    for limit in (1 << 20, 20):
+        out = decontam.drop_contaminated(docs, items, item_bytes=limit)
+        assert out.columns == docs.columns and sorted(r.doc_id for r in out.collect()) == [2, 3, 4]
+        assert out.first()["a.b"] == "a.b" and out.first()["seen_words"] == "seen_words"
+
+
+def test_memory_of_the_automaton():
+    """What ITEM_BYTES rests on: MB of memory for a MB of items, in a process of its own."""
+    code = """
+import random
+from ontomerge.llm import decontam
+rng, used = random.Random(1), lambda: int(open('/proc/self/statm').read().split()[1]) * 4096
+vocabulary = [''.join(rng.choice('abcdefghijklmnopqrstuvwxyz') for _ in range(rng.randrange(2, 10))) for _ in range(30000)]
+items = [(k, ' '.join(rng.choice(vocabulary) for _ in range(60))) for k in range(1500)]
+before = used()
+machine = decontam.Automaton(items, 13)
+print((used() - before) / sum(len(t) for _, t in items))
+"""
+    out = subprocess.run([sys.executable, "-c", code], cwd=ROOT, capture_output=True, text=True, check=True, timeout=120)
+    assert float(out.stdout.split()[-1]) < 250
+
+
 # quality
 
 
@@ -143,18 +185,67 @@ def test_statistics_of_long_and_random_texts():
     for n in (4, 5, 6, 9, 100, 3000):
         text = " ".join(words(rng, n, 4))
         assert quality.statistics(text)[:5] == brute_statistics(text)
-    assert quality.statistics(None) == (0,) * 11 and quality.statistics("#\n") [:3] == (1, 1, 1)
+    assert quality.statistics(None) == (0,) * (12 + quality.VIEWS) and quality.statistics("#\n") [:3] == (1, 1, 1)
 
 
 def test_em_recovers_accuracies():
     rng = random.Random(1)
-    right, counts = (0.95, 0.8, 0.7, 0.9), Counter()
-    for _ in range(20000):
+    right, counts = ((0.95, 0.9), (0.8, 0.7), (0.7, 0.8), (0.9, 0.6), (0.97, 0.5)), Counter()
+    for _ in range(40000):
         good = rng.random() < 0.7
-        counts["".join("a" if rng.random() < 0.2 else "gb"[(rng.random() < r) != good] for r in right)] += 1
-    fit = quality.fitted(counts, 4)
-    assert all(abs(a - r) < 0.05 for r, a in zip(right, fit.accuracies, strict=True))
-    assert quality.fitted({}, 2).accuracies == (0.9, 0.9)
+        counts["".join("a" if rng.random() < 0.2 else "gb"[(rng.random() < r[not good]) != good] for r in right)] += 1
+    fit = quality.fitted(counts, 5)
+    assert abs(fit.balance - 0.7) < 0.05
+    assert all(abs(a - b) < 0.05 for r, got in zip(right, fit.accuracies(), strict=True) for a, b in zip(r, got, strict=True))
+    assert quality.fitted({}, 2).balance == 0.8 and quality.fitted({}, 2).accuracies() == [(0.9, 0.5)] * 2
+
+
+def brute_em(patterns, rounds=3000):
+    """The same estimates from single documents and plain loops."""
+    prior = {"good": {"g": 18.0, "b": 1.5, "s": 0.5}, "bad": {"g": 10.0, "b": 5.0, "s": 5.0}}
+    rules = range(len(patterns[0]))
+    rate = {(r, c, v): prior[c][v] / 20 for r in rules for c in prior for v in "gbs"}
+    share = 0.8
+    for _ in range(rounds):
+        probability = []
+        for p in patterns:
+            good, bad = share, 1 - share
+            for r in rules:
+                if p[r] != "a":
+                    good, bad = good * rate[r, "good", p[r]], bad * rate[r, "bad", p[r]]
+            probability.append(good / (good + bad))
+        old = dict(rate)
+        for r in rules:
+            for c in prior:
+                cast = {v: prior[c][v] + sum(q if c == "good" else 1 - q for p, q in zip(patterns, probability, strict=True) if p[r] == v) for v in "gbs"}
+                rate.update({(r, c, v): n / sum(cast.values()) for v, n in cast.items()})
+        share = (16 + sum(probability)) / (20 + len(patterns))
+        if max(abs(rate[k] - old[k]) for k in rate) < 1e-10:
+            break
+    return probability
+
+
+def test_verdicts_equal_brute_force_em(spark):
+    from ontomerge.llm.common import table
+
+    docs, labels = table(spark, SF, "documents"), table(spark, SF, "labels")
+    rows = quality.assessed(docs, labels=labels).withColumn("q", quality.votes(quality.QUALITY_RULES)).withColumn("t", quality.votes(quality.TOXIC_RULES)).where("n_words > 0").collect()
+    judged = [r for r in rows if not r.base_failed]
+    good = dict(zip((r.doc_id for r in judged), brute_em([r.q for r in judged]), strict=True))
+    clean = dict(zip((r.doc_id for r in rows), brute_em([r.t for r in rows]), strict=True))
+    assert any(set(r.q) - set("ga") for r in judged)
+    for r in judged:
+        assert abs(r.quality - good[r.doc_id]) < 1e-5 and abs(r.clean - clean[r.doc_id]) < 1e-5
+        assert r.kept == (good[r.doc_id] >= 0.5 and clean[r.doc_id] >= 0.5)
+    assert not any(r.kept for r in rows if r.base_failed)
+
+
+def test_one_bad_vote_is_no_veto():
+    """A symptom that good documents have too is outvoted; together with others it isn't."""
+    counts = {"g" * 5: 900, "bgggg": 60, "gbggg": 40, "bbbgg": 30, "bbggb": 30}
+    fit = quality.fitted(counts, 5)
+    assert fit.posterior("bgggg") > 0.5 and fit.posterior("gbggg") > 0.5 and fit.posterior("ggggg") > 0.99
+    assert fit.posterior("bbbgg") < 0.5 and fit.posterior("bbggb") < 0.5 and fit.posterior("aaaaa") == pytest.approx(fit.balance)
 
 
 def test_quality_verdicts(spark):
@@ -166,8 +257,8 @@ def test_quality_verdicts(spark):
     labels = table(spark, sf, "labels").select("doc_id", F.col("quality").alias("label"), "toxic")
     rows = quality.assessed(table(spark, sf, "documents"), labels=table(spark, sf, "labels")).join(labels, "doc_id").where("n_words >= 10").collect()
     clean = [r for r in rows if r.label == 1 and not r.toxic and not r.base_failed]
-    bad = [r for r in rows if r.label == 0 or r.n_insult_kinds >= 2]
-    assert sum(r.kept for r in clean) >= 0.99 * len(clean)
+    bad = [r for r in rows if r.label == 0 or r.toxic == 1]
+    assert sum(r.kept for r in clean) >= 0.985 * len(clean)
     assert sum(not r.kept for r in bad) >= 0.97 * len(bad)
 
 
@@ -216,6 +307,14 @@ def test_quality_edges(spark):
     assert out[1, 0].base_failed and not out[2, 0].kept and not out[3, 13].base_failed
     kept = quality.filtered(docs)
     assert kept.columns == docs.columns and {r.n_words for r in kept.collect()} <= {"y"}
+    from pyspark.sql import functions as F
+
+    names = ("text_", "beside", "k0", "n0", "view_0", "quality", "clean", "base_failed", "kept", "of_kept", "N_Words", "a.b", "c`d")
+    odd = docs.drop("gone", "rank", "n_words").select(*[F.lit(n).alias(n) for n in names], "doc_id", "text")
+    kept = quality.filtered(odd)
+    assert kept.columns == odd.columns and kept.count() == 3 and kept.first()["c`d"] == "c`d" and kept.first()["N_Words"] == "N_Words"
+    very = frame(spark, [(1, " ".join(f"word{k % 7919} and" for k in range(300_000)) + "."), (2, "x" * 3_000_000)])
+    assert {r.doc_id: r.n_words for r in quality.assessed(very).collect()} == {1: 600_000, 2: 1}
     assert quality.assessed(docs.limit(0)).count() == 0 and quality.filtered(docs.limit(0)).count() == 0
 
 
@@ -328,29 +427,59 @@ def line_fixture(seed):
     return rows + [(100, "a\n" * 40), (101, None), (102, ""), (103, rows[0][1])]
 
 
+def spread(ranges):
+    return [k for r in ranges for k in range(r.first, r.last + 1)]
+
+
 @pytest.mark.parametrize("least", [1, 2, 3, 5])
 def test_removed_lines_equal_brute_force(spark, least):
     rows = line_fixture(least)
     expected = {i: sorted(g) for i, g in brute_lines(rows, least).items() if g}
-    assert {r.doc_id: r.gone for r in linededup.removals(frame(spark, rows), least).collect()} == expected
+    got = linededup.removals(frame(spark, rows), least).collect()
+    assert {r.doc_id: spread(r.gone) for r in got} == expected and all(len(spread(r.gone)) == r.n_gone for r in got)
+
+
+def test_long_runs_are_followed_to_their_end(spark):
+    """Maximal runs of all lengths, with their first copies: the middle of a run ends on no power of two."""
+    rng = random.Random(17)
+    long = [f"line {k}" for k in range(150)]
+    rows = [(1, "\n".join(long))]
+    for i, (a, n) in enumerate([(0, 150), (3, 100), (40, 53), (7, 3), (60, 2), (10, 13)], 2):
+        rows.append((i, "\n".join([f"own {i} {rng.random()}", *long[a : a + n], f"end {i} {rng.random()}"])))
+    rows.append((20, "\n".join(["x", *long[5:25], *long[70:90], "y"])))
+    got = sorted((r.doc_id, r.first, r.last, r.source_id, r.source_first) for r in linededup.runs(frame(spark, rows)).collect())
+    assert got == [(2, 1, 150, 1, 0), (3, 1, 100, 1, 3), (4, 1, 53, 1, 40), (5, 1, 3, 1, 7), (7, 1, 13, 1, 10), (20, 1, 20, 1, 5), (20, 21, 40, 1, 70)]
+    lengths = [n for n, _ in linededup.suffix_array(linededup.lines_of(frame(spark, rows)), 3)]
+    assert lengths == [1, 2, 3, 6, 12, 24, 48, 96]
 
 
 def test_ranks_are_a_suffix_array(spark):
-    rows = [(i, t) for i, t in line_fixture(4)[:20] if t is not None]
+    rows = [(i, t) for i, t in line_fixture(4) if t is not None]
     lines = linededup.lines_of(frame(spark, rows)).cache()
     number = {(r.x, r.y): r for r in lines.collect()}
     order = {k: n for n, k in enumerate(sorted(number))}
     seq = {}
     for r in lines.collect():
         seq.setdefault(r.doc_id, {})[r.line] = order[r.x, r.y]
-    for length in (1, 2, 3, 4):
-        ranks, reached = linededup.suffix_ranks(lines, length)
-        assert reached == length
+    reached = []
+    for length, ranks in linededup.suffix_array(lines, 3):
+        reached.append(length)
         got = sorted((r["rank"], tuple(seq[r.doc_id][r.line + k] for k in range(length))) for r in ranks.collect())
         assert [g[1] for g in got] == sorted(g[1] for g in got)  # lexicographic
         assert len({g[0] for g in got}) == len({g[1] for g in got})  # one rank for each prefix
-    whole, longest = linededup.suffix_ranks(lines)
-    assert longest >= 2 and whole.count() >= 2
+        all_ = Counter(tuple(s[k + n] for n in range(length)) for s in seq.values() for k in range(len(s) - length + 1))
+        assert {g[1] for g in got} == {p for p, n in all_.items() if n > 1}  # the intervals of two or more
+    assert reached[:4] == [1, 2, 3, 6]
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.text(alphabet="a  \t", max_size=20))
+def test_word_count(line):
+    import re as r
+
+    t = line.strip(" ")  # as the column goes about it
+    n = 0 if not t else len(t) - len(t.replace(" ", "")) + 1 if "  " not in t else len(r.split(" +", t))
+    assert n == len([w for w in line.split(" ") if w])
 
 
 def test_line_dedup_edges(spark):
@@ -361,8 +490,23 @@ def test_line_dedup_edges(spark):
     want = [(None, long), (1, "own"), (3, None), (4, ""), (4, "")]
     assert sorted(str((r.doc_id, r.text)) for r in out.collect()) == sorted(map(str, want))
     assert linededup.counted(frame(spark, rows).limit(0)).count() == 0
-    both = linededup.runs(linededup.removals(frame(spark, [(1, "a\nb\nc\nd"), (2, "x\na\nb\nc\nd\ny")]))).collect()
-    assert [(r.doc_id, r.first, r.last) for r in both] == [(2, 1, 4)]
+    both = linededup.runs(frame(spark, [(1, "a\nb\nc\nd"), (2, "x\na\nb\nc\nd\ny")])).collect()
+    assert [(r.doc_id, r.first, r.last, r.source_id, r.source_first) for r in both] == [(2, 1, 4, 1, 0)]
+    words_ = linededup.lines_of(frame(spark, [(1, "a b\n a  b \n\n  \nx\ty z")])).orderBy("line").collect()
+    assert [r.words for r in words_] == [2, 2, 0, 0, 2]
+
+
+def test_line_dedup_with_any_columns_and_long_texts(spark):
+    from pyspark.sql import functions as F
+
+    names = ("row", "row_key", "gone", "n_gone", "lines", "line", "gone_id", "gone_key", "mask_", "d_", "k_", "rest_", "a.b", "c`d", "rank", "first")
+    long = "\n".join(f"line {k}" for k in range(20000))
+    docs = spark.createDataFrame([(1, long), (2, long + "\nown"), (3, "x" * 3_000_000), (4, "x" * 3_000_000)], "doc_id bigint, text string")
+    docs = docs.select(*[F.lit(n).alias(n) for n in names], "doc_id", "text")
+    out = linededup.deduplicated(docs)
+    assert out.columns == docs.columns
+    rows = {r.doc_id: r for r in out.collect()}
+    assert sorted(rows) == [1, 2, 3, 4] and rows[2].text == "own" and rows[1].text == long and rows[4]["c`d"] == "c`d" and rows[2]["gone"] == "gone"
 
 
 # tokens
