@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
 import gc
+import re
+import shutil
 import sys
 import tempfile
 import uuid
@@ -19,10 +22,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """Folder that every executor reaches: `spark.checkpoint.dir`; a local one only where that is unset (tests)."""
+    """Folder that every executor reaches: `spark.checkpoint.dir`. Where that is unset a single machine, as in tests, gets a
+    temporary one that goes at exit, and a cluster an error, since its machines would not see each other's files."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        root = f"file://{tempfile.gettempdir()}/ontomerge-checkpoints"
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        folder = tempfile.mkdtemp(prefix="ontomerge-")
+        atexit.register(shutil.rmtree, folder, ignore_errors=True)
+        root = f"file://{folder}"
         spark.conf.set("spark.checkpoint.dir", root)
     return root.rstrip("/")
 

@@ -12,7 +12,8 @@ suffixes after it hold the rest, so the runs are covered to their last line.
 
 Ranks are found from counts: distinct pairs of ranks are aggregated first, summed in ranges and then within a range, so
 that neither a line that fills a third of the corpus nor one that is followed by many others meets in one task. What is
-grouped by document is bounded by one document's lines. All of it is DataFrame code; line ids are 128 bits of two seeded
+grouped by document is bounded by one document's lines. Counts and ranks grow with the corpus, so their joins merge and
+never broadcast. All of it is DataFrame code; line ids are 128 bits of two seeded
 hashes.
 
 Defined cases: null text has no lines and stays null; an empty text is one empty line; blank lines are lines of no
@@ -60,7 +61,7 @@ def _summed_before(counts: DataFrame, outer: list[str], bucket: Column, inner: l
     over = Window.partitionBy(*outer).orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = sums.select(*outer, "bucket", F.coalesce(F.sum("n").over(over), F.lit(0)).alias("start"))
     within = Window.partitionBy(*outer, "bucket").orderBy(*inner).rowsBetween(Window.unboundedPreceding, -1)
-    return cut.withColumn("part", F.coalesce(F.sum("n").over(within), F.lit(0))).join(starts, [*outer, "bucket"]).withColumn("before", F.col("start") + F.col("part")).drop("bucket", "part", "start")
+    return cut.withColumn("part", F.coalesce(F.sum("n").over(within), F.lit(0))).join(starts.hint("merge"), [*outer, "bucket"]).withColumn("before", F.col("start") + F.col("part")).drop("bucket", "part", "start")
 
 
 def first_ranks(lines: DataFrame) -> DataFrame:
@@ -68,7 +69,7 @@ def first_ranks(lines: DataFrame) -> DataFrame:
     repeated = stored(lines.groupBy("x", "y").agg(F.count("*").alias("n")).where("n > 1"), "repeated")
     ranked = _summed_before(repeated, [], F.shiftright("x", 64 - RANGE_BITS), ["x", "y"])
     ranked = stored(ranked.select("x", "y", F.col("before").alias("rank")), "ranks")
-    held = lines.join(ranked, ["x", "y"]).select(*POSITION, "words", "rank")
+    held = lines.join(ranked.hint("merge"), ["x", "y"]).select(*POSITION, "words", "rank")
     return stored(held.dropDuplicates(POSITION), "suffixes")
 
 
@@ -87,7 +88,7 @@ def longer(ranks: DataFrame, by: int) -> DataFrame | None:
         return None
     width = (int(span) >> RANGE_BITS) + 1
     named = stored(_summed_before(counts, ["rank"], F.expr(f"next div {width}"), ["next"]).select("rank", "next", "first", (F.col("rank") + F.col("before")).alias("new")), "ranks")
-    return stored(pairs.join(named, ["rank", "next"]).select(*POSITION, F.col("new").alias("rank"), "first"), "suffixes")
+    return stored(pairs.join(named.hint("merge"), ["rank", "next"]).select(*POSITION, F.col("new").alias("rank"), "first"), "suffixes")
 
 
 def depths(min_lines: int) -> Iterator[int]:
@@ -119,7 +120,7 @@ def copies(docs: DataFrame, min_lines: int = 3, min_words: int = 8) -> DataFrame
         if length == 1:
             wanted = ranks if min_lines == 1 else ranks.where(F.col("words") >= min_words)
             first = stored(wanted.groupBy("rank").agg(F.min(F.struct(*POSITION)).alias("first")), "first")
-            ranks = wanted.join(first, "rank")
+            ranks = wanted.join(first.hint("merge"), "rank")
         elif length < min_lines:
             continue
         found.append(ranks.where(F.struct(*POSITION) > F.col("first")).select(*POSITION, F.lit(length).alias("lines"), F.col("first").alias("source")))

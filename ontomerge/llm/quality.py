@@ -84,13 +84,13 @@ class Insults:
         #: A word's longest learnt stem names it, so the shorter one's share is only counted for what is left to it.
         self.chance = {lang: sum(r for s, r in of.items() if s[:4] not in of or len(s) == 4) for lang, of in self.stems.items()}
 
-    def views(self, text: str, lang: str | None = None) -> tuple[int, ...]:
-        """For each view 0, 1 or 2: no, weak or strong surprise at the number of different words that begin as learnt and
+    def views(self, parts: set[str], lang: str | None = None) -> tuple[int, ...]:
+        """For the different runs of letters of a text, each view's 0, 1 or 2: no, weak or strong surprise at the number of different words that begin as learnt and
         fall to it; -1 where nothing is learnt for the language."""
         rates = self.stems.get(lang or "")
         if not rates:
             return (-1,) * VIEWS
-        starts, different = self.starts[lang or ""], {w for w in LETTERS.findall(text.lower()) if len(w) >= 4}
+        starts, different = self.starts[lang or ""], [w for w in parts if len(w) >= 4]
         counts = [0] * VIEWS
         for w in different:
             if w[:4] in starts and (w[:4] in rates or w[:5] in rates):
@@ -111,10 +111,12 @@ def statistics(text: str | None, insults: Insults = Insults(), lang: str | None
             lines += 1
             dup += line in seen
             seen.add(line)
+    symbols, parts = len(SYMBOL.findall(text)), LETTERS.findall(text.lower())
     return (
-        len(words), sum(map(len, words)), len(SYMBOL.findall(text)), dup, repeat_words(words), lines,
+        len(words), sum(map(len, words)), symbols, dup, repeat_words(words), lines,
         sum(w.isupper() and len(w) > 1 for w in words), text.count("!") + text.count("?"), len(set(words)),
-        sum(SYMBOL.search(w) is not None for w in words), sum(map(str.isalpha, text)), sum(w[-1] in ".!?:" for w in words), *insults.views(text, lang),
+        sum(SYMBOL.search(w) is not None for w in words) if symbols else 0, sum(map(len, parts)), sum(w[-1] in ".!?:" for w in words),
+        *insults.views(set(parts), lang),
     )
 
 

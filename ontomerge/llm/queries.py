@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,7 +14,7 @@ from ontomerge.llm.encode import vocabulary_path
 
 SHARDS = tuple(f"shard-{k:02d}" for k in range(32))
 TABLE_SIZE = 4099
-FETCH_FROM, FETCH_TO = "2024-01-01", "2024-12-31"
+FETCH_FROM = "2024-01-01"
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -39,7 +40,9 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return tokencount.counted(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"))
+    """With a cache folder of its own, so that no call is spared work by an earlier one."""
+    cache = f"{scratch_root(spark)}/token-counts-{uuid.uuid4().hex}"
+    return tokencount.counted(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), cache)
 
 
 def fetched(pages: DataFrame) -> DataFrame:
@@ -70,7 +73,7 @@ def listed(pages: DataFrame) -> DataFrame:
 
 def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages")
-    return urlfilter.judged(fetched(pages), listed(pages), FETCH_FROM, FETCH_TO)
+    return urlfilter.judged(fetched(pages), listed(pages))
 
 
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -78,8 +81,6 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import uuid
-
     path = f"{scratch_root(spark)}/tokens-{uuid.uuid4().hex}"
     tokenfile.write(table(spark, sf_dir, "documents"), path, vocabulary_path("byte_bpe_50k.json"), end_id=0)
     return tokenfile.read(spark, path)

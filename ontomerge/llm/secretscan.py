@@ -1,8 +1,8 @@
 """Secret scans with a battery of randomness tests.
 
 Fixed patterns find secrets that announce themselves. Beyond them, every long run of token characters is given an
-encoding (hexadecimal, base 32, base 36 or base 64) from the characters it uses, and is tested for randomness in that
-encoding: chi-squared uniformity over the alphabet, runs above and below its middle, and serial correlation of
+encoding (hexadecimal, base 32, base 36 or base 64) from the characters it uses, separators and words between them
+left out in a token of one case, and is tested for randomness in that encoding: chi-squared uniformity over the alphabet, runs above and below its middle, and serial correlation of
 neighbours. The three p-values combine by Bonferroni. Ordinary words go through the same tests for each encoding and show
 how random ordinary text of that length looks: common words joined to every length, so that each class of lengths has its null
 whatever the corpus holds, and the letter-only runs of the corpus. In every class of lengths and encoding a threshold is set so
@@ -55,16 +55,31 @@ def spans(text: str, pattern: str, group: int = 0) -> Column:
     return F.when(F.regexp_like(text, F.lit(pattern)), found).otherwise(F.array().cast(f"array<{SPAN}>"))
 
 
+#: Characters that join the parts of a token (as in a UUID); only base 64 reads them.
+SEPARATORS = "+/_-"
+
+
 def encoding(token: Column) -> Column:
-    """Name of the narrowest encoding that the token fits; null for tokens without one."""
-    digit, letter = token.rlike("[0-9]"), token.rlike("[A-Za-z]")
+    """Name of the narrowest encoding that the token fits; null for digits alone and for words joined by separators.
+
+    Letters of one case, or with a capital first, are a word. Letters of both cases in another order may be a word too, or
+    joined ones, but a key as well; the ordinary strings they are compared with are such words.
+    """
+    bare = F.translate(token, SEPARATORS, "")
+    digit, letter, both = bare.rlike("[0-9]"), bare.rlike("[A-Za-z]"), bare.rlike("[a-z]") & bare.rlike("[A-Z]")
     return (
-        F.when(token.rlike("^[A-Za-z]+$"), "word").when(~(digit & letter), None)
-        .when(token.rlike("^([0-9a-f]+|[0-9A-F]+)$"), "hex").when(token.rlike("^[A-Z2-7]+$"), "base32")
-        .when(token.rlike("^([0-9a-z]+|[0-9A-Z]+)$"), "base36").when(token.rlike("[a-z]") & token.rlike("[A-Z]"), "base64")
+        F.when(token.rlike("^([A-Z]?[a-z]+|[A-Z]+)$"), "word").when(token.rlike("^[A-Za-z]+$"), "base64").when(~(digit & letter), None)
+        .when(both, "base64").when(bare.rlike("^([0-9a-f]+|[0-9A-F]+)$"), "hex").when(bare.rlike("^[A-Z2-7]+$"), "base32").otherwise("base36")
     )
 
 
+def coded_part(token: Column, code: Column) -> Column:
+    """What is tested of a token: of one in one case, the parts that aren't letters alone. What is left under 16 characters
+    belongs to no class of lengths and is never reported."""
+    part = F.translate(F.regexp_replace(token, "(?<![^+/_-])[A-Za-z]+(?![^+/_-])", ""), SEPARATORS, "")
+    return F.when(code.isin("base64", "word"), token).otherwise(part)
+
+
 #: Alphabets by encoding, as read after folding case where the encoding has one case.
 ALPHABETS = {
     "word": "abcdefghijklmnopqrstuvwxyz",
@@ -109,10 +124,11 @@ def binned() -> Column:
 
 
 def in_all(plain: DataFrame) -> DataFrame:
-    """Ordinary strings (value), once for each encoding whose tokens they are compared with, and the alphabet they are tested
-    in: that of the encoding, but their own for hexadecimal, which has too few letters for words."""
+    """Ordinary strings (value), once for each encoding whose tokens they are compared with: as they are, but in hexadecimal,
+    which has too few letters for words, as the hexadecimal form of their characters."""
     each = plain.withColumn("code", F.explode(F.array(*[F.lit(n) for n in ALPHABETS if n != "word"])))
-    return each.withColumn("as_", F.when(F.col("code") == "hex", "word").otherwise(F.col("code"))).withColumn("coded", F.lit(False))
+    form = F.substring(F.lower(F.hex("value")), F.lit(1), F.length("value"))
+    return each.withColumn("value", F.when(F.col("code") == "hex", form).otherwise(F.col("value"))).withColumn("as_", F.col("code")).withColumn("coded", F.lit(False))
 
 
 def controls(spark: SparkSession) -> DataFrame:
@@ -150,6 +166,7 @@ def found(docs: DataFrame, fdr: float = 0.05) -> DataFrame:
     outside = lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"]))
     raw = stored(raw.select("row", "doc_id", *[F.size(k).cast("bigint").alias(f"n_{k}") for k in KINDS[:3]], "base", F.filter("tokens", outside).alias("tokens")), "scan")
     each = raw.select("row", F.explode("tokens").alias("t")).select("row", "t.start", "t.end", "t.value", encoding(F.col("t.value")).alias("code")).where("code is not null")
+    each = each.withColumn("value", coded_part(F.col("value"), F.col("code"))).where(F.length("value") >= 1 << CLASSES[0])
     coded = each.where("code <> 'word'").withColumn("as_", F.col("code")).withColumn("coded", F.lit(True))
     plain = in_all(each.where("code = 'word'").drop("code")).unionByName(in_all(controls(docs.sparkSession)), allowMissingColumns=True)
     each = tested(coded.unionByName(plain), "value", "as_").select("row", "start", "end", "code", "coded", length_class("value").alias("lengths"), binned())

@@ -4,6 +4,9 @@ Entries of a list (scope, key, action, date) become validity intervals: an entry
 A capture asks for the keys of its URL, host suffixes and a path prefix, and meets for each the interval in force at
 the time of the fetch. Intervals and captures are joined on key and month, so that a host with a third of all captures,
 or a key with a long history, is dealt to many tasks; within a month the join keeps the interval that holds at the time.
+The months come from the captures: an interval is written for those months only in which its key is asked for, so any
+date is matched and an open end or a stray year costs nothing. Both sides of the join are plain shuffles, so that Spark
+splits the captures of a hot key and month further where they are many.
 The most specific key decides: path prefix, then the longest host suffix. DataFrame code only.
 
 Defined cases: a null URL, one without a host, or a null time matches nothing and is allowed; several entries of a key
@@ -43,23 +46,20 @@ def intervals(entries: DataFrame) -> DataFrame:
     return spans.where("action <> 'clear'")
 
 
-def by_month(spans: DataFrame, first: Column, last: Column) -> DataFrame:
-    """Intervals once for each month that they share with the time from `first` to `last`."""
-    start, end = F.greatest(F.col("valid_from"), first), F.least(F.date_sub("valid_to", 1), last)
-    months = F.sequence(F.trunc(start, "month"), F.trunc(end, "month"), F.expr("interval 1 month"))
-    return spans.where(start <= end).withColumn("month", F.explode(months))
+def by_month(spans: DataFrame, asked: DataFrame) -> DataFrame:
+    """Intervals once for each month that they share with the months in which their key is asked for (key, month)."""
+    months = asked.where("month is not null").select("key", "month").distinct()
+    met = months.join(spans, "key").where("valid_from <= last_day(month) and valid_to > month")
+    return met.select("key", "month", "action", "valid_from", "valid_to")
 
 
-def judged(captures: DataFrame, entries: DataFrame, first: str, last: str) -> DataFrame:
-    """One row per capture (page_id, url, fetched_at): page_id, host, scope, key, action, listed_on, allowed.
-
-    `first` and `last`: dates between which captures lie, so that open intervals are dealt to these months only.
-    """
+def judged(captures: DataFrame, entries: DataFrame) -> DataFrame:
+    """One row per capture (page_id, url, fetched_at): page_id, host, scope, key, action, listed_on, allowed."""
     host = host_of(F.col("url"))
     asked = captures.select(F.monotonically_increasing_id().alias("row"), "page_id", "url", "fetched_at").withColumn("host", host)
     asked = asked.select("row", "page_id", "host", "fetched_at", F.explode_outer(keys_of(F.col("url"), F.col("host"))).alias("k"))
     asked = asked.select("row", "page_id", "host", "fetched_at", "k.rank", "k.scope", "k.key", F.trunc(F.col("fetched_at").cast("date"), "month").alias("month"))
-    spans = by_month(intervals(entries), F.lit(first).cast("date"), F.lit(last).cast("date"))
+    spans = by_month(intervals(entries), asked)
     day = F.col("fetched_at").cast("date")
     asof = (F.col("valid_from") <= day) & (day < F.col("valid_to"))
     met = asked.alias("a").join(spans.alias("s"), (F.col("a.key") == F.col("s.key")) & (F.col("a.month") == F.col("s.month")) & asof, "left")

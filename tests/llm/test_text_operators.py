@@ -544,16 +544,30 @@ def library_ids(name, text):
 
 
 def test_token_counts_and_cache(spark, tmp_path):
+    from pyspark.sql import functions as F
+
     path, cache = encode.vocabulary_path("byte_bpe_50k.json"), f"file://{tmp_path}/cache"
     rows = [(1, "Hello world é"), (2, None), (3, ""), (None, "Hello world é"), (1, "Hello world é"), (5, "x " * 3000)]
     expected = sorted((str(i), len((t or "").encode()), len(library_ids("byte_bpe_50k.json", t)), len(library_ids("byte_bpe_50k.json", t)) > 1024) for i, t in rows)
+    files = lambda: {str(f) for f in tmp_path.rglob("*.parquet")}
+    seen = []
     for _ in range(2):
-        got = tokencount.counted(frame(spark, rows), path, cache_path=cache).collect()
+        got = tokencount.counted(frame(spark, rows), path, cache).collect()
         assert sorted((str(r[0]), *r[1:]) for r in got) == expected
-    assert spark.read.parquet(cache).count() == 3  # each text once, nothing anew the second time
-    more = tokencount.counted(frame(spark, [*rows, (9, "new")]), path, cache_path=cache)
+        seen.append({tuple(r) for r in spark.read.parquet(cache).select(F.hex("digest"), "n_tokens").collect()})
+    assert len(seen[0]) == 3 and seen[0] == seen[1] and spark.read.parquet(cache).count() == 3  # each text once, nothing anew
+    more = tokencount.counted(frame(spark, [*rows, (9, "new")]), path, cache)
     assert more.count() == 7 and spark.read.parquet(cache).count() == 4
-    assert tokencount.counted(frame(spark, rows).limit(0), path).count() == 0
+    stored = spark.read.schema(tokencount.CACHE).parquet(cache).where("n_tokens > 1000").withColumn("n_tokens", F.lit(7).cast("bigint"))
+    text = F.sha2(F.lit("stored only"), 256)
+    stored.limit(1).withColumn("digest", F.unhex(text)).write.mode("append").partitionBy("tokenizer").parquet(cache)
+    stored.limit(1).withColumn("digest", F.unhex(text)).write.mode("append").partitionBy("tokenizer").parquet(cache)
+    before = files()
+    assert [r.n_tokens for r in tokencount.counted(frame(spark, [(1, "stored only")]), path, cache).collect()] == [7]  # taken from the cache
+    assert not [f for f in files() - before if spark.read.parquet(f"file://{f}").count()]
+    other = encode.vocabulary_path("word_bpe_49k.json")  # another tokenizer's counts are its own
+    assert tokencount.counted(frame(spark, [(1, "Hello world é")]), other, cache).first().n_tokens == len(library_ids("word_bpe_49k.json", "Hello world é"))
+    assert tokencount.counted(frame(spark, rows).limit(0), path, f"{cache}0").count() == 0
 
 
 def check_pieces(rows, pieces, capacity, ids_of):
@@ -607,7 +621,9 @@ def test_elias_fano_round_trip(gaps):
     values = np.cumsum(gaps)
     code = tokenfile.EliasFano.of(values, int(values[-1]) + 1 if len(values) else 1)
     back = tokenfile.EliasFano.from_bytes(code.to_bytes())
-    assert back.values().tolist() == values.tolist()
+    assert back.select(0, len(values)).tolist() == values.tolist()
+    for a in range(0, len(values), 97):
+        assert back.select(a, min(a + 300, len(values))).tolist() == values[a : a + 300].tolist()
     for i in {0, len(values) // 2, len(values) - 1} if len(values) else ():
         assert back.select(i) == values[i]
     if len(values) > 100:
@@ -627,6 +643,13 @@ def test_token_files_round_trip(spark, tmp_path):
         expected.append((i, at, len(ids), zlib.crc32(np.array(ids, dtype="<u4").tobytes())))
         at += len(ids)
     assert sorted(map(tuple, tokenfile.read(spark, path).collect())) == expected
+    some = tokenfile.token_ids(spark, path, 40, 77)
+    assert {r.doc_id: r.ids for r in some.collect()} == {i: [*library_ids("byte_bpe_50k.json", t), 0] for i, t in rows if 40 <= i <= 77}
+    wide = [(-(2**63), "a"), (-5, "b " * 200_000), (0, "c"), (2**63 - 1, "d")]
+    tokenfile.write(frame(spark, wide).coalesce(1), f"{path}w", encode.vocabulary_path("byte_bpe_50k.json"), 0, segment_ids=1 << 30)
+    assert [r.doc_id for r in tokenfile.read(spark, f"{path}w").orderBy("start").collect()] == [i for i, _ in wide]
+    with pytest.raises(TypeError):
+        tokenfile.segments(spark.createDataFrame([("a", "b")], "doc_id string, text string"), "", 0)
     tokenfile.write(frame(spark, rows).limit(0), f"{path}0", encode.vocabulary_path("byte_bpe_50k.json"), 0)
     assert tokenfile.read(spark, f"{path}0").count() == 0
     tokenfile.write(frame(spark, [(None, "a"), (1, "b"), (1, "b")]), f"{path}1", encode.vocabulary_path("byte_bpe_50k.json"), 0)
@@ -690,6 +713,32 @@ def test_unannounced_keys_in_prose(spark):
     assert alone == got[90]
 
 
+def test_keys_with_separators_and_without_digits(spark):
+    rng = random.Random(77)
+    pick = lambda a, n: "".join(rng.choice(a) for _ in range(n))
+    low, up = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    makers = {
+        "uuid": lambda: "-".join(pick("0123456789ABCDEF", n) for n in (8, 4, 4, 4, 12)),
+        "joined": lambda: f"{pick(low + '0123456789', 20)}-{pick(low + '0123456789', 24)}",
+        "upper": lambda: f"{pick(up + '0123456789', 22)}_{pick(up + '0123456789', 22)}",
+        "letters": lambda: pick(low + up, 48),
+    }
+    rows = [(1000 * k + i, f"see {make()} here") for k, make in enumerate(makers.values()) for i in range(30)]
+    plain = ["some-words-that-are-joined-by-dashes", "getElementByTheNameAndTheWordThatItHas", "/usr/lib/python3/packages/and/others", "2024-01-02-2024-03-04-05", "UPPERCASEWORDSOFMANYLETTERS"]
+    rows += [(9000 + i, f"see {t} here") for i, t in enumerate(plain)]
+    got = {r.doc_id: r.spans for r in secretscan.digested(frame(spark, rows)).collect()}
+    for k, name in enumerate(makers):
+        assert sum("random:4:" in got[1000 * k + i] for i in range(30)) >= 22, name
+    assert [got[9000 + i] for i in range(len(plain))] == [""] * len(plain)
+
+
+def test_very_long_texts_with_secrets(spark):
+    text = "token=abcdefghijkl12 plain words " * 6000
+    rows = [(1, text), (2, "x" * 2_000_000), (3, "0123456789abcdef" * 100_000)]
+    got = {r.doc_id: tuple(r[1:5]) for r in secretscan.digested(frame(spark, rows)).collect()}
+    assert got == {i: brute_secrets(t)[:4] for i, t in rows}
+
+
 def test_base_on_the_given_table(spark):
     from ontomerge.llm.common import table
 

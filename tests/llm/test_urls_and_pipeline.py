@@ -32,18 +32,20 @@ def brute_url(url, at, entries):
 def test_url_filter_equals_brute_force(spark):
     day = lambda n: dt.date(2024, 1, 1) + dt.timedelta(n)
     entries = [("b.com", "block", day(10)), ("b.com", "clear", day(40)), ("b.com", "block", day(90)), ("a.b.com", "allow", day(20)), ("A.b.com/x", "block", day(15)), ("a.b.com", "block", day(20)), ("b.com", "allow", day(200)), (None, "block", day(1)), ("z.org", "block", day(400)), ("localhost", "block", day(0))]
+    entries += [("old.net", "block", dt.date(1990, 5, 5)), ("far.net", "allow", dt.date(2024, 1, 1)), ("far.net", "block", dt.date(2150, 2, 28))]
     urls = ["http://a.b.com/x/1", "https://A.B.com:80/y", "ftp://u@b.com", "http://c.d.b.com?q", "nothing", None, "", "http://other.org/", "http://localhost/x"]
     rows = [(k, u, dt.datetime(2024, 1, 1) + dt.timedelta(days=n)) for k, (u, n) in enumerate((u, n) for u in urls for n in (0, 9, 10, 15, 20, 39, 40, 89, 90, 91, 199, 200, 360))] + [(0, urls[0], None), (5, urls[0], dt.datetime(2024, 1, 12)), (5, urls[0], dt.datetime(2024, 1, 12))]
-    captures = spark.createDataFrame([(*r, "x") for r in rows], "page_id bigint, url string, fetched_at timestamp, action string")
+    rows += [(900, "http://old.net", dt.datetime(1990, 5, 4)), (901, "http://old.net", dt.datetime(1990, 5, 5, 12)), (902, "http://old.net", dt.datetime(2025, 7, 1)), (903, "http://far.net/p", dt.datetime(2151, 1, 1)), (904, urls[0], dt.datetime(1970, 1, 1)), (905, urls[0], dt.datetime(2031, 1, 1)), (906, "http://old.net/" + "p" * 2_000_000, dt.datetime(2000, 1, 1))]
+    captures = spark.createDataFrame([(*r, "x", "y", 1) for r in rows], "page_id bigint, url string, fetched_at timestamp, action string, `a.b` string, month int")
     listed = spark.createDataFrame(entries, "key string, action string, listed_on date")
-    got = urlfilter.judged(captures, listed, "2024-01-01", "2024-12-31").collect()
+    got = urlfilter.judged(captures, listed).collect()
     want = []
     for page, url, at in rows:
         b = brute_url(url, at, entries)
         want.append((page, *(b or (None, None, None)), not b or b[1] == "allow"))
     assert sorted(map(str, ((r.page_id, r.key, r.action, r.listed_on, r.allowed) for r in got))) == sorted(map(str, want))
-    assert urlfilter.judged(captures.limit(0), listed, "2024-01-01", "2024-12-31").count() == 0
-    assert urlfilter.judged(captures, listed.limit(0), "2024-01-01", "2024-12-31").where("not allowed").count() == 0
+    assert urlfilter.judged(captures.limit(0), listed).count() == 0
+    assert urlfilter.judged(captures, listed.limit(0)).where("not allowed").count() == 0
 
 
 @pytest.mark.parametrize("name", ["op1_sharding", "op7_url_filter"])
