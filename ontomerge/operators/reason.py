@@ -28,6 +28,25 @@ def closure(edges: DataFrame, mode: str = "frontier", max_rounds: int = 200) ->
     raise RuntimeError(f"hierarchy deeper than {max_rounds} rounds")
 
 
+def bottlenecks(edges: DataFrame, max_rounds: int = 200) -> DataFrame:
+    """(a, b, w) for every path in `edges` (a, b, w): of all paths from a to b, the greatest of their smallest w.
+
+    The closure's search from new pairs on, where a pair that got a better path counts as new; it ends, since w only takes
+    values of edges and only grows.
+    """
+    step = stored(edges.groupBy("a", "b").agg(F.max("w").alias("w")), "edges")
+    known = fresh = step
+    on = step.select(F.col("a").alias("b"), F.col("b").alias("c"), F.col("w").alias("w2"))
+    for _ in range(max_rounds):
+        grown = fresh.join(on, "b").groupBy("a", F.col("c").alias("b")).agg(F.max(F.least("w", "w2")).alias("w"))
+        better = grown.join(known.withColumnRenamed("w", "old"), ["a", "b"], "left").where("old is null or w > old").select("a", "b", "w")
+        fresh = stored(better, "fresh")
+        if fresh.isEmpty():
+            return known
+        known = stored(known.unionByName(fresh).groupBy("a", "b").agg(F.max("w").alias("w")), "known")
+    raise RuntimeError(f"hierarchy deeper than {max_rounds} rounds")
+
+
 def realise(types: DataFrame, ancestors: DataFrame) -> DataFrame:
     """(s, o): individuals with all their classes, given their asserted ones and the class closure."""
     higher = types.join(ancestors.select(F.col("a").alias("o"), "b"), "o").select("s", F.col("b").alias("o"))

@@ -1,149 +1,212 @@
 """Inconsistencies of a merged ontology and their resolution in the master's favour.
 
-A conflict is a key with member axioms. Members that are not the master's can be removed, the least confident first.
-In each round every removable axiom that is the weakest of all conflicts it takes part in goes at once: these choices
-don't touch each other, so rounds give what removing one at a time would. The driver sees a count per round.
+A conflict is a key with member axioms: a ring of classes, two disjoint classes of which one lies below the other, an
+individual under two disjoint classes. Each holds one or more minimal conflicting sets (a cycle; a path and the
+disjointness; two typings, two paths and the disjointness). Axioms that may go have a place in one order, the least
+confident first. Taking axioms in that order and dropping each that still belongs to a conflicting set drops exactly those
+that are the first of some set of the merged ontology: whatever stands before them in a set would have gone already. So no
+rounds are needed. Among all paths between two classes the one whose first axiom comes last decides, and these bounds are
+worked out once, in one closure of class edges; each conflict is then settled by comparing numbers.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ontomerge.model import DISJOINT, INSTANCE, SUB_CLASS, Ontology
 from ontomerge.operators import reason
-from ontomerge.store import stored
+from ontomerge.store import numbered, stored
 
 #: key: names the conflict; (s, p, o, origin, confidence): a member.
 MEMBER = ["kind", "key", "s", "p", "o", "origin", "confidence"]
+KEY = ["s", "p", "o"]
+#: Place in the order of what has to stay.
+STAYS = 1 << 62
 
 
-def _members(pairs: DataFrame, axioms: DataFrame, kind: str) -> DataFrame:
-    """(key, s, p, o) with what the axiom table knows of the members."""
-    return pairs.distinct().join(axioms, ["s", "p", "o"]).withColumn("kind", F.lit(kind)).select(*MEMBER)
+def _placed(axioms: DataFrame) -> DataFrame:
+    """Axioms with `w`, their place in the order; all stay where none is given."""
+    return axioms if "w" in axioms.columns else axioms.withColumn("w", F.lit(STAYS))
 
 
-def find_cycles(onto: Ontology, up: DataFrame | None = None) -> DataFrame:
-    """Members of class cycles: edges within a ring, which is the key. An edge from a class to itself counts.
+def _edges(axioms: DataFrame, p: str) -> DataFrame:
+    return axioms.where(F.col("p") == p).groupBy("s", "o").agg(F.max("w").alias("w"))
 
-    With the entailed closure at hand (`up`), an edge is in a ring if its end leads back to its start.
-    """
-    edges = onto.where(SUB_CLASS)
-    if up is None:
-        rings = reason.cycles(edges)
-    else:
-        back = stored(up.join(up.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]), "mutual")
-        ring = back.groupBy("a").agg(F.min("b").alias("ring")).withColumnRenamed("a", "s")
-        rings = edges.distinct().join(back.select(F.col("a").alias("s"), F.col("b").alias("o")), ["s", "o"]).join(ring, "s").select("s", "o", F.least("ring", "s").alias("ring"))
-    return _members(rings.select(F.concat(F.lit("ring "), "ring").alias("key"), "s", F.lit(SUB_CLASS).alias("p"), "o"), onto.axioms, "subclass_cycle")
 
+def _found(rows: DataFrame, kind: str, p: Column | None = None) -> DataFrame:
+    """(kind, key, s, p, o, cut, left): `bound` is the place of the first of the rest of the best set that holds the axiom. It
+    is cut if that comes after its own; it is part of a set that has to stay if both do."""
+    cut = (F.col("w") < STAYS) & (F.col("bound") >= F.col("w"))
+    left = (F.col("w") == STAYS) & (F.col("bound") == STAYS)
+    out = rows if p is None else rows.withColumn("p", p)
+    return out.groupBy("key", *KEY).agg(F.max(cut).alias("cut"), F.max(left).alias("left")).select(F.lit(kind).alias("kind"), "key", *KEY, "cut", "left")
 
-def _up(onto: Ontology, detect: str) -> DataFrame:
-    """(a, b): b is above a; from assertions alone, or entailed."""
-    edges = onto.where(SUB_CLASS)
-    return edges.toDF("a", "b").distinct() if detect == "asserted" else reason.closure(edges)
 
+def _members(found: DataFrame, axioms: DataFrame) -> DataFrame:
+    return found.select("kind", "key", *KEY).join(axioms, KEY).select(*MEMBER)
 
-def _paths(ends: DataFrame, edges: DataFrame, up: DataFrame) -> DataFrame:
-    """(key, s, o): edges on any path from x to y, for `ends` (key, x, y)."""
-    reach = up.unionByName(edges.select(F.col("s").alias("a"), F.col("s").alias("b"))).unionByName(edges.select(F.col("o").alias("a"), F.col("o").alias("b"))).distinct()
-    from_x = ends.join(reach.select(F.col("a").alias("x"), F.col("b").alias("s")), "x").join(edges, "s")
-    return from_x.join(reach.select(F.col("a").alias("o"), F.col("b").alias("y")), ["o", "y"]).select("key", "s", "o").distinct()
 
+def _bounds(edges: DataFrame, detect: str) -> DataFrame:
+    """(a, b, w): b is above a, from assertions alone or entailed, and the best path's first place."""
+    asserted = edges.toDF("a", "b", "w")
+    return asserted if detect == "asserted" else reason.bottlenecks(asserted)
 
-def find_disjoint_subsumption(onto: Ontology, detect: str = "entailed", up: DataFrame | None = None) -> DataFrame:
-    """Classes that are disjoint although one is below the other: the disjointness and the edges between them."""
-    up = _up(onto, detect) if up is None else up
-    both = onto.where(DISJOINT).where("s <> o").withColumn("key", F.concat("s", F.lit(" | "), "o"))
-    hit = both.join(up, (both.s == up.a) & (both.o == up.b)).select("key", "s", "o", F.col("s").alias("x"), F.col("o").alias("y"))
-    hit = hit.unionByName(both.join(up, (both.o == up.a) & (both.s == up.b)).select("key", "s", "o", F.col("o").alias("x"), F.col("s").alias("y")))
-    hit = stored(hit, "hits")
-    path = _paths(hit.select("key", "x", "y"), onto.where(SUB_CLASS).distinct(), up).withColumn("p", F.lit(SUB_CLASS))
-    return _members(path.select("key", "s", "p", "o").unionByName(hit.select("key", "s", F.lit(DISJOINT).alias("p"), "o")), onto.axioms, "disjoint_subsumption")
 
+def _reach(up: DataFrame) -> DataFrame:
+    """`up` and every class with itself, which no axiom is needed for."""
+    ends = up.select(F.col("a").alias("x")).unionByName(up.select(F.col("b").alias("x"))).distinct()
+    both = up.unionByName(ends.select(F.col("x").alias("a"), F.col("x").alias("b"), F.lit(STAYS).alias("w")))
+    return stored(both.groupBy("a", "b").agg(F.max("w").alias("w")), "reach")
 
-def find_disjoint_instance(onto: Ontology, detect: str = "entailed", up: DataFrame | None = None) -> DataFrame:
-    """Individuals under two disjoint classes: their typings, the edges that lead there, and the disjointness.
 
-    Only classes below a disjoint one matter, so types are cut down to those first; an individual's classes then meet
-    in one aggregation, and the pairs to test come from the disjointness table, not from pairing its types.
-    """
-    up = _up(onto, detect) if up is None else up
-    pairs = onto.where(DISJOINT).where("s <> o").distinct()
+def _cycles(axioms: DataFrame, up: DataFrame | None) -> DataFrame:
+    edges = _edges(axioms, SUB_CLASS)
+    if up is None:
+        inner = reason.core(edges)
+        edges = stored(edges.join(inner, ["s", "o"], "left_semi"), "inner")
+        up = reason.bottlenecks(edges.toDF("a", "b", "w"))
+    back = stored(up.join(up.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]), "mutual")
+    ring = back.groupBy("a").agg(F.least("a", F.min("b")).alias("ring")).withColumnRenamed("a", "s")
+    rows = edges.join(back.select(F.col("a").alias("o"), F.col("b").alias("s"), F.col("w").alias("bound")), ["s", "o"]).join(ring, "s")
+    bound = F.when(F.col("s") == F.col("o"), F.lit(STAYS)).otherwise(F.col("bound"))
+    return _found(rows.select(F.concat(F.lit("ring "), "ring").alias("key"), "s", "o", "w", bound.alias("bound")), "subclass_cycle", F.lit(SUB_CLASS))
+
+
+def _paths(ends: DataFrame, edges: DataFrame, reach: DataFrame) -> DataFrame:
+    """(x, y, s, o, w, bound): edges on any path from x to y, for distinct `ends` (x, y); bound: of the rest of the path."""
+    from_x = ends.join(reach.select(F.col("a").alias("x"), F.col("b").alias("s"), F.col("w").alias("w1")), "x").join(edges, "s")
+    whole = from_x.join(reach.select(F.col("a").alias("o"), F.col("b").alias("y"), F.col("w").alias("w2")), ["o", "y"])
+    return whole.select("x", "y", "s", "o", "w", F.least("w1", "w2").alias("bound"))
+
+
+def _disjoint_subsumption(axioms: DataFrame, up: DataFrame, reach: DataFrame) -> DataFrame:
+    both = _edges(axioms, DISJOINT).where("s <> o").select(F.concat("s", F.lit(" | "), "o").alias("key"), F.col("s").alias("ds"), F.col("o").alias("do"), F.col("w").alias("wd"))
+    ends = both.withColumn("x", F.col("ds")).withColumn("y", F.col("do")).unionByName(both.withColumn("x", F.col("do")).withColumn("y", F.col("ds")))
+    hit = stored(ends.join(up.select(F.col("a").alias("x"), F.col("b").alias("y"), F.col("w").alias("best")), ["x", "y"]), "hits")
+    path = _paths(hit.select("x", "y").distinct(), _edges(axioms, SUB_CLASS), reach).join(hit, ["x", "y"])
+    path = path.select("key", "s", F.lit(SUB_CLASS).alias("p"), "o", "w", F.least("bound", "wd").alias("bound"))
+    what = hit.select("key", F.col("ds").alias("s"), F.lit(DISJOINT).alias("p"), F.col("do").alias("o"), F.col("wd").alias("w"), F.col("best").alias("bound"))
+    return _found(path.unionByName(what), "disjoint_subsumption")
+
+
+def _disjoint_instance(axioms: DataFrame, up: DataFrame, reach: DataFrame) -> DataFrame:
+    """Only classes below a disjoint one matter, so types are cut down to those first; an individual's classes then meet
+    in one aggregation, and the pairs to test come from the disjointness table, not from pairing its types. Paths are found
+    once for each pair of classes, however many individuals lie under them."""
+    pairs = stored(_edges(axioms, DISJOINT).where("s <> o"), "pairs")
     sides = pairs.select(F.col("s").alias("d")).unionByName(pairs.select(F.col("o").alias("d"))).distinct()
-    leads = up.select(F.col("a").alias("c"), F.col("b").alias("d")).unionByName(sides.select(F.col("d").alias("c"), "d")).join(sides, "d").distinct()
-    leads = stored(leads, "leads")
-    typed = onto.where(INSTANCE).distinct().select(F.col("s").alias("i"), F.col("o").alias("c")).join(leads, "c")
+    leads = up.select(F.col("a").alias("c"), F.col("b").alias("d"), F.col("w").alias("wp")).join(sides, "d")
+    leads = leads.unionByName(sides.select("d", F.col("d").alias("c"), F.lit(STAYS).alias("wp"))).groupBy("c", "d").agg(F.max("wp").alias("wp"))
+    typed = _edges(axioms, INSTANCE).select(F.col("s").alias("i"), F.col("o").alias("c"), F.col("w").alias("wt")).join(stored(leads, "leads"), "c")
     typed = stored(typed, "typed")
-    under = typed.groupBy("i").agg(F.collect_set("d").alias("ds")).where("size(ds) > 1")
-    clash = under.select("i", "ds", F.explode("ds").alias("s")).join(pairs, "s").where(F.array_contains("ds", F.col("o"))).select("i", "s", "o")
+    best = typed.groupBy("i", "d").agg(F.max(F.least("wt", "wp")).alias("v"))
+    under = best.groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("d", "v"))).alias("ds")).where("size(ds) > 1")
+    clash = under.select("i", "ds", F.explode(F.map_keys("ds")).alias("s")).join(pairs, "s").where(F.array_contains(F.map_keys("ds"), F.col("o")))
+    clash = clash.select("i", "s", "o", F.col("w").alias("wd"), F.element_at("ds", F.col("s")).alias("vs"), F.element_at("ds", F.col("o")).alias("vo"))
     clash = stored(clash.withColumn("key", F.concat_ws(" | ", "i", "s", "o")), "clash")
-    ends = clash.select("key", "i", F.col("s").alias("d")).unionByName(clash.select("key", "i", F.col("o").alias("d")))
+    ends = clash.select("key", "i", F.col("s").alias("d"), F.least("vo", "wd").alias("rest")).unionByName(clash.select("key", "i", F.col("o").alias("d"), F.least("vs", "wd").alias("rest")))
     guilty = stored(ends.join(typed, ["i", "d"]), "guilty")
-    types = guilty.select("key", F.col("i").alias("s"), F.lit(INSTANCE).alias("p"), F.col("c").alias("o"))
-    path = _paths(guilty.select("key", F.col("c").alias("x"), F.col("d").alias("y")).where("x <> y"), onto.where(SUB_CLASS).distinct(), up)
-    path = path.select("key", "s", F.lit(SUB_CLASS).alias("p"), "o")
-    what = clash.select("key", "s", F.lit(DISJOINT).alias("p"), "o")
-    return _members(types.unionByName(path).unionByName(what), onto.axioms, "disjoint_instance")
+    types = guilty.select("key", F.col("i").alias("s"), F.lit(INSTANCE).alias("p"), F.col("c").alias("o"), F.col("wt").alias("w"), F.least("wp", "rest").alias("bound"))
+    wanted = guilty.where("c <> d").select(F.col("c").alias("x"), F.col("d").alias("y"))
+    path = stored(_paths(wanted.distinct(), _edges(axioms, SUB_CLASS), reach), "paths")
+    path = path.join(guilty.withColumnsRenamed({"c": "x", "d": "y"}), ["x", "y"]).select("key", "s", F.lit(SUB_CLASS).alias("p"), "o", "w", F.least("bound", "wt", "rest").alias("bound"))
+    what = clash.select("key", "s", F.lit(DISJOINT).alias("p"), "o", F.col("wd").alias("w"), F.least("vs", "vo").alias("bound"))
+    return _found(types.unionByName(path).unionByName(what), "disjoint_instance")
 
 
-def find(onto: Ontology, detect: str = "entailed") -> DataFrame:
-    """Members of all conflicts."""
-    up = stored(_up(onto, detect), "up")
-    return find_cycles(onto, up if detect == "entailed" else None).unionByName(find_disjoint_subsumption(onto, detect, up)).unionByName(find_disjoint_instance(onto, detect, up))
+def _all(axioms: DataFrame, detect: str) -> DataFrame:
+    """(kind, key, s, p, o, cut, left) of all conflicts."""
+    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
+    reach = _reach(up)
+    found = _cycles(axioms, up if detect == "entailed" else None)
+    return found.unionByName(_disjoint_subsumption(axioms, up, reach)).unionByName(_disjoint_instance(axioms, up, reach))
 
 
-def removable(member: DataFrame, favour: DataFrame | None = None, bridge_removable: bool = True) -> DataFrame:
-    """Members that may go: not the master's (nor the bridge's, in the strict reading), and not favoured by the user."""
-    out = member.where(F.col("origin") != "master")
-    if not bridge_removable:
-        out = out.where(F.col("origin") != "bridge")
-    return out if favour is None else out.join(favour.select("s", "p", "o"), ["s", "p", "o"], "left_anti")
+def find_cycles(onto: Ontology, up: DataFrame | None = None) -> DataFrame:
+    """Members of class cycles: edges within a ring, which is the key. An edge from a class to itself counts.
 
+    With the entailed closure at hand (`up`), an edge is in a ring if its end leads back to its start.
+    """
+    if up is not None and "w" not in up.columns:
+        up = up.withColumn("w", F.lit(STAYS))
+    return _members(_cycles(_placed(onto.axioms), up), onto.axioms)
 
-def weakest(candidates: DataFrame, order: str = "confidence") -> DataFrame:
-    """(s, p, o): axioms that are the first to go in every conflict they take part in. Unknown confidence goes first."""
-    keys = [F.col("confidence").asc_nulls_first(), "s", "p", "o"] if order == "confidence" else ["s", "p", "o"]
-    ranked = candidates.withColumn("r", F.row_number().over(Window.partitionBy("kind", "key").orderBy(*keys)))
-    return ranked.groupBy("s", "p", "o").agg(F.max("r").alias("worst")).where("worst = 1").select("s", "p", "o")
+
+def find_disjoint_subsumption(onto: Ontology, detect: str = "entailed") -> DataFrame:
+    """Classes that are disjoint although one is below the other: the disjointness and the edges between them."""
+    axioms = _placed(onto.axioms)
+    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
+    return _members(_disjoint_subsumption(axioms, up, _reach(up)), onto.axioms)
 
 
-def resolve(onto: Ontology, detect: str = "entailed", favour: DataFrame | None = None, order: str = "confidence", bridge_removable: bool = True, max_rounds: int = 100) -> tuple[Ontology, DataFrame]:
+def find_disjoint_instance(onto: Ontology, detect: str = "entailed") -> DataFrame:
+    """Individuals under two disjoint classes: their typings, the edges that lead there, and the disjointness."""
+    axioms = _placed(onto.axioms)
+    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
+    return _members(_disjoint_instance(axioms, up, _reach(up)), onto.axioms)
+
+
+def find(onto: Ontology, detect: str = "entailed") -> DataFrame:
+    """Members of all conflicts."""
+    return _members(_all(_placed(onto.axioms), detect), onto.axioms)
+
+
+def placed(axioms: DataFrame, free: Column, order: str = "confidence") -> DataFrame:
+    """Axioms with `w`: those that are `free` to go are numbered, the least confident first (unknown confidence before all)
+    or by name; the others stay."""
+    by = [F.asc_nulls_first("confidence")] if order == "confidence" else []
+    part = axioms.where(F.col("p").isin(SUB_CLASS, DISJOINT, INSTANCE)).withColumn("free", F.coalesce(free, F.lit(False)))
+    some = numbered(part.where("free"), *by, F.asc("s"), F.asc("p"), F.asc("o")).withColumnRenamed("number", "w")
+    return stored(some.unionByName(part.where("not free").withColumn("w", F.lit(STAYS))).drop("free"), "placed")
+
+
+def resolve(onto: Ontology, detect: str = "entailed", favour: DataFrame | None = None, order: str = "confidence", bridge_removable: bool = True) -> tuple[Ontology, DataFrame]:
     """The ontology without what conflicts with the master, and the log of conflicts.
 
-    The log has one row per conflict met: kind, key, its members, what was removed for it, and whether it was resolved
-    or had only axioms that must stay. `favour` (s, p, o) names learned assertions that the user wants kept; then the
-    master's axioms in the same conflicts may go instead.
+    Only axioms that aren't the master's may go (nor the bridge's, in the strict reading). The log has one row per conflict
+    met: kind, key, its members, what was removed for it, and whether that resolved it; and one for what had to stay of it,
+    if anything did. `favour` (s, p, o) names learned assertions that the user wants kept; where they are left in conflict,
+    the master's axioms in the same conflicts may go, but no disjointness.
     """
-    axioms, log = onto.axioms, None
-    for number in range(max_rounds):
-        now = Ontology(axioms, onto.entities)
-        member = stored(find(now, detect).withColumn("round", F.lit(number)), "members")
-        can = removable(member, favour, bridge_removable)
-        if favour is not None:
-            wanted = member.join(favour.select("s", "p", "o"), ["s", "p", "o"], "left_semi").select("kind", "key").distinct()
-            other = member.join(wanted, ["kind", "key"], "left_semi").join(favour.select("s", "p", "o"), ["s", "p", "o"], "left_anti").where("origin = 'master'")
-            free = other.join(can.select("kind", "key").distinct(), ["kind", "key"], "left_anti")
-            can = can.unionByName(free.where(F.col("p") != DISJOINT))
-        gone = stored(weakest(can, order), "gone")
-        solved = member.join(gone.withColumn("hit", F.lit(True)), ["s", "p", "o"], "left")
-        entry = solved.groupBy("round", "kind", "key").agg(
-            F.array_sort(F.collect_set(F.concat_ws(" ", "s", "p", "o"))).alias("members"), F.array_sort(F.collect_set(F.when(F.col("hit"), F.concat_ws(" ", "s", "p", "o")))).alias("removed"),
-            F.min(F.when(F.col("hit"), F.col("confidence"))).alias("confidence"),
-        )
-        log = entry if log is None else log.unionByName(entry)
-        if gone.isEmpty():
-            return Ontology(axioms, onto.entities), _logged(log)
-        axioms = stored(axioms.join(gone, ["s", "p", "o"], "left_anti"), "axioms")
-    raise RuntimeError(f"conflicts left after {max_rounds} rounds")
-
-
-def _logged(log: DataFrame) -> DataFrame:
-    """Rows that removed something, and the conflicts of the last round, which had to stay."""
-    last = log.groupBy().agg(F.max("round").alias("last"))
-    out = log.crossJoin(F.broadcast(last)).where("size(removed) > 0 or round = last")
-    resolution = F.when(F.size("removed") > 0, "learned_removed").otherwise("kept_master_only")
-    return out.select("kind", "key", "members", "removed", "confidence", resolution.alias("resolution"))
+    free = F.col("origin") != "master"
+    if not bridge_removable:
+        free = free & (F.col("origin") != "bridge")
+    axioms = onto.axioms
+    if favour is not None:
+        wanted = stored(favour.select(*KEY).distinct(), "favour")
+        axioms = axioms.join(wanted.withColumn("wanted", F.lit(True)), KEY, "left")
+        free = free & F.col("wanted").isNull()
+    axioms, entries = _settled(axioms, free, detect, order)
+    if favour is not None:
+        hurt = entries.where(F.col("left")).join(wanted, KEY, "left_semi").select("kind", "key").distinct()
+        may = entries.where("not cut").join(hurt, ["kind", "key"], "left_semi").where(F.col("p") != DISJOINT).select(*KEY).distinct()
+        marked = axioms.join(may.withColumn("may", F.lit(True)), KEY, "left")
+        axioms, more = _settled(marked, F.col("may") & (F.col("origin") == "master") & F.col("wanted").isNull(), detect, order)
+        solved = more.groupBy("kind", "key").agg(F.max("left").alias("still"))
+        entries = entries.join(solved, ["kind", "key"], "left").withColumn("left", F.col("left") & F.coalesce("still", F.lit(False))).drop("still")
+        entries = stored(entries.unionByName(more.where("cut")), "conflicts")
+        axioms = axioms.drop("may", "wanted")
+    return Ontology(axioms, onto.entities), _logged(entries)
+
+
+def _settled(axioms: DataFrame, free: Column, detect: str, order: str) -> tuple[DataFrame, DataFrame]:
+    """Axioms without those that are cut, and members of all conflicts (kind, key, s, p, o, confidence, cut, left)."""
+    rows = placed(axioms, free, order)
+    found = stored(_all(rows, detect).join(rows.select(*KEY, "confidence"), KEY), "conflicts")
+    gone = stored(found.where("cut").select(*KEY).distinct(), "gone")
+    found = found.drop("cut").join(gone.withColumn("cut", F.lit(True)), KEY, "left").withColumn("cut", F.coalesce("cut", F.lit(False)))
+    return stored(axioms.join(gone, KEY, "left_anti"), "axioms"), stored(found.select("kind", "key", *KEY, "confidence", "cut", "left"), "conflicts")
+
+
+def _logged(entries: DataFrame) -> DataFrame:
+    said = F.concat_ws(" ", *KEY)
+    some = lambda which: F.array_sort(F.collect_set(F.when(which, said) if which is not None else said))
+    per = entries.groupBy("kind", "key").agg(some(None).alias("members"), some(F.col("cut")).alias("removed"), some(F.col("left")).alias("kept"), F.min(F.when(F.col("cut"), F.col("confidence"))).alias("confidence"))
+    solved = per.where("size(removed) > 0").select("kind", "key", "members", "removed", "confidence", F.lit("learned_removed").alias("resolution"))
+    none = F.array().cast("array<string>")
+    stays = per.where("size(kept) > 0").select("kind", "key", F.col("kept").alias("members"), none.alias("removed"), F.lit(None).cast("double").alias("confidence"), F.lit("kept_master_only").alias("resolution"))
+    return solved.unionByName(stays)
 
 
 def explain(log: DataFrame) -> DataFrame:

@@ -8,12 +8,12 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ontomerge.functions import labels as L
 from ontomerge.model import INSTANCE, SUB_CLASS
-from ontomerge.store import stored
+from ontomerge.store import numbered, stored
 
 #: How the two commonest predicates are named when they are scored.
 SPOKEN = {INSTANCE: "type", SUB_CLASS: "subClassOf"}
@@ -80,12 +80,8 @@ def order() -> list[Column]:
 
 
 def ranked(scored: DataFrame) -> DataFrame:
-    """With rnk, by a range-partitioned sort: counts per range give each range its first number, so no task sees all rows."""
-    ordered = scored.repartitionByRange(*order()).sortWithinPartitions(*order()).withColumn("part", F.spark_partition_id())
-    ordered = stored(ordered.withColumn("place", F.monotonically_increasing_id()), "sorted")
-    sizes = ordered.groupBy("part").agg(F.count("*").alias("n"), F.min("place").alias("low"))
-    before = sizes.select("part", "low", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    return ordered.join(before, "part").withColumn("rnk", F.col("before") + F.col("place") - F.col("low") + 1).drop("part", "place", "low", "before")
+    """With rnk, from 1; no task sees all rows."""
+    return numbered(scored, *order()).withColumnRenamed("number", "rnk")
 
 
 def present(scored: DataFrame, min_score: float | None = None, top_k: int | None = None) -> DataFrame:

@@ -8,7 +8,8 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -30,3 +31,13 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     path = f"{scratch_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def numbered(df: DataFrame, *order: Column) -> DataFrame:
+    """With `number` from 1, by a range-partitioned sort: counts per range give each its first number, so no task sees all
+    rows. The order should be total."""
+    ordered = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("part_", F.spark_partition_id())
+    ordered = stored(ordered.withColumn("place_", F.monotonically_increasing_id()), "sorted")
+    sizes = ordered.groupBy("part_").agg(F.count("*").alias("n_"), F.min("place_").alias("low_"))
+    before = sizes.select("part_", "low_", F.coalesce(F.sum("n_").over(Window.orderBy("part_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before_"))
+    return ordered.join(before, "part_").withColumn("number", F.col("before_") + F.col("place_") - F.col("low_") + 1).drop("part_", "place_", "low_", "before_")
