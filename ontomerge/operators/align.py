@@ -10,7 +10,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ontomerge.functions import labels as L
@@ -43,9 +43,10 @@ def lexical_equal(left: DataFrame, right: DataFrame, kinds: Sequence[str] | None
 
 
 def _share(l: DataFrame, m: DataFrame, key_l: Column, key_m: Column) -> DataFrame:
-    """Pairs of one kind that share a key, each once."""
-    a, b = l.select("*", F.explode(key_l).alias("key")), m.select("*", F.explode(key_m).alias("key"))
-    return a.join(b, ["kind", "key"]).drop("key").dropDuplicates(["e_l", "e_m"])
+    """Pairs of one kind that share a key, each once. Only ids and keys meet; the labels join the pairs."""
+    a, b = l.select("e_l", "kind", F.explode(key_l).alias("key")), m.select("e_m", "kind", F.explode(key_m).alias("key"))
+    pairs = a.join(b, ["kind", "key"]).select("e_l", "e_m").distinct()
+    return pairs.join(l, "e_l").join(m.drop("kind"), "e_m")
 
 
 def edit_distance(left: DataFrame, right: DataFrame, max_dist: int = 2, kinds: Sequence[str] | None = TERMS) -> DataFrame:
@@ -56,23 +57,86 @@ def edit_distance(left: DataFrame, right: DataFrame, max_dist: int = 2, kinds: S
     return _found(pairs.where(sim.isNotNull()), "edit", "T", sim)
 
 
+def _heads(side: DataFrame, x: str, counts: DataFrame, min_sim: float) -> DataFrame:
+    """(e, kind, key): of a label's tokens, rare ones first, those of which a label of Jaccard `min_sim` shares one."""
+    each = side.select(f"e_{x}", "kind", F.size(F.array_distinct(f"toks_{x}")).alias("n"), F.explode(F.array_distinct(f"toks_{x}")).alias("key")).join(counts, ["kind", "key"], "left")
+    place = F.row_number().over(Window.partitionBy(f"e_{x}").orderBy(F.coalesce("rank", F.lit(0)), "key"))
+    return each.withColumn("place", place).where(F.col("place") <= F.col("n") - F.ceil(min_sim * F.col("n") - 1e-9) + 1).select(f"e_{x}", "kind", "key")
+
+
+def _jaccard_pairs(l: DataFrame, m: DataFrame, min_sim: float) -> DataFrame:
+    if min_sim <= 0:
+        return _share(l, m, F.array_distinct("toks_l"), F.array_distinct("toks_m"))
+    counts = m.select("kind", F.explode(F.array_distinct("toks_m")).alias("key")).groupBy("kind", "key").agg(F.count("*").alias("rank"))
+    pairs = _heads(l, "l", counts, min_sim).join(_heads(m, "m", counts, min_sim), ["kind", "key"]).select("e_l", "e_m").distinct()
+    return pairs.join(l, "e_l").join(m.drop("kind"), "e_m")
+
+
+def _pieces(text: Column, size: int) -> Column:
+    return F.when(F.length(text) >= size, F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - size + 1, F.lit(1))), lambda i: F.substring(text, i, F.lit(size)))))
+
+
+def _within(short: DataFrame, long: DataFrame, s: str, g: str) -> DataFrame:
+    """(e_l, e_m): pairs of one kind in which a label of `short` may lie within one of `long`. What lies within shares
+    all its three-letter pieces, so that the rarest of them, among the others' labels, is enough to meet by; labels of one
+    or two letters are met as they are."""
+    every = long.select(f"e_{g}", "kind", F.explode(_pieces(F.col(f"squash_{g}"), 3)).alias("key"))
+    counts = every.groupBy("kind", "key").agg(F.count("*").alias("n"))
+    each = short.select(f"e_{s}", "kind", F.size(_pieces(F.col(f"squash_{s}"), 3)).alias("want"), F.explode(_pieces(F.col(f"squash_{s}"), 3)).alias("key")).join(counts, ["kind", "key"])
+    rare = each.groupBy(f"e_{s}", "kind", "want").agg(F.count("*").alias("have"), F.min(F.struct("n", "key")).alias("m")).where("have = want")
+    out = rare.select(f"e_{s}", "kind", F.col("m.key").alias("key")).join(every, ["kind", "key"]).select("e_l", "e_m")
+    for size in (1, 2):
+        tiny = short.where(F.length(f"squash_{s}") == size).select(f"e_{s}", "kind", F.col(f"squash_{s}").alias("key"))
+        out = out.unionByName(tiny.join(long.select(f"e_{g}", "kind", F.explode(_pieces(F.col(f"squash_{g}"), size)).alias("key")), ["kind", "key"]).select("e_l", "e_m"))
+    return out
+
+
+def _numbered_letters(text: Column) -> Column:
+    """Each character with how many of it stand up to there: sets whose common part counts common characters. The second and
+    later ones first, which are rarer, so that a prefix of the sorted set is selective."""
+    letters = F.split(text, "")
+    return F.array_sort(F.transform(letters, lambda c, i: F.concat(F.lpad((100 - F.size(F.filter(F.slice(letters, F.lit(1), i + 1), lambda d: d == c))).cast("string"), 3, "0"), c)))
+
+
+def _jaro_pairs(l: DataFrame, m: DataFrame, min_sim: float) -> DataFrame:
+    """Pairs that may reach `min_sim`. A Jaro-Winkler similarity of s needs a Jaro similarity of (s - 0.4) / 0.6, and with
+    labels of a and b characters c common ones, c/a + c/b >= 3j - 1: so many that, in any order, one of them is among the
+    first of each. Below s = 0.6 that says nothing, and such thresholds are refused."""
+    j = (min_sim - 0.4) / 0.6
+    need = 3 * j - 1
+    if need <= 0:
+        raise ValueError("Jaro-Winkler is searched from 0.6 on")
+
+    def heads(side: DataFrame, x: str) -> DataFrame:
+        n = F.length(f"squash_{x}")
+        # c <= b gives c/a >= need - 1, c <= a gives c/b >= need - 1; the least c for a label of a characters is (need - 1) * a
+        least = F.greatest(F.ceil((need - 1) * n - 1e-9), F.lit(1))
+        marks = _numbered_letters(F.col(f"squash_{x}"))
+        return side.withColumn(f"marks_{x}", marks).withColumn("head", F.slice(marks, F.lit(1), (n - least + 1).cast("int")))
+
+    a, b = heads(l, "l"), heads(m, "m")
+    pairs = a.select("e_l", "kind", F.explode("head").alias("key")).join(b.select("e_m", "kind", F.explode("head").alias("key")), ["kind", "key"]).select("e_l", "e_m").distinct()
+    both = pairs.join(a.drop("head"), "e_l").join(b.drop("kind", "head"), "e_m")
+    common = F.size(F.array_intersect("marks_l", "marks_m"))
+    enough = common / F.length("squash_l") + common / F.length("squash_m") >= need - 1e-9
+    return both.where(enough).drop("marks_l", "marks_m")
+
+
 def string_sim(left: DataFrame, right: DataFrame, metric: str = "jaccard", min_sim: float = 0.0, kinds: Sequence[str] | None = TERMS) -> DataFrame:
-    """`jaccard` of tokens, `containment` of labels without blanks, or `jaro_winkler`, over pairs that share a token or
-    three letters in a row."""
+    """`jaccard` of tokens, `containment` of labels without blanks, or `jaro_winkler`, of all pairs of a kind that are above 0
+    and reach `min_sim`. Pairs meet by keys that any such pair must share, so none is lost."""
     l, m = _sides(left, right, kinds)
-    grams = lambda c: F.transform(F.sequence(F.lit(1), F.greatest(F.length(c) - 2, F.lit(1))), lambda i: F.substring(c, i, F.lit(3)))
     if metric == "jaccard":
-        pairs, sim = _share(l, m, F.col("toks_l"), F.col("toks_m")), L.jaccard(F.col("toks_l"), F.col("toks_m"))
+        pairs, sim = _jaccard_pairs(l, m, min_sim), L.jaccard(F.col("toks_l"), F.col("toks_m"))
+    elif metric == "containment":
+        ids = _within(l, m, "l", "m").unionByName(_within(m, l, "m", "l")).distinct()
+        pairs, sim = ids.join(l, "e_l").join(m.drop("kind"), "e_m"), L.containment(F.col("squash_l"), F.col("squash_m"))
+    elif metric == "jaro_winkler":
+        from ontomerge.functions.jaro import jaro_winkler
+
+        pairs, sim = _jaro_pairs(l, m, min_sim), jaro_winkler("squash_l", "squash_m")
     else:
-        pairs = _share(l, m, F.array_distinct(grams(F.col("squash_l"))), F.array_distinct(grams(F.col("squash_m"))))
-        if metric == "containment":
-            sim = L.containment(F.col("squash_l"), F.col("squash_m"))
-        elif metric == "jaro_winkler":
-            from ontomerge.functions.jaro import jaro_winkler
-
-            sim = jaro_winkler("squash_l", "squash_m")
-        else:
-            raise ValueError(metric)
+        raise ValueError(metric)
     scored = pairs.withColumn("sim", sim)
     return _found(scored.where((F.col("sim") > 0) & (F.col("sim") >= min_sim)), metric, "T", F.col("sim"))
 
@@ -81,12 +145,17 @@ def head_subsumption(left: DataFrame, right: DataFrame, kind_l: str = "class", k
     """A learned label that ends with a master's label is below it; an individual is an instance of the class."""
     l, m = _sides(left, right, None)
     l, m = l.where(F.col("kind") == kind_l), m.where(F.col("kind") == kind_m).drop("kind")
+    relation = "instance" if kind_l == "individual" else "sub"
     tails = F.expr("transform(sequence(2, greatest(size(toks_l), 2)), i -> array_join(slice(toks_l, i, size(toks_l)), ' '))")
     pairs = l.where("size(toks_l) > 1").select("e_l", "kind", F.explode(tails).alias("norm_m")).join(m.select("e_m", "norm_m"), "norm_m")
-    relation = "instance" if kind_l == "individual" else "sub"
     return _found(pairs, "head", "T", F.lit(0.8), relation)
 
 
+def head_subproperty(left: DataFrame, right: DataFrame) -> DataFrame:
+    """A learned property whose label ends with a master's property is below it ("newly shipped by", "shipped by")."""
+    return head_subsumption(left, right, "property", "property")
+
+
 def head_instance(left: DataFrame, right: DataFrame) -> DataFrame:
     return head_subsumption(left, right, "individual", "class")
 
@@ -192,7 +261,8 @@ def vector_sim(left: DataFrame, right: DataFrame, k: int = 1, block_bytes: int =
                     v = np.stack(batch["vec"].to_numpy()).astype(float)
                     s = q @ (v / np.maximum(np.linalg.norm(v, axis=1, keepdims=True), 1e-300)).T
                     s, i = np.hstack([top_s, np.round(s, 6)]), np.hstack([top_i, np.repeat(batch["id"].to_numpy(dtype=object)[None], len(ids), axis=0)])
-                    order = np.argsort(-s, axis=1, kind="stable")[:, :k]
+                    names = np.unique(i, return_inverse=True)[1].reshape(i.shape)  # equal strengths: the smaller id first
+                    order = np.lexsort((names, -s), axis=1)[:, :k]
                     top_s, top_i = np.take_along_axis(s, order, 1), np.take_along_axis(i, order, 1)
             if top_s.shape[1]:
                 yield pd.DataFrame({"e_l": np.repeat(np.array(ids, dtype=object), top_s.shape[1]), "e_m": top_i.reshape(-1), "strength": top_s.reshape(-1)})
@@ -201,8 +271,6 @@ def vector_sim(left: DataFrame, right: DataFrame, k: int = 1, block_bytes: int =
         out = one if out is None else out.unionByName(one)
     if out is None:
         return left.sparkSession.createDataFrame([], f"e_l {kind[0]}, e_m {kind[1]}, strength double")
-    from pyspark.sql import Window
-
     order = Window.partitionBy("e_l").orderBy(F.desc("strength"), "e_m")
     return out.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k).drop("r")
 
@@ -220,7 +288,7 @@ def discover(left: Ontology, right: Ontology, methods: Sequence[str] = ("equal",
         "jaro_winkler": lambda: string_sim(left.entities, right.entities, "jaro_winkler", 0.85),
         "extensional": lambda: extensional(left, right),
         "context": lambda: context_sim(left, right),
-        "head": lambda: head_subsumption(left.entities, right.entities).unionByName(head_instance(left.entities, right.entities)),
+        "head": lambda: head_subsumption(left.entities, right.entities).unionByName(head_instance(left.entities, right.entities)).unionByName(head_subproperty(left.entities, right.entities)),
     }
     found = [of[m]() for m in methods if m != "structural"] or [lexical_equal(left.entities, right.entities)]
     out = reduce(DataFrame.unionByName, found)

@@ -2,7 +2,7 @@
 
 Repeated sentences count once: a first pass over the texts keeps distinct sentences per document, and statistics are
 sums that Spark combines before it shuffles. Patterns are those that occur in running text: "X is a Y", "X of Y",
-"X by Y", "X with Y", and head nouns of compounds.
+"X by Y", "X with Y" and the like in four languages, and head nouns of compounds. Documents of all languages are read.
 """
 
 from __future__ import annotations
@@ -15,8 +15,12 @@ from pyspark.sql import functions as F
 
 from ontomerge.model import INSTANCE, SUB_CLASS
 
-#: Terms: ASCII words of five letters and more.
-TERM = "[A-Za-z]{5,}"
+#: Terms: words of five letters and more, in any alphabet.
+TERM = r"\p{L}{5,}"
+#: The words of the patterns, in English, German, French and Spanish.
+IS = "(?:is|are|ist|sind|est|sont|es|son)(?: an?| eine?| une?| una)?"
+IS_THE = "(?:is the|ist (?:der|die|das)|est (?:le|la)|es (?:el|la))"
+LINKS = ("of", "by", "with", "von", "durch", "mit", "par", "avec", "por", "con", "de")
 
 
 @dataclass(frozen=True)
@@ -25,11 +29,10 @@ class LearnConfig:
 
     measure: str = "tfidf"
     min_docs: int = 3
-    links: tuple[str, ...] = ("of", "by", "with")
-    head_rule: bool = True
+    links: tuple[str, ...] = LINKS
     instances: bool = True
     min_conf: float = 0.0
-    language: str | None = "en"
+    language: str | None = None
 
 
 def sentences(docs: DataFrame, language: str | None = None) -> DataFrame:
@@ -45,7 +48,7 @@ def term_counts(said: DataFrame) -> DataFrame:
     return terms.select("doc_id", F.lower("term").alias("term")).groupBy("doc_id", "term").agg(F.count("*").alias("tf"))
 
 
-def concepts(docs: DataFrame, measure: str = "tfidf", min_docs: int = 3, language: str | None = "en") -> DataFrame:
+def concepts(docs: DataFrame, measure: str = "tfidf", min_docs: int = 3, language: str | None = None) -> DataFrame:
     """(term, df, tf, value, confidence): terms of at least `min_docs` documents.
 
     rtf: share of all tokens; tfidf: tf times ln(N/df), summed; entropy: of a term's spread over documents. The
@@ -71,7 +74,7 @@ def concepts(docs: DataFrame, measure: str = "tfidf", min_docs: int = 3, languag
 
 def _pairs(said: DataFrame, link: str) -> DataFrame:
     """(doc_id, x, y) for "x link y"."""
-    pattern = rf"\b({TERM}) {link} ({TERM})\b"
+    pattern = rf"(?:^|[^\p{{L}}])({TERM}) {link} ({TERM})"
     found = said.select("doc_id", F.explode(F.arrays_zip(F.regexp_extract_all("sentence", F.lit(pattern), F.lit(1)).alias("x"), F.regexp_extract_all("sentence", F.lit(pattern), F.lit(2)).alias("y"))).alias("m"))
     return found.select("doc_id", F.lower("m.x").alias("x"), F.lower("m.y").alias("y")).where("x <> y")
 
@@ -82,17 +85,17 @@ def support(pairs: DataFrame, *by: str) -> DataFrame:
     return n.withColumn("confidence", F.round(F.col("support") / (F.col("support") + 2), 6))
 
 
-def subclass_patterns(docs: DataFrame, language: str | None = "en") -> DataFrame:
-    """(x, y, support, confidence): "x is y", "x is a y", "x is an y", "x are y"."""
-    return support(_pairs(sentences(docs, language), "(?:is|are)(?: an?)?"), "x", "y")
+def subclass_patterns(docs: DataFrame, language: str | None = None) -> DataFrame:
+    """(x, y, support, confidence): "x is y", "x is a y", "x are y", and so in the other languages."""
+    return support(_pairs(sentences(docs, language), IS), "x", "y")
 
 
-def instance_patterns(docs: DataFrame, language: str | None = "en") -> DataFrame:
+def instance_patterns(docs: DataFrame, language: str | None = None) -> DataFrame:
     """(x, y, support, confidence): "x is the y", which names one thing of a class."""
-    return support(_pairs(sentences(docs, language), "is the"), "x", "y")
+    return support(_pairs(sentences(docs, language), IS_THE), "x", "y")
 
 
-def relations(docs: DataFrame, links: Sequence[str] = ("of", "by", "with"), language: str | None = "en") -> DataFrame:
+def relations(docs: DataFrame, links: Sequence[str] = LINKS, language: str | None = None) -> DataFrame:
     """(x, link, y, support, confidence)."""
     said, out = sentences(docs, language), None
     for link in links:
@@ -112,6 +115,29 @@ def _axioms(rows: DataFrame, predicate: Column, prefix_o: str = "term:") -> Data
     return rows.select(F.concat(F.lit("term:"), "x").alias("s"), predicate.alias("p"), F.concat(F.lit(prefix_o), "y").alias("o"), F.lit("learned").alias("origin"), "confidence")
 
 
+def supports(docs: DataFrame, config: LearnConfig = LearnConfig()) -> DataFrame:
+    """(p, x, y, support): in how many documents each pattern says so. Sums over batches of different documents are those
+    of all documents, so arriving text adds up."""
+    kinds = [(SUB_CLASS, subclass_patterns(docs, config.language))]
+    if config.instances:
+        kinds.append((INSTANCE, instance_patterns(docs, config.language)))
+    out = relations(docs, config.links, config.language).select(F.concat(F.lit("link:"), "link").alias("p"), "x", "y", "support")
+    for p, rows in kinds:
+        out = out.unionByName(rows.select(F.lit(p).alias("p"), "x", "y", "support"))
+    return out
+
+
+def from_supports(sums: DataFrame, config: LearnConfig = LearnConfig()):
+    """The learned ontology of summed supports, over all terms that they name."""
+    from ontomerge.model import Ontology
+
+    n = sums.groupBy("p", "x", "y").agg(F.sum("support").alias("support")).withColumn("confidence", F.round(F.col("support") / (F.col("support") + 2), 6))
+    axioms = keep_confident(_axioms(n, F.col("p")), config.min_conf)
+    ends = axioms.select(F.explode(F.array("s", "o")).alias("id")).distinct().select("id", F.lit("class").alias("kind"), F.expr("substr(id, 6)").alias("label"))
+    links = axioms.where(F.startswith("p", F.lit("link:"))).select("p").distinct().select(F.col("p").alias("id"), F.lit("property").alias("kind"), F.expr("substr(p, 6)").alias("label"))
+    return Ontology(axioms, ends.unionByName(links))
+
+
 def learn(docs: DataFrame, config: LearnConfig = LearnConfig()):
     """One batch: the learned ontology, over the terms that count as concepts."""
     from ontomerge.model import Ontology
@@ -119,11 +145,7 @@ def learn(docs: DataFrame, config: LearnConfig = LearnConfig()):
 
     terms = stored(concepts(docs, config.measure, config.min_docs, config.language).select("term", "confidence"), "concepts")
     known = lambda rows: rows.join(terms.select(F.col("term").alias("x")), "x", "left_semi").join(terms.select(F.col("term").alias("y")), "y", "left_semi")
-    axioms = _axioms(known(subclass_patterns(docs, config.language)), F.lit(SUB_CLASS))
-    axioms = axioms.unionByName(_axioms(known(relations(docs, config.links, config.language)), F.concat(F.lit("link:"), "link")))
-    if config.instances:
-        axioms = axioms.unionByName(_axioms(known(instance_patterns(docs, config.language)), F.lit(INSTANCE)))
-    axioms = keep_confident(axioms, config.min_conf)
+    axioms = from_supports(known(supports(docs, config)), config).axioms
     classes = terms.select(F.concat(F.lit("term:"), "term").alias("id"), F.lit("class").alias("kind"), F.col("term").alias("label"))
     links = docs.sparkSession.createDataFrame([(f"link:{x}", "property", x) for x in config.links], "id string, kind string, label string")
     return Ontology(stored(axioms, "learned"), classes.unionByName(links))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,7 +13,7 @@ from ontomerge.operators import align, augment, learn, merge, metrics, negotiate
 from ontomerge.plans import integration as I
 from ontomerge.sources import datasets as D
 from ontomerge.sources.datasets import duck, table
-from ontomerge.store import stored
+from ontomerge.store import scratch_root, stored
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -42,7 +43,7 @@ RANKS = "CASE min(rank) WHEN 0 THEN 'master' WHEN 1 THEN 'bridge' WHEN 2 THEN 'l
 STEPS = {
     "master": duck(D.MASTER),
     "mterm": f"SELECT * FROM master WHERE {D.TERMS}",
-    "mcat": f"SELECT * FROM master WHERE {D.TERMS} OR s LIKE 'part:%' OR (s LIKE 'supplier:%' AND p = 'instance_of')",
+    "mcat": "SELECT * FROM master",
     "external": duck(D.EXTERNAL, master="mterm"),
     "ment": duck(D.ENTITIES, master="mcat"),
     "lent": duck(D.EXTERNAL_ENTITIES, external="external"),
@@ -70,10 +71,17 @@ def sql(final: str, upto: str, **more: str) -> str:
     return f"WITH RECURSIVE {', '.join(parts)} {final}"
 
 
+_held: dict[tuple[str, str], tuple[Ontology, Ontology]] = {}
+
+
 def catalogs(spark: SparkSession, sf_dir: str) -> tuple[Ontology, Ontology]:
-    """Both stand-ins as stored tables, which is how a deployment holds its ontologies."""
-    kept = [Ontology(stored(o.axioms, "axioms"), stored(o.entities, "entities")) for o in (D.master_catalog(spark, sf_dir, terms_only=True), D.external_catalog(spark, sf_dir))]
-    return kept[0], kept[1]
+    """Both stand-ins, whole, as stored tables, which is how a deployment holds its ontologies: they are made once for an
+    application and a folder of tables."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _held:
+        m, e = (stored(o.axioms, "axioms") for o in (D.master_catalog(spark, sf_dir), D.external_catalog(spark, sf_dir)))
+        _held[key] = Ontology(m, stored(D.entities_of(spark, m), "entities")), Ontology(e, stored(D.entities_of(spark, e, True), "entities"))
+    return _held[key]
 
 
 def merged_catalog(spark: SparkSession, sf_dir: str) -> tuple[Ontology, Ontology]:
@@ -103,12 +111,12 @@ def q_external_labels(spark, sf_dir):
 
 # learning
 
-SAID = r"""said AS (SELECT DISTINCT doc_id, trim(sentence) AS sentence FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[.\n]')) AS sentence FROM documents WHERE lang = 'en' AND text IS NOT NULL) q WHERE trim(sentence) <> '')"""
-TF = rf"{SAID}, tf AS (SELECT doc_id, lower(term) AS term, count(*) AS tf FROM (SELECT doc_id, unnest(regexp_extract_all(sentence, '[A-Za-z]{{5,}}')) AS term FROM said) q GROUP BY 1, 2)"
+SAID = r"""said AS (SELECT DISTINCT doc_id, trim(sentence) AS sentence FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[.\n]')) AS sentence FROM documents WHERE text IS NOT NULL) q WHERE trim(sentence) <> '')"""
+TF = rf"{SAID}, tf AS (SELECT doc_id, lower(term) AS term, count(*) AS tf FROM (SELECT doc_id, unnest(regexp_extract_all(sentence, '\p{{L}}{{5,}}')) AS term FROM said) q GROUP BY 1, 2)"
 
 
 def _concepts(value: str) -> str:
-    return f"""WITH {TF}, n AS (SELECT count(*) AS n FROM documents WHERE lang = 'en'), tot AS (SELECT sum(tf) AS total FROM tf),
+    return f"""WITH {TF}, n AS (SELECT count(*) AS n FROM documents), tot AS (SELECT sum(tf) AS total FROM tf),
     per AS (SELECT term, count(*) AS df, sum(tf)::BIGINT AS tf, sum(tf * ln(tf)) AS tlogt FROM tf GROUP BY term),
     v AS (SELECT term, df, tf, {value} AS value FROM per, n, tot WHERE df >= 3)
     SELECT term, df, tf, round(value, 6) AS value, round(CASE WHEN max(value) OVER () > 0 THEN value / max(value) OVER () ELSE 0 END, 6) AS confidence FROM v"""
@@ -130,24 +138,24 @@ def q_concepts_entropy(spark, sf_dir):
 
 
 def _pattern(link: str) -> str:
-    p = rf"\b([A-Za-z]{{5,}}) {link} ([A-Za-z]{{5,}})\b"
+    p = rf"(?:^|[^\p{{L}}])(\p{{L}}{{5,}}) {link} (\p{{L}}{{5,}})"
     return f"SELECT doc_id, lower(unnest(regexp_extract_all(sentence, '{p}', 1))) AS x, lower(unnest(regexp_extract_all(sentence, '{p}', 2))) AS y FROM said"
 
 
 SUPPORT = "count(DISTINCT doc_id) AS support, round(count(DISTINCT doc_id) / (count(DISTINCT doc_id) + 2), 6) AS confidence"
 
 
-@query(f"WITH {SAID} SELECT x, y, {SUPPORT} FROM ({_pattern('(?:is|are)(?: an?)?')}) q WHERE x <> y GROUP BY x, y")
+@query(f"WITH {SAID} SELECT x, y, {SUPPORT} FROM ({_pattern(learn.IS)}) q WHERE x <> y GROUP BY x, y")
 def q_subclass_patterns(spark, sf_dir):
     return learn.subclass_patterns(table(spark, sf_dir, "documents"))
 
 
-@query(f"WITH {SAID} SELECT x, y, {SUPPORT} FROM ({_pattern('is the')}) q WHERE x <> y GROUP BY x, y")
+@query(f"WITH {SAID} SELECT x, y, {SUPPORT} FROM ({_pattern(learn.IS_THE)}) q WHERE x <> y GROUP BY x, y")
 def q_instances(spark, sf_dir):
     return learn.instance_patterns(table(spark, sf_dir, "documents"))
 
 
-@query(f"WITH {SAID} SELECT x, link, y, {SUPPORT} FROM (" + " UNION ALL ".join(f"SELECT doc_id, x, y, '{k}' AS link FROM ({_pattern(k)}) q{k}" for k in ("of", "by", "with")) + ") q WHERE x <> y GROUP BY x, link, y")
+@query(f"WITH {SAID} SELECT x, link, y, {SUPPORT} FROM (" + " UNION ALL ".join(f"SELECT doc_id, x, y, '{k}' AS link FROM ({_pattern(k)}) q{k}" for k in learn.LINKS) + ") q WHERE x <> y GROUP BY x, link, y")
 def q_relations(spark, sf_dir):
     return learn.relations(table(spark, sf_dir, "documents"))
 
@@ -158,7 +166,12 @@ def q_head_rule(spark, sf_dir):
     return learn.head_rule(names.unionByName(names.select(F.substring_index("label", " ", -1).alias("label"))))
 
 
-@query()
+BATCH = f"""WITH {TF}, n AS (SELECT count(*) AS n FROM documents), per AS (SELECT term, count(*) AS df, sum(tf) AS tf FROM tf GROUP BY term), known AS (SELECT term FROM per WHERE df >= 3),
+  pairs AS (SELECT doc_id, x, y, 'sub_class_of' AS p FROM ({_pattern(learn.IS)}) a UNION ALL SELECT doc_id, x, y, 'instance_of' FROM ({_pattern(learn.IS_THE)}) b {"".join(f" UNION ALL SELECT doc_id, x, y, 'link:{k}' FROM ({_pattern(k)}) q{k}" for k in learn.LINKS)})
+  SELECT 'term:' || x AS s, p, 'term:' || y AS o, 'learned' AS origin, round(count(DISTINCT doc_id) / (count(DISTINCT doc_id) + 2), 6) AS confidence FROM pairs WHERE x <> y AND x IN (SELECT term FROM known) AND y IN (SELECT term FROM known) GROUP BY x, y, p"""
+
+
+@query(BATCH)
 def q_learn_batch(spark, sf_dir):
     return learn.learn(table(spark, sf_dir, "documents")).axioms
 
@@ -187,7 +200,7 @@ def q_learned_pages(spark, sf_dir):
     (SELECT round(count(*) FILTER (WHERE kind = 'property') / count(*) FILTER (WHERE kind = 'class'), 6) FROM ment) AS prop_ratio,
     round((SELECT count(DISTINCT s) FROM mcat WHERE p = 'instance_of') / (SELECT count(*) FROM ment WHERE kind = 'class'), 6) AS instance_ratio, (SELECT max(d) FROM deep) AS depth""", "medge", **{"deep(x, d)": "SELECT s, 1::BIGINT FROM medge UNION SELECT e.s, d + 1 FROM deep JOIN medge e ON e.o = deep.x"}))
 def q_metrics(spark, sf_dir):
-    return metrics.metrics(D.master_catalog(spark, sf_dir, terms_only=True))
+    return metrics.metrics(catalogs(spark, sf_dir)[0])
 
 
 @query()
@@ -233,7 +246,7 @@ def q_align_substring(spark, sf_dir):
     return align.string_sim(e.entities, m.entities, "containment")
 
 
-@query(_found("jaro_winkler_similarity(l.squash, m.squash)", "jaro_winkler", "T", f"{TERM_KINDS} AND jaro_winkler_similarity(l.squash, m.squash) >= 0.85 AND len(list_intersect(list_transform(range(1, length(l.squash) - 1), lambda i: substr(l.squash, i, 3)), list_transform(range(1, length(m.squash) - 1), lambda i: substr(m.squash, i, 3)))) > 0"))
+@query(_found("jaro_winkler_similarity(l.squash, m.squash)", "jaro_winkler", "T", f"{TERM_KINDS} AND jaro_winkler_similarity(l.squash, m.squash) >= 0.85"))
 def q_align_jaro_winkler(spark, sf_dir):
     m, e = catalogs(spark, sf_dir)
     return align.string_sim(e.entities, m.entities, "jaro_winkler", 0.85)
@@ -253,9 +266,13 @@ def q_align_extensional(spark, sf_dir):
     return align.extensional(e, m)
 
 
+TAILS = "list_transform(range(2, greatest(len(toks), 2) + 1), lambda i: array_to_string(toks[i:], ' '))"
+HEADED = f"SELECT id, kind, unnest({TAILS}) AS t FROM ll WHERE len(toks) > 1"
+HEAD_KIND = "CASE l.kind WHEN 'property' THEN 'property' ELSE 'class' END"
+
+
 def _head(kind: str, relation: str) -> str:
-    tail = "list_transform(range(2, greatest(len(toks), 2) + 1), lambda i: array_to_string(toks[i:], ' '))"
-    return sql(f"SELECT l.id AS e_l, m.id AS e_m, '{kind}' AS kind, '{relation}' AS relation, 'head' AS method, 'T' AS ground, 0.8::DOUBLE AS strength FROM (SELECT id, unnest({tail}) AS t FROM ll WHERE kind = '{kind}' AND len(toks) > 1) l JOIN ml m ON m.kind = 'class' AND m.norm = l.t", "ll")
+    return sql(f"SELECT l.id AS e_l, m.id AS e_m, l.kind, '{relation}' AS relation, 'head' AS method, 'T' AS ground, 0.8::DOUBLE AS strength FROM ({HEADED}) l JOIN ml m ON m.kind = {HEAD_KIND} AND m.norm = l.t WHERE l.kind = '{kind}'", "ll")
 
 
 @query(_head("class", "sub"))
@@ -270,6 +287,12 @@ def q_head_instance(spark, sf_dir):
     return align.head_instance(e.entities, m.entities)
 
 
+@query(_head("property", "sub"))
+def q_head_subproperty(spark, sf_dir):
+    m, e = catalogs(spark, sf_dir)
+    return align.head_subproperty(e.entities, m.entities)
+
+
 NB = "SELECT s AS e, 'super' AS role, o AS f FROM {t} WHERE p = 'sub_class_of' UNION SELECT o, 'sub', s FROM {t} WHERE p = 'sub_class_of' UNION SELECT s, 'end', o FROM {t} WHERE p IN ('domain', 'range')"
 BAGS = {
     "nl": NB.format(t="external"), "nm": NB.format(t="mcat"),
@@ -321,7 +344,11 @@ def _candidates(spark, sf_dir):
     return stored(align.discover(e, m, ("equal", "edit", "jaccard", "extensional", "head")), "candidates")
 
 
-@query()
+@query(sql(f"""SELECT e_l, e_m, kind, 'equiv' AS relation, 'equal' AS method, 'T' AS ground, 1.0::DOUBLE AS strength FROM eq
+    UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'edit', 'T', round(1 - levenshtein(l.squash, m.squash) / {LONGER}, 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND levenshtein(l.squash, m.squash) <= 2
+    UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'jaccard', 'T', round(len(list_intersect(l.toks, m.toks)) / len(list_distinct(list_concat(l.toks, m.toks))), 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND len(list_intersect(l.toks, m.toks)) > 0
+    UNION ALL SELECT e_l, e_m, 'class', 'equiv', 'extensional', 'E', round({JACC}, 6) FROM both_
+    UNION ALL SELECT l.id, m.id, l.kind, CASE l.kind WHEN 'class' THEN 'sub' WHEN 'property' THEN 'sub' ELSE 'instance' END, 'head', 'T', 0.8 FROM ({HEADED}) l JOIN ml m ON m.kind = {HEAD_KIND} AND m.norm = l.t""", "eq", **EXT))
 def q_align_union(spark, sf_dir):
     return _candidates(spark, sf_dir)
 
@@ -334,7 +361,7 @@ CAND = {
         UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'T', round(1 - levenshtein(l.squash, m.squash) / {LONGER}, 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND levenshtein(l.squash, m.squash) <= 2
         UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'T', round(len(list_intersect(l.toks, m.toks)) / len(list_distinct(list_concat(l.toks, m.toks))), 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND len(list_intersect(l.toks, m.toks)) > 0
         UNION ALL SELECT e_l, e_m, 'class', 'equiv', 'E', round({JACC}, 6) FROM both_
-        UNION ALL SELECT l.id, m.id, l.kind, CASE l.kind WHEN 'class' THEN 'sub' ELSE 'instance' END, 'T', 0.8 FROM (SELECT id, kind, unnest(list_transform(range(2, greatest(len(toks), 2) + 1), lambda i: array_to_string(toks[i:], ' '))) AS t FROM ll WHERE kind IN ('class', 'individual') AND len(toks) > 1) l JOIN ml m ON m.kind = 'class' AND m.norm = l.t""",
+        UNION ALL SELECT l.id, m.id, l.kind, CASE l.kind WHEN 'class' THEN 'sub' WHEN 'property' THEN 'sub' ELSE 'instance' END, 'T', 0.8 FROM ({HEADED}) l JOIN ml m ON m.kind = {HEAD_KIND} AND m.norm = l.t""",
     "ground": "SELECT e_l, e_m, kind, relation, ground, max(strength) AS strength FROM cand GROUP BY ALL",
     "per": "SELECT e_l, e_m, kind, relation, max(strength) AS strength, arg_max(ground, strength::VARCHAR || ground) AS top, list(ground ORDER BY ground) FILTER (WHERE strength >= 0.6) AS pro, list(ground ORDER BY ground) FILTER (WHERE strength < 0.3) AS weak FROM ground GROUP BY ALL",
     "rl": "SELECT e_l, kind, strength AS rs, top AS rg FROM per WHERE relation = 'equiv' QUALIFY row_number() OVER (PARTITION BY e_l, kind ORDER BY strength DESC, top DESC, e_m DESC) = 1",
@@ -382,13 +409,6 @@ def q_one_to_one(spark, sf_dir):
     return negotiate.one_to_one(stored(negotiate.accepted(q_negotiate_argue(spark, sf_dir), "subjective"), "settled"))
 
 
-@query()
-def q_exchange_actors(spark, sf_dir):
-    """Two actors with half of the suppliers' terms each: what one suggests to the other."""
-    m, e = catalogs(spark, sf_dir)
-    return I.exchange(m, e, I.Options(mode="external", methods=("equal", "edit", "extensional"))).ranked.select("s", "p", "o", "score", "rnk")
-
-
 # bridge and merge
 
 
@@ -444,7 +464,7 @@ def q_closure_doubling(spark, sf_dir):
 
 @query(sql("SELECT s, o FROM mcat WHERE p = 'instance_of' UNION SELECT t.s, b FROM mcat t JOIN mup ON a = t.o WHERE t.p = 'instance_of'", "mup"))
 def q_realise(spark, sf_dir):
-    m = D.master_catalog(spark, sf_dir, terms_only=True)
+    m = catalogs(spark, sf_dir)[0]
     return reason.realise(m.where(INSTANCE), reason.closure(m.where(SUB_CLASS)))
 
 
@@ -455,16 +475,17 @@ def q_canonical(spark, sf_dir):
 
 @query(sql("SELECT DISTINCT t.s FROM mcat t WHERE t.p = 'instance_of' AND (t.o = 'class:bolt' OR t.o IN (SELECT a FROM mup WHERE b = 'class:bolt'))", "mup"))
 def q_instances_of(spark, sf_dir):
-    return reason.instances_of(D.master_catalog(spark, sf_dir, terms_only=True), "class:bolt")
+    return reason.instances_of(catalogs(spark, sf_dir)[0], "class:bolt")
 
 
-EXPANDED = """SELECT DISTINCT a AS s, 'disjoint_with' AS p, o FROM (SELECT s, o FROM mcat WHERE p = 'disjoint_with' UNION SELECT o, s FROM mcat WHERE p = 'disjoint_with') d JOIN mup ON b = d.s
-    WHERE NOT EXISTS (SELECT 1 FROM mcat m WHERE m.p = 'disjoint_with' AND m.s = a AND m.o = d.o)"""
+EXPANDED = """SELECT DISTINCT a AS s, 'disjoint_with' AS p, d.o FROM (SELECT s, o FROM merged WHERE p = 'disjoint_with' UNION SELECT o, s FROM merged WHERE p = 'disjoint_with') d JOIN up ON b = d.s
+    WHERE NOT EXISTS (SELECT 1 FROM merged m WHERE m.p = 'disjoint_with' AND m.s = a AND m.o = d.o)
+  UNION SELECT g.s, u.b, g.o FROM merged g JOIN pup u ON u.a = g.p WHERE NOT EXISTS (SELECT 1 FROM merged m WHERE m.s = g.s AND m.p = u.b AND m.o = g.o)"""
 
 
-@query(sql(EXPANDED, "mup"))
+@query(sql(EXPANDED, "up", **{"pup(a, b)": "SELECT s, o FROM merged WHERE p = 'sub_property_of' UNION SELECT pup.a, g.o FROM pup JOIN merged g ON g.p = 'sub_property_of' AND g.s = pup.b"}))
 def q_expand(spark, sf_dir):
-    return reason.expand(D.master_catalog(spark, sf_dir, terms_only=True))
+    return reason.expand(merged_catalog(spark, sf_dir)[1])
 
 
 # conflicts
@@ -504,9 +525,55 @@ def q_disjoint_inst(spark, sf_dir):
     return repair.find_disjoint_instance(merged_catalog(spark, sf_dir)[1]).withColumn("confidence", rounded())
 
 
-@query()
+TOP = 1 << 62
+CUT = {
+    "wt": f"SELECT s, p, o, CASE WHEN origin = 'master' THEN {TOP} ELSE row_number() OVER (PARTITION BY origin = 'master' ORDER BY confidence NULLS FIRST, s, p, o) END::BIGINT AS w FROM merged WHERE p IN ('sub_class_of', 'disjoint_with', 'instance_of')",
+    "we": "SELECT s, o, w FROM wt WHERE p = 'sub_class_of'",
+    "bn(a, b, w)": "SELECT s, o, w FROM we UNION SELECT bn.a, we.o, least(bn.w, we.w) FROM bn JOIN we ON we.s = bn.b",
+    "best": "SELECT a, b, max(w) AS w FROM bn GROUP BY a, b",
+    "rch": f"SELECT a, b, max(w) AS w FROM (SELECT * FROM best UNION ALL SELECT a, a, {TOP} FROM best UNION ALL SELECT b, b, {TOP} FROM best) q GROUP BY a, b",
+    "dj": "SELECT s, o, w AS wd FROM wt WHERE p = 'disjoint_with' AND s <> o",
+    "lies": "SELECT dj.*, dj.s AS x, dj.o AS y, best.w AS wp FROM dj JOIN best ON a = dj.s AND b = dj.o UNION ALL SELECT dj.*, dj.o, dj.s, best.w FROM dj JOIN best ON a = dj.o AND b = dj.s",
+    "lead": f"SELECT a AS c, b AS d, max(w) AS wp FROM (SELECT * FROM rch UNION ALL SELECT s, s, {TOP} FROM dj UNION ALL SELECT o, o, {TOP} FROM dj) q WHERE b IN (SELECT s FROM dj UNION SELECT o FROM dj) GROUP BY a, b",
+    "ty": "SELECT t.s AS i, t.o AS c, t.w AS wt, d, wp FROM wt t JOIN lead ON c = t.o WHERE t.p = 'instance_of'",
+    "vd": "SELECT i, d, max(least(wt, wp)) AS v FROM ty GROUP BY i, d",
+    "cl": "SELECT x.i, dj.s, dj.o, wd, x.v AS vs, y.v AS vo FROM dj JOIN vd x ON x.d = dj.s JOIN vd y ON y.d = dj.o AND y.i = x.i",
+    "side": "SELECT i, s AS d, least(vo, wd) AS rest FROM cl UNION ALL SELECT i, o, least(vs, wd) FROM cl",
+    "gu": "SELECT ty.*, rest FROM side JOIN ty USING (i, d)",
+    "gone": f"""SELECT we.s, 'sub_class_of' AS p, we.o FROM we LEFT JOIN best ON a = we.o AND b = we.s WHERE we.w < {TOP} AND (we.s = we.o OR best.w >= we.w)
+        UNION SELECT we.s, 'sub_class_of', we.o FROM lies JOIN rch q ON q.a = x JOIN we ON we.s = q.b JOIN rch r ON r.a = we.o AND r.b = y WHERE we.w < {TOP} AND least(q.w, r.w, wd) >= we.w
+        UNION SELECT s, 'disjoint_with', o FROM lies WHERE wd < {TOP} AND wp >= wd
+        UNION SELECT i, 'instance_of', c FROM gu WHERE wt < {TOP} AND least(wp, rest) >= wt
+        UNION SELECT we.s, 'sub_class_of', we.o FROM (SELECT c, d, max(least(wt, rest)) AS k FROM gu WHERE c <> d GROUP BY c, d) g JOIN rch q ON q.a = c JOIN we ON we.s = q.b JOIN rch r ON r.a = we.o AND r.b = d WHERE we.w < {TOP} AND least(q.w, r.w, k) >= we.w
+        UNION SELECT s, 'disjoint_with', o FROM cl WHERE wd < {TOP} AND least(vs, vo) >= wd""",
+}
+
+
+@query(sql("SELECT s, p, o, origin, round(confidence, 6) AS confidence FROM merged WHERE (s, p, o) NOT IN (SELECT (s, p, o) FROM gone)", "merged", **CUT))
 def q_resolve(spark, sf_dir):
-    return repair.resolve(merged_catalog(spark, sf_dir)[1])[0].axioms
+    return repair.resolve(merged_catalog(spark, sf_dir)[1])[0].axioms.withColumn("confidence", rounded())
+
+
+@query()
+def q_user_override(spark, sf_dir):
+    """The user wants learned class edges between part types kept: what goes instead."""
+    merged = merged_catalog(spark, sf_dir)[1]
+    wanted = merged.axioms.where("origin = 'learned' and p = 'sub_class_of' and s like 'type:%'").select("s", "p", "o")
+    return repair.resolve(merged, favour=wanted)[1].select("kind", "key", "removed", "resolution")
+
+
+@query(sql(MEMBERS.format(kind="disjoint_subsumption", rows=DSROWS.replace("reach", "reach1")), "reach", **{"dis": DS["dis"], "hit": DS["hit"].replace("up ON", "edge ON").replace("a = ", "edge.s = ").replace("b = ", "edge.o = "), "reach1": "SELECT s AS a, o AS b FROM edge UNION SELECT s, s FROM edge UNION SELECT o, o FROM edge"}))
+def q_disjoint_sub_asserted(spark, sf_dir):
+    """What is found without reasoning."""
+    return repair.find_disjoint_subsumption(merged_catalog(spark, sf_dir)[1], "asserted").withColumn("confidence", rounded())
+
+
+@query()
+def q_recheck(spark, sf_dir):
+    """Repaired, completed from the definitions, and repaired again."""
+    m, e = catalogs(spark, sf_dir)
+    bridge = merge.bridge(negotiate.identity(align.lexical_equal(e.entities, m.entities)))
+    return I.merged_and_repaired(m, e, bridge, I.Options(recheck=True))[1].axioms.select("s", "p", "o", "origin")
 
 
 @query()
@@ -529,6 +596,19 @@ def q_augment_inst(spark, sf_dir):
     return augment.instances(merged_catalog(spark, sf_dir)[1]).withColumn("confidence", rounded())
 
 
+INHERITED = ENDS.replace("FROM merged f JOIN merged d ON d.s = f.p AND", "FROM merged f JOIN (SELECT a, b FROM pup UNION SELECT s, s FROM merged WHERE p IN ('domain', 'range')) h ON h.a = f.p JOIN merged d ON d.s = h.b AND")
+
+
+@query(sql("SELECT x AS s, 'instance_of' AS p, cls AS o, 'inferred' AS origin, round(ends.confidence, 6) AS confidence FROM ends JOIN mergedent e ON e.id = x AND e.kind = 'individual' WHERE NOT EXISTS (SELECT 1 FROM merged g WHERE g.s = x AND g.p = 'instance_of' AND g.o = cls)", "mergedent", **{"pup(a, b)": "SELECT 'x-prop:quickly_shipped_by', 'prop:shipped_by'"}, ends=INHERITED))
+def q_augment_inherit(spark, sf_dir):
+    """Definitions handed down to sub-properties, which alignment found by their heads."""
+    m, e = catalogs(spark, sf_dir)
+    pairs = align.lexical_equal(e.entities, m.entities).unionByName(align.head_subproperty(e.entities, m.entities))
+    out = merge.merge(m, e, merge.bridge(negotiate.identity(pairs)))
+    out = Ontology(stored(out.axioms, "merged"), stored(out.entities, "entities"))
+    return augment.instances(out, inherit=True).withColumn("confidence", rounded())
+
+
 @query(sql("SELECT x AS s, 'sub_class_of' AS p, cls AS o, 'inferred' AS origin, round(ends.confidence, 6) AS confidence FROM ends JOIN mergedent e ON e.id = x AND e.kind = 'class' WHERE x <> cls AND NOT EXISTS (SELECT 1 FROM merged g WHERE g.s = x AND g.p = 'sub_class_of' AND g.o = cls)", "mergedent", ends=ENDS))
 def q_augment_sub(spark, sf_dir):
     return augment.subclasses(merged_catalog(spark, sf_dir)[1]).withColumn("confidence", rounded())
@@ -561,7 +641,7 @@ def snapshots(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
 HALF = "SELECT m.s, m.p, m.o FROM master m WHERE m.s NOT LIKE 'part:%' OR TRY_CAST(substr(m.s, 6) AS BIGINT) < (SELECT count(*) // 2 FROM part)"
 
 
-@query(sql("SELECT coalesce(a.s, b.s) AS s, coalesce(a.p, b.p) AS p, coalesce(a.o, b.o) AS o, CASE WHEN a.s IS NULL THEN 'added' ELSE 'removed' END AS change FROM half a FULL JOIN master b ON a.s = b.s AND a.p = b.p AND a.o = b.o WHERE a.s IS NULL OR b.s IS NULL", "master", half=HALF))
+@query(sql("SELECT s, p, o, 'added' AS change FROM (SELECT s, p, o FROM m EXCEPT SELECT s, p, o FROM h) x UNION ALL SELECT s, p, o, 'removed' FROM (SELECT s, p, o FROM h EXCEPT SELECT s, p, o FROM m) y", "master", m="SELECT s, p, o FROM master", h=HALF))
 def q_changes(spark, sf_dir):
     return augment.changes(*snapshots(spark, sf_dir))
 
@@ -599,6 +679,13 @@ def q_score(spark, sf_dir):
     return scored_additions(spark, sf_dir)[0]
 
 
+@query(sql("SELECT g.s, g.p, g.o, 0::DOUBLE AS rel_pos, round((a.neg + b.neg + c.neg) / 3, 6) AS rel_neg, round(0 - (a.neg + b.neg + c.neg) / 3, 6) AS score FROM adds g JOIN rel a ON a.id = g.s JOIN rel b ON b.id = g.p JOIN rel c ON c.id = g.o", "adds", spoken=SCORED["spoken"], rel=SCORED["rel"]))
+def q_score_no_preferred(spark, sf_dir):
+    """A user without preferred words: only what is unwanted counts."""
+    m, g = merged_catalog(spark, sf_dir)
+    return score.score(augment.additions(g, m).select("s", "p", "o"), g.entities, (), UNWANTED)
+
+
 RANKED = "SELECT s, p, o, score, row_number() OVER (ORDER BY score DESC, s, p, o) AS rnk FROM scored"
 
 
@@ -633,7 +720,8 @@ def q_burden(spark, sf_dir):
     return metrics.burden(scored_additions(spark, sf_dir)[0], 0.25)
 
 
-@query()
+@query(sql("""SELECT (SELECT count(*) FROM scored) AS additions, (SELECT count(*) FROM scored WHERE score < 0.25) AS eliminated, (SELECT round(count(*) FILTER (WHERE score < 0.25) / count(*), 6) FROM scored) AS share,
+    (SELECT max(n) FROM sorted WHERE good) AS read_sorted, (SELECT max(k) FROM sorted WHERE good) AS read_unsorted""", "adds", **SCORED, sorted="SELECT s LIKE '%titanium%' AND s NOT LIKE '%widget%' AS good, row_number() OVER (ORDER BY score DESC, s, p, o) AS n, row_number() OVER (ORDER BY s, p, o) AS k FROM scored"))
 def q_burden_reading(spark, sf_dir):
     """Suggestions to read before all on titanium but for widgets are seen: sorted by relevance, and unsorted."""
     scored = scored_additions(spark, sf_dir)[0]
@@ -652,10 +740,7 @@ def q_votes(spark, sf_dir):
 
 @query(sql("SELECT 1 AS version, (SELECT count(*) FROM half) AS n_axioms, (SELECT count(*) FROM half) AS n_added, 0::BIGINT AS n_removed UNION ALL SELECT 2, (SELECT count(*) FROM master), (SELECT count(*) FROM master) - (SELECT count(*) FROM half), 0", "master", half=HALF))
 def q_versions(spark, sf_dir):
-    import uuid
-
     from ontomerge.sources.versions import VersionStore
-    from ontomerge.store import scratch_root
 
     store = VersionStore(spark, f"{scratch_root(spark)}/versions-{uuid.uuid4().hex}")
     for v in snapshots(spark, sf_dir):
@@ -663,6 +748,18 @@ def q_versions(spark, sf_dir):
     return store.log().select("version", "n_axioms", "n_added", "n_removed")
 
 
+@query(sql("SELECT 1 AS version, (SELECT count(*) FROM (SELECT DISTINCT s, p, o FROM mcat) q) AS n_axioms, (SELECT count(*) FROM (SELECT DISTINCT s, p, o FROM mcat) q) AS n_added, 0::BIGINT AS n_removed UNION ALL SELECT 2, (SELECT count(*) FROM (SELECT DISTINCT s, p, o FROM mcat) q) + (SELECT count(*) FROM scored WHERE score >= 0.25), (SELECT count(*) FROM scored WHERE score >= 0.25), 0", "adds", **SCORED))
+def q_accept_commit(spark, sf_dir):
+    """Suggestions from a score on become the master's next version."""
+    from ontomerge.sources.versions import VersionStore
+
+    scored, m, _ = scored_additions(spark, sf_dir)
+    store = VersionStore(spark, f"{scratch_root(spark)}/versions-{uuid.uuid4().hex}")
+    store.snapshot(m.axioms.dropDuplicates(["s", "p", "o"]))
+    store.commit(scored.where("score >= 0.25"))
+    return store.log().select("version", "n_axioms", "n_added", "n_removed")
+
+
 @query()
 def q_gate(spark, sf_dir):
     return metrics.gate(D.external_catalog(spark, sf_dir), {"depth": (1, 10), "branching": (1, 50), "prop_ratio": (0, 1)})
@@ -704,39 +801,39 @@ def q_prf_methods(spark, sf_dir):
     return out
 
 
-JUNK = ("***", "$$$", "!!", "&&&", "###", "%%%", "idiot", "moron", "worthless", "pathetic", "stupid")
-PLAIN = ("the", "and", "les", "des", "und", "die", "que", "los")
-
+#: A user's words as typed, with slips, and what they meant by them.
+TYPED, TYPED_UNWANTED = ("titanum", "bolts", "shipped-by"), ("widgt", "economi", "blu")
+MEANT, MEANT_UNWANTED = "titanium|bolt|shipped_by", "widget|economy|blue"
 
-def judged_documents(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
-    """Labelled documents as items with the relevance of their texts, and the order that the labels give."""
-    docs = table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id")
-    how = {"t": 0, "part_discount": 0.0}
-    rel = score.label_rel(F.col("text"), PLAIN, **how) - score.label_rel(F.col("text"), JUNK, **how)
-    level = F.when((F.col("quality") == 1) & (F.col("toxic") == 0), 1).when(F.col("quality") == 1, 0).otherwise(-1)
-    return docs.select(F.col("doc_id").alias("item"), F.round(rel, 6).alias("score")), docs.select(F.col("doc_id").alias("item"), level.alias("level"))
 
-
-def _contains(given: tuple[str, ...]) -> str:
-    w = score.words(given)
-    return f"CASE WHEN squash = '' THEN 0 WHEN {' OR '.join(f'contains(squash, $q${x}$q$) OR contains($q${x}$q$, squash)' for x in w)} THEN 1 ELSE 0 END"
-
-
-PLACED = f"""WITH d AS (SELECT doc_id, quality, toxic, replace({NORM.format(c='text')}, ' ', '') AS squash FROM documents JOIN labels USING (doc_id)),
-  i AS (SELECT ({_contains(PLAIN)} - {_contains(JUNK)})::DOUBLE AS score, CASE WHEN quality = 1 AND toxic = 0 THEN 1 WHEN quality = 1 THEN 0 ELSE -1 END AS level FROM d),
-  r AS (SELECT *, rank() OVER (ORDER BY score DESC) AS s0, rank() OVER (ORDER BY level DESC) AS t0, count(*) OVER (PARTITION BY score) AS m, count(*) OVER (PARTITION BY level) AS n FROM i)
-  SELECT count(*) AS items, round(avg((s0 < t0 + n AND t0 < s0 + m)::INT), 6) AS rank, round(avg((sign(score) = sign(level))::INT), 6) AS bucket,
-    (SELECT round(count(*) FILTER (WHERE a.level > b.level) / greatest(count(*) FILTER (WHERE a.level <> b.level), 1), 6) FROM i a JOIN i b ON a.score > b.score) AS kendall FROM r"""
+def judged_additions(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Additions with their relevance to the words as typed, and the order of a person who knows what was meant."""
+    m, g = merged_catalog(spark, sf_dir)
+    scored = stored(score.score(augment.additions(g, m).select("s", "p", "o"), g.entities, TYPED, TYPED_UNWANTED), "scored")
+    whole = F.lower(F.concat_ws(" ", "s", "p", "o"))
+    level = F.regexp_like(whole, F.lit(MEANT)).cast("int") - F.regexp_like(whole, F.lit(MEANT_UNWANTED)).cast("int")
+    rows = scored.select(F.concat_ws(" ", "s", "p", "o").alias("item"), "score", level.alias("level"))
+    return rows.select("item", "score"), rows.select("item", "level")
+
+
+PLACED = """SELECT count(*) AS items, round(avg((s0 < t0 + n AND t0 < s0 + m)::INT), 6) AS rank, round(avg((sign(score) = sign(level))::INT), 6) AS bucket,
+    (SELECT round(sum(x.c * y.c) FILTER (WHERE x.level > y.level) / greatest(sum(x.c * y.c) FILTER (WHERE x.level <> y.level), 1), 6) FROM cell x JOIN cell y ON x.score > y.score) AS kendall FROM r"""
+JUDGED = {
+    **{k: v.replace(_rel(PREF), _rel(TYPED)).replace(_rel(UNWANTED), _rel(TYPED_UNWANTED)) for k, v in SCORED.items()},
+    "i": f"SELECT score, regexp_matches(lower(s || ' ' || p || ' ' || o), '{MEANT}')::INT - regexp_matches(lower(s || ' ' || p || ' ' || o), '{MEANT_UNWANTED}')::INT AS level FROM scored",
+    "cell": "SELECT score, level, count(*) AS c FROM i GROUP BY score, level",
+    "r": "SELECT *, rank() OVER (ORDER BY score DESC) AS s0, rank() OVER (ORDER BY level DESC) AS t0, count(*) OVER (PARTITION BY score) AS m, count(*) OVER (PARTITION BY level) AS n FROM i",
+}
 
 
-@query(PLACED)
+@query(sql(PLACED, "adds", **JUDGED))
 def q_placement(spark, sf_dir):
-    return metrics.placement(*judged_documents(spark, sf_dir)).drop("lis")
+    return metrics.placement(*judged_additions(spark, sf_dir)).drop("lis")
 
 
 @query()
 def q_placement_lis(spark, sf_dir):
-    return metrics.placement(*judged_documents(spark, sf_dir)).select("items", "lis")
+    return metrics.placement(*judged_additions(spark, sf_dir)).select("items", "lis")
 
 
 # the whole, and the worked example

@@ -7,8 +7,10 @@ import uuid
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ontomerge.model import INSTANCE, SUB_CLASS
-from ontomerge.operators import learn, metrics, reason
+from ontomerge.model import INSTANCE, SCHEMA_PREDICATES, SUB_CLASS, Ontology
+from ontomerge.operators import align, learn, metrics, reason
+from ontomerge.plans import integration
+from ontomerge.plans.integration import Options
 from ontomerge.plans.queries import HALF, catalogs, query, snapshots, sql
 from ontomerge.sources import datasets as D
 from ontomerge.sources import formats, versions
@@ -22,11 +24,18 @@ from ontomerge.streaming import streams as S
 @query("""SELECT c_custkey, count(o_orderkey) AS n_orders, round(coalesce(sum(o_totalprice), 0), 2) AS spent, coalesce(max(e.n), 0)::BIGINT AS n_events, min(o_orderdate)::DATE AS first_order
   FROM customer LEFT JOIN orders ON o_custkey = c_custkey LEFT JOIN (SELECT user_id, count(*) AS n FROM events GROUP BY user_id) e ON e.user_id = c_custkey GROUP BY c_custkey""")
 def q_w7_record(spark, sf_dir):
-    """One long-term record per individual from several institutions; each side is summed before they meet."""
-    orders = table(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"), F.sum("o_totalprice").alias("total"), F.min("o_orderdate").alias("first"))
-    events = table(spark, sf_dir, "events").groupBy("user_id").agg(F.count("*").alias("e"))
-    c = table(spark, sf_dir, "customer").select("c_custkey")
-    out = c.join(orders, c.c_custkey == orders.o_custkey, "left").join(events, c.c_custkey == events.user_id, "left")
+    """One long-term record per individual from three institutions that write names differently: individuals are aligned by
+    their labels, take one name, and each side is summed before the sides meet."""
+    number = lambda c: F.lpad(F.col(c).cast("string"), 9, "0")
+    person = F.lit("individual")
+    c, o, e = (table(spark, sf_dir, t) for t in ("customer", "orders", "events"))
+    register = c.select("c_custkey", F.concat(F.lit("a:"), "c_custkey").alias("id"), person.alias("kind"), F.concat(F.lit("Registry#"), number("c_custkey")).alias("label"))
+    orders = o.groupBy("o_custkey").agg(F.count("*").alias("n"), F.sum("o_totalprice").alias("total"), F.min("o_orderdate").alias("first")).select("*", F.concat(F.lit("b:"), "o_custkey").alias("id"), person.alias("kind"), F.concat(F.lit("clients/"), number("o_custkey")).alias("label"))
+    events = e.where("user_id is not null").groupBy("user_id").agg(F.count("*").alias("e")).select("*", F.concat(F.lit("c:"), "user_id").alias("id"), person.alias("kind"), F.concat(F.lit("visitors#"), number("user_id")).alias("label"))
+    same = lambda side: align.lexical_equal(side.select("id", "kind", "label"), register.select("id", "kind", "label")).select(F.col("e_l").alias("id"), "e_m")
+    out = register.select("c_custkey", F.col("id").alias("e_m"))
+    for side in (orders, events):
+        out = out.join(side.drop("kind", "label").join(same(side), "id").drop("id"), "e_m", "left")
     return out.select("c_custkey", F.coalesce("n", F.lit(0)).alias("n_orders"), F.round(F.coalesce("total", F.lit(0.0)), 2).alias("spent"), F.coalesce("e", F.lit(0)).alias("n_events"), F.to_date("first").alias("first_order"))
 
 
@@ -52,7 +61,7 @@ def q_w8_cube(spark, sf_dir):
 def q_w8_by_class(spark, sf_dir):
     """Orders that hold something of a class, for every class of the hierarchy."""
     t = D.master_triples(spark, sf_dir)
-    m = D.master_catalog(spark, sf_dir, terms_only=True)
+    m = catalogs(spark, sf_dir)[0]
     types = stored(reason.realise(m.where(INSTANCE), reason.closure(m.where(SUB_CLASS))), "types")
     facts = t.where("p = 'prop:contains_part'").select(F.col("s").alias("ord"), F.col("o").alias("part"))
     return facts.join(types, facts.part == types.s).select(F.col("o").alias("class"), "ord").distinct().groupBy("class").agg(F.count("*").alias("orders"))
@@ -68,6 +77,13 @@ def q_w9_surveillance(spark, sf_dir):
     return S.outbreaks(hours, 24, 2.0).withColumn("hour", F.date_format("hour", "yyyy-MM-dd HH:mm"))
 
 
+@query()
+def q_w9_surveillance_stream(spark, sf_dir):
+    """The same as a stream with state, over five arrivals: what closed hours show."""
+    found = S.drained(S.watched(arrived_events(spark, sf_dir), 24, 2.0), "append", spark)
+    return found.select(F.date_format("hour", "yyyy-MM-dd HH:mm").alias("hour"), "event_type", "n", "mean", "sd")
+
+
 @query(sql("SELECT DISTINCT t.s AS part FROM merged t WHERE t.p = 'instance_of' AND (t.o = 'class:ring' OR t.o IN (SELECT a FROM up WHERE b = 'class:ring'))", "up"))
 def q_w10_unified(spark, sf_dir):
     """One question over two vocabularies: what is a ring, by either institution's classes?"""
@@ -78,13 +94,14 @@ def q_w10_unified(spark, sf_dir):
 
 @query()
 def q_w11_pages(spark, sf_dir):
-    """Loosely structured pages, scored by relevance to a user's words."""
-    from ontomerge.operators import score
-
-    axioms = learn.from_pages(table(spark, sf_dir, "pages"))
-    ids = axioms.select(F.explode(F.array("s", "p", "o")).alias("id")).distinct()
-    entities = ids.select("id", F.lit("class").alias("kind"), F.expr("substr(id, instr(id, ':') + 1)").alias("label"))
-    return score.present(score.score(axioms.select("s", "p", "o"), entities, ("the", "mentions"), ("spam",)), top_k=100)
+    """Loosely structured pages through the whole step: learnt, aligned with the master vocabulary, merged, repaired,
+    compared, and ranked by a user's words."""
+    axioms = stored(learn.from_pages(table(spark, sf_dir, "pages")), "pages")
+    kind = F.when(F.startswith("id", F.lit("page:")), "individual").when(F.startswith("id", F.lit("prop:")), "property").otherwise("class")
+    ids = axioms.select(F.explode(F.array("s", "p", "o")).alias("id")).distinct().where(~F.col("id").isin(*SCHEMA_PREDICATES))
+    learned = Ontology(axioms, ids.select("id", kind.alias("kind"), F.expr("substr(id, instr(id, ':') + 1)").alias("label")))
+    opts = Options(methods=("equal", "edit"), strategy="identity", preferred=("news", "mentions"), unwanted=("spam",))
+    return integration.integrate(vocabulary(spark, sf_dir), learned, opts).ranked.select("s", "p", "o", "score", "rnk")
 
 
 @query(sql("SELECT p, count(*) AS n FROM master GROUP BY p", "master"))
@@ -92,6 +109,62 @@ def q_w3_profile(spark, sf_dir):
     return D.master_triples(spark, sf_dir).groupBy("p").agg(F.count("*").alias("n"))
 
 
+ARRIVALS = 5
+
+
+def arrived_events(spark, sf_dir):
+    """Events as a stream of five files, in the order of their numbers."""
+    e = table(spark, sf_dir, "events")
+    n = e.agg(F.max("event_id")).first()[0] or 0
+    part = F.least(F.floor(F.col("event_id") * ARRIVALS / (n + 1)), F.lit(ARRIVALS - 1))
+    return S.folder_stream(spark, S.arrivals(e, f"{scratch_root(spark)}/events-{uuid.uuid4().hex}", [part == k for k in range(ARRIVALS)]))
+
+
+def arrived_documents(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return S.folder_stream(spark, S.arrivals(docs, f"{scratch_root(spark)}/documents-{uuid.uuid4().hex}", [F.pmod("doc_id", F.lit(ARRIVALS)) == k for k in range(ARRIVALS)]))
+
+
+def vocabulary(spark, sf_dir):
+    """A master learnt from the curated texts: benchmark items and conversations."""
+    b = table(spark, sf_dir, "benchmark").select(F.concat(F.lit("b"), "item_id").alias("doc_id"), "text")
+    c = table(spark, sf_dir, "conversations").select(F.concat(F.lit("c"), "conv_id", F.lit("-"), "turn").alias("doc_id"), "text")
+    o = learn.from_supports(learn.supports(b.unionByName(c)))
+    own = lambda d, *names: d.select(*[F.concat(F.lit("m:"), n).alias(n) if n in names else F.col(n) for n in d.columns])
+    axioms = own(o.axioms, "s", "o").withColumn("p", F.when(F.startswith("p", F.lit("link:")), F.concat(F.lit("m:"), "p")).otherwise(F.col("p")))
+    return Ontology(stored(axioms.withColumn("origin", F.lit("master")).withColumn("confidence", F.lit(None).cast("double")), "axioms"), stored(own(o.entities, "id"), "entities"))
+
+
+CONTINUOUS = Options(methods=("equal", "edit"), strategy="identity", preferred=("Integration", "Relation", "Station"), unwanted=("Licence", "Licensed"))
+
+
+@query()
+def q_w13_continuous(spark, sf_dir):
+    """Documents in five arrivals, each integrated with the master vocabulary: the additions after each of them."""
+    return S.integrate_stream(spark, arrived_documents(spark, sf_dir), vocabulary(spark, sf_dir), CONTINUOUS).select("batch", "s", "p", "o", "score", "rnk")
+
+
+@query()
+def q_w13_at_once(spark, sf_dir):
+    """The same documents in one batch: what the last arrival ends with."""
+    learned = learn.from_supports(learn.supports(table(spark, sf_dir, "documents")))
+    return integration.integrate(vocabulary(spark, sf_dir), learned, CONTINUOUS).ranked.select("s", "p", "o", "score", "rnk")
+
+
+@query()
+def q_exchange_actors(spark, sf_dir):
+    """Two actors that hold the terms and one part of the facts each, under names of their own: what one suggests to the
+    other, both structures speaking for themselves."""
+    m = catalogs(spark, sf_dir)[0]
+    fact = ~F.col("p").isin(*SCHEMA_PREDICATES) | (F.col("p") == INSTANCE)
+    mine = lambda o, k: Ontology(stored(o.axioms.where(~fact | (F.pmod(F.xxhash64(F.regexp_replace("s", "^y-", "")), F.lit(2)) == k)), "axioms"), o.entities)
+    a, b = mine(m, 0), mine(variation(m, "recased"), 1)
+    known = a.axioms.select(F.explode(F.array("s", "o", "p")).alias("id")).distinct()
+    told = b.axioms.select(F.explode(F.array("s", "o", "p")).alias("id")).distinct()
+    a, b = Ontology(a.axioms, stored(a.entities.join(known, "id", "left_semi"), "entities")), Ontology(b.axioms, stored(b.entities.join(told, "id", "left_semi"), "entities"))
+    return integration.exchange(a, b, Options(mode="external", methods=("equal", "edit", "extensional"))).ranked.select("s", "p", "o", "score", "rnk")
+
+
 # streams: the files are drained; results equal the batch form
 
 
@@ -138,7 +211,7 @@ def q_stream_tally(spark, sf_dir):
 
 
 @query(r"""WITH said AS (SELECT DISTINCT doc_id, trim(s) AS s FROM (SELECT doc_id, unnest(regexp_split_to_array(text, '[.\n]')) AS s FROM documents WHERE text IS NOT NULL) q WHERE trim(s) <> ''),
-  tf AS (SELECT doc_id, lower(t) AS term, count(*) AS tf FROM (SELECT doc_id, unnest(regexp_extract_all(s, '[A-Za-z]{5,}')) AS t FROM said) q GROUP BY 1, 2) SELECT term, count(*) AS df, sum(tf)::BIGINT AS tf FROM tf GROUP BY term""")
+  tf AS (SELECT doc_id, lower(t) AS term, count(*) AS tf FROM (SELECT doc_id, unnest(regexp_extract_all(s, '\p{L}{5,}')) AS t FROM said) q GROUP BY 1, 2) SELECT term, count(*) AS df, sum(tf)::BIGINT AS tf FROM tf GROUP BY term""")
 def q_stream_learn(spark, sf_dir):
     rows = S.learn_stream(spark, f"{sf_dir}/documents.parquet")
     return rows.groupBy("term").agg(F.sum("df").alias("df"), F.sum("tf").alias("tf"))
@@ -328,14 +401,14 @@ def q_op_maps(spark, sf_dir):
 @query(sql("SELECT s, p, o FROM mcat", "mcat"))
 def q_op_ntriples_roundtrip(spark, sf_dir):
     path = f"{scratch_root(spark)}/nt-{uuid.uuid4().hex}"
-    formats.write_ntriples(D.master_catalog(spark, sf_dir, terms_only=True).axioms, path)
+    formats.write_ntriples(catalogs(spark, sf_dir)[0].axioms, path)
     return formats.read_ntriples(spark, path)
 
 
 @query(sql("SELECT DISTINCT s, p, o FROM mcat WHERE p = 'sub_class_of'", "mcat"))
 def q_op_xml_roundtrip(spark, sf_dir):
     path = f"{scratch_root(spark)}/xml-{uuid.uuid4().hex}"
-    formats.write_xml(D.master_catalog(spark, sf_dir, terms_only=True).axioms, path)
+    formats.write_xml(catalogs(spark, sf_dir)[0].axioms, path)
     return formats.read_xml(spark, path)
 
 
@@ -394,43 +467,61 @@ def suite(spark, sf_dir, kinds=VARIATIONS):
     m, _ = catalogs(spark, sf_dir)
     out = None
     for kind in kinds:
-        v = variation(m, kind)
+        v, rows = variation(m, kind), None
         ref = v.entities.select(F.col("id").alias("e_l"), F.expr("substr(id, 3)").alias("e_m")).where("e_m not like 'part:%' and e_m not like 'supplier:%'")
         cand = stored(align.discover(v, m, ("equal", "edit", "jaccard", "extensional")).where("relation = 'equiv' and kind <> 'individual'"), "candidates")
-        settled = stored(negotiate.argue(cand, (negotiate.Preferences.terminological("a"), negotiate.Preferences.extensional("b"))), "settled")
+        a, b = negotiate.Preferences.terminological("a"), negotiate.Preferences.extensional("b")
+        alone = {f"argue, only {n}": negotiate.accepted(stored(negotiate.argue(cand, (x,)), "settled"), "agreeable") for n, x in (("terminological", a), ("extensional", b))}
+        settled = stored(negotiate.argue(cand, (a, b)), "settled")
         best = negotiate.one_to_one(stored(negotiate.accepted(settled, "agreeable").select(*negotiate.KEY, "strength", "status"), "agreed"))
-        runs = {x: cand.where(F.col("method") == x) for x in ("equal", "edit", "jaccard", "extensional")} | {"identity": cand, "argue": negotiate.accepted(settled, "agreeable"), "argue, one to one": best}
+        runs = {x: cand.where(F.col("method") == x) for x in ("equal", "edit", "jaccard", "extensional")} | alone | {"identity": cand, "argue": negotiate.accepted(settled, "agreeable"), "argue, one to one": best}
         for run, found in runs.items():
             row = metrics.prf(found, ref).select(F.lit(kind).alias("variation"), F.lit(run).alias("run"), "found", "expected", "right", "precision", "recall", "f1")
-            out = row if out is None else out.unionByName(row)
+            rows = row if rows is None else rows.unionByName(row)
+        rows = stored(rows, "suite")
+        out = rows if out is None else out.unionByName(rows)
     return out
 
 
 @query()
 def q_w4_suite(spark, sf_dir):
-    return suite(spark, sf_dir, ("identity", "hyphenated", "misspelt", "no_individuals"))
+    """Every method and every way to settle, under every variation of the master."""
+    return suite(spark, sf_dir)
 
 
 @query()
 def q_w5_argument_effect(spark, sf_dir):
     """What argumentation gains over passing all candidates: difference of precision, recall and F1 per variation."""
-    rows = stored(suite(spark, sf_dir, ("recased", "no_hierarchy", "flattened", "classes_only")).where("run in ('identity', 'argue, one to one')"), "suite")
-    a, b = rows.where("run = 'identity'"), rows.where("run <> 'identity'")
-    a, b = (x.select("variation", *[F.col(c).alias(f"{c}_{n}") for c in ("precision", "recall", "f1")]) for x, n in ((a, 0), (b, 1)))
-    return a.join(b, "variation").select("variation", *[F.round(F.col(f"{c}_1") - F.col(f"{c}_0"), 6).alias(f"gain_{c}") for c in ("precision", "recall", "f1")])
+    rows = suite(spark, sf_dir).where("run = 'identity' or run like 'argue%'")
+    a, b = rows.where("run = 'identity'").drop("run"), rows.where("run <> 'identity'")
+    a, b = (x.select("variation", *(["run"] if n else []), *[F.col(c).alias(f"{c}_{n}") for c in ("precision", "recall", "f1")]) for x, n in ((a, 0), (b, 1)))
+    return a.join(b, "variation").select("variation", "run", *[F.round(F.col(f"{c}_1") - F.col(f"{c}_0"), 6).alias(f"gain_{c}") for c in ("precision", "recall", "f1")])
 
 
 @query()
-def q_w13_continuous(spark, sf_dir):
-    """Documents as a stream: each batch is learnt from, compared with the master's terms and scored, under its number."""
-    from ontomerge.operators import score
+def q_stream_late(spark, sf_dir):
+    """Hourly counts over five arrivals with a watermark of an hour: events that were counted, and that came too late."""
+    rows = S.drained(S.tumbling(arrived_events(spark, sf_dir), "1 hour", late="1 hour"), "update", spark)
+    kept = S.latest(rows.select("w", "event_type", "n", "batch"), "w", "event_type").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("counted"))
+    return kept.crossJoin(F.broadcast(table(spark, sf_dir, "events").agg(F.count("*").alias("events")))).select("events", "counted", (F.col("events") - F.col("counted")).alias("late"))
+
+
+SHOWN = "SELECT (props->>'$.k')::BIGINT AS change_id, user_id, ts, event_type FROM events WHERE (props->>'$.k') IS NOT NULL"
 
-    def step(batch, number):
-        rows = learn.relations(batch).select(F.concat(F.lit("term:"), "x").alias("s"), F.concat(F.lit("link:"), "link").alias("p"), F.concat(F.lit("term:"), "y").alias("o"), "confidence")
-        ids = rows.select(F.explode(F.array("s", "p", "o")).alias("id")).distinct().select("id", F.lit("class").alias("kind"), F.expr("substr(id, 6)").alias("label"))
-        return score.score(rows, ids, ("reand", "tion"), ("eran",)).where("score >= 0")
 
-    return S.learn_stream(spark, f"{sf_dir}/documents.parquet", step).select("batch", "s", "p", "o", "confidence", "score")
+@query(f"""WITH e AS ({SHOWN}), s AS (SELECT change_id, min(ts) AS at FROM e WHERE event_type NOT IN ('purchase', 'signup', 'error') GROUP BY change_id)
+  SELECT s.change_id, count(*) AS votes FROM s JOIN e ON e.change_id = s.change_id AND e.event_type IN ('purchase', 'signup', 'error') AND e.ts >= s.at AND e.ts < s.at + INTERVAL 7 DAY GROUP BY s.change_id""")
+def q_stream_votes_on_suggestions(spark, sf_dir):
+    """Two streams: changes as they are first shown, and the votes that are cast on them within a week."""
+    e = table(spark, sf_dir, "events").withColumn("at", F.col("ts").cast("timestamp")).withColumn("change_id", F.get_json_object("props", "$.k").cast("bigint")).where("change_id is not null")
+    vote = F.col("event_type").isin("purchase", "signup", "error")
+    shown = e.where(~vote).groupBy("change_id").agg(F.min("at").alias("suggested_at"))
+    root = f"{scratch_root(spark)}/shown-{uuid.uuid4().hex}"
+    halves = lambda d: [F.pmod("change_id", F.lit(2)) == k for k in (0, 1)]
+    s = S.folder_stream(spark, S.arrivals(shown, f"{root}/s", halves(shown)))
+    v = S.folder_stream(spark, S.arrivals(e.where(vote).select("change_id", "user_id", "at"), f"{root}/v", halves(e)))
+    found = S.drained(S.voted(s, v, late="3650 days"), "append", spark)
+    return found.groupBy("change_id").agg(F.count("*").alias("votes"))
 
 
 @query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n, count(*) FILTER (WHERE late) AS late FROM (SELECT ts, ts < max(ts) OVER (ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - INTERVAL 1 HOUR AS late FROM events) q GROUP BY 1")
@@ -459,5 +550,5 @@ def q_op_json_vocabulary(spark, sf_dir):
 @query(sql("SELECT a.s, count(*) AS pairs FROM mcat a JOIN mcat b ON a.s = b.s AND a.o < b.o WHERE a.p = 'instance_of' AND b.p = 'instance_of' GROUP BY a.s", "mcat"))
 def q_op_self_pairs(spark, sf_dir):
     """Pairs of classes of one individual, counted from group sizes rather than made."""
-    n = D.master_catalog(spark, sf_dir, terms_only=True).where(INSTANCE).distinct().groupBy("s").agg(F.count("*").alias("k"))
+    n = catalogs(spark, sf_dir)[0].where(INSTANCE).distinct().groupBy("s").agg(F.count("*").alias("k"))
     return n.where("k > 1").select("s", (F.col("k") * (F.col("k") - 1) / 2).cast("bigint").alias("pairs"))

@@ -56,12 +56,15 @@ WITH noun AS (SELECT n, row_number() OVER (ORDER BY n) - 1 AS i FROM (SELECT DIS
 typ AS (SELECT t, row_number() OVER (ORDER BY t) - 1 AS i, count(*) OVER () AS c FROM (SELECT DISTINCT p_type AS t FROM {part}) q),
 raw AS (
     SELECT 'x-' || s AS s, p, 'x-' || o AS o, (length(s) * 37 + length(o) * 11) % 100 AS c FROM {master} WHERE p = 'sub_class_of' AND o <> 'class:Supplier'
-    UNION ALL SELECT 'x-part:' || CAST(p_partkey AS STRING), 'instance_of', 'x-type:' || p_type, p_partkey * 37 % 100 FROM {part} WHERE p_partkey % 2 = 0
-    UNION ALL SELECT 'x-part:' || CAST(p_partkey AS STRING), 'instance_of', 'x-class:' || p_name, p_partkey * 41 % 100 FROM {part} WHERE p_partkey % 2 = 0
+    UNION ALL SELECT 'x-part:' || CAST(p_partkey AS STRING), 'instance_of', 'x-type:' || p_type, p_partkey * 37 % 100 FROM {part}
+    UNION ALL SELECT 'x-part:' || CAST(p_partkey AS STRING), 'instance_of', 'x-class:' || p_name, p_partkey * 41 % 100 FROM {part}
     UNION ALL SELECT 'x-class:' || n, 'sub_class_of', 'x-class:blue ' || n, 30 + i FROM noun WHERE i IN (0, 5)
     UNION ALL SELECT 'x-part:' || CAST(p_partkey AS STRING), 'instance_of', 'x-type:' || b.t, p_partkey * 37 % 100 FROM {part} JOIN typ a ON a.t = p_type JOIN typ b ON b.i = (a.i + 1) % a.c WHERE p_partkey % 7 = 0
     UNION ALL SELECT 'x-type:' || a.t, 'sub_class_of', 'x-type:' || b.t, 50 + a.i FROM typ a JOIN typ b ON b.i = a.i + 1 WHERE a.i % 3 = 0
     UNION ALL SELECT 'x-class:titanium ' || n, 'sub_class_of', 'x-class:' || n, 60 + i FROM noun
+    UNION ALL SELECT 'x-class:titanium ' || n, 'x-prop:shipped_by', 'x-class:Carrier', 45 + i FROM noun
+    UNION ALL SELECT 'x-sample:' || n, 'instance_of', 'x-class:Part', 20 + i FROM noun
+    UNION ALL SELECT 'x-sample:' || n, 'x-prop:quickly_shipped_by', 'x-supplier:1', 35 + i FROM noun
     UNION ALL SELECT 'x-gadget:' || CAST(p_partkey AS STRING), 'x-prop:shipped_by', 'x-supplier:' || CAST(p_partkey % 10 + 1 AS STRING), p_partkey % 100 FROM {part} WHERE p_partkey % 40 = 3
 )
 SELECT s, p, o, max(c) / 100.0D AS confidence FROM raw GROUP BY s, p, o
@@ -112,6 +115,11 @@ TERM_MARKS = ("'sub_class_of'", "'disjoint_with'")
 PART_MARKS = ("SELECT 'part:'", "SELECT DISTINCT 'part:'", "'instance_of', 'class:Supplier'")
 
 
+def entities_of(spark: SparkSession, triples: DataFrame, external: bool = False) -> DataFrame:
+    """(id, kind, label) of all that the triples name."""
+    return _run(spark, "", EXTERNAL_ENTITIES, external=triples) if external else _run(spark, "", ENTITIES, master=triples)
+
+
 def master_triples(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _run(spark, sf_dir, MASTER)
 
