@@ -405,7 +405,7 @@ def q_op_ntriples_roundtrip(spark, sf_dir):
     return formats.read_ntriples(spark, path)
 
 
-@query(sql("SELECT DISTINCT s, p, o FROM mcat WHERE p = 'sub_class_of'", "mcat"))
+@query(sql(f"SELECT DISTINCT s, p, o FROM mcat WHERE p IN ({', '.join(repr(p) for p in formats.ELEMENTS)})", "mcat"))
 def q_op_xml_roundtrip(spark, sf_dir):
     path = f"{scratch_root(spark)}/xml-{uuid.uuid4().hex}"
     formats.write_xml(catalogs(spark, sf_dir)[0].axioms, path)

@@ -30,15 +30,27 @@ def read_ntriples(spark: SparkSession, path: str) -> DataFrame:
     return rows.select(*[strip(c).alias(c) for c in ("s", "p", "o")])
 
 
-XML = "_about string, label string, subClassOf array<struct<_VALUE: string, _resource: string>>"
+#: Elements of the schema's axioms.
+ELEMENTS = {
+    "sub_class_of": "subClassOf", "instance_of": "type", "disjoint_with": "disjointWith", "sub_property_of": "subPropertyOf", "equivalent_class": "equivalentClass",
+    "same_as": "sameAs", "equivalent_property": "equivalentProperty", "domain": "domain", "range": "range",
+}
+XML = "_about string, label string, " + ", ".join(f"{e} array<struct<_VALUE: string, _resource: string>>" for e in ELEMENTS.values())
 
 
 def write_xml(triples: DataFrame, path: str) -> None:
-    """Class hierarchies as RDF/XML elements: one row tag for each class with its super-classes."""
-    rows = triples.where("p = 'sub_class_of'").groupBy("s").agg(F.array_sort(F.collect_set("o")).alias("up"))
-    rows.select(F.col("s").alias("_about"), F.transform("up", lambda u: F.struct(u.alias("_resource"))).alias("subClassOf")).write.format("xml").option("rowTag", "Class").option("rootTag", "RDF").save(path)
+    """The schema and the typings as RDF/XML: a description for each subject, an element for each axiom."""
+    rows = triples.where(F.col("p").isin(*ELEMENTS)).groupBy("s").agg(*[F.array_sort(F.collect_set(F.when(F.col("p") == p, F.struct(F.col("o").alias("_resource"))))).alias(e) for p, e in ELEMENTS.items()])
+    rows.withColumnRenamed("s", "_about").write.format("xml").option("rowTag", "Description").option("rootTag", "RDF").save(path)
 
 
 def read_xml(spark: SparkSession, path: str) -> DataFrame:
-    rows = spark.read.format("xml").option("rowTag", "Class").schema(XML).load(path)
-    return rows.select(F.col("_about").alias("s"), F.lit("sub_class_of").alias("p"), F.explode("subClassOf._resource").alias("o"))
+    """(s, p, o) of what `ELEMENTS` names; other elements are left out."""
+    rows = spark.read.format("xml").option("rowTag", "Description").schema(XML).load(path)
+
+    def of(p: str, e: str):
+        return F.transform(e, lambda x: F.struct(F.lit(p).alias("p"), x["_resource"].alias("o")))
+
+    none = F.array().cast("array<struct<p:string,o:string>>")
+    found = F.flatten(F.array(*[F.coalesce(of(p, e), none) for p, e in ELEMENTS.items()]))
+    return rows.select(F.col("_about").alias("s"), F.explode(found).alias("x")).select("s", "x.p", "x.o").where("o is not null")

@@ -144,7 +144,8 @@ def watched(events: DataFrame, width: int = 24, sigmas: float = 3.0, late: str =
         state.update((list(opened), list(opened.values()), [h for h, _ in closed], [n for _, n in closed]))
         if opened:
             state.setTimeoutTimestamp(max((min(opened) + 1) * hour_ms, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame(found, columns=["hour", "event_type", "n", "mean", "sd"])
+        if found:
+            yield pd.DataFrame(found, columns=["hour", "event_type", "n", "mean", "sd"])
 
     held = "opened array<bigint>, opened_n array<bigint>, closed array<bigint>, closed_n array<bigint>"
     rows = timed(events).select("event_type", "at").withWatermark("at", late)

@@ -187,6 +187,90 @@ def test_repair_keeps_the_master_and_removes_the_weakest(spark):
     assert total == log.count()
 
 
+def conflicts_of(axioms):
+    """Minimal conflicting sets of a small ontology, by trying all paths and cycles."""
+    edges = [a for a in axioms if a[1] == "sub_class_of"]
+
+    def paths(x, y):
+        if x == y:
+            yield frozenset()
+        todo = [(x, (x,), frozenset())]
+        while todo:
+            at, seen, used = todo.pop()
+            for e in edges:
+                if e[0] == at and e not in used:
+                    if e[2] == y:
+                        yield used | {e}
+                    if e[2] not in seen:
+                        todo.append((e[2], (*seen, e[2]), used | {e}))
+
+    sets = [p for c in {e[0] for e in edges} for p in paths(c, c) if p]
+    types = [a for a in axioms if a[1] == "instance_of"]
+    for d in (a for a in axioms if a[1] == "disjoint_with"):
+        sets += [p | {d} for x, y in ((d[0], d[2]), (d[2], d[0])) for p in paths(x, y) if p]
+        sets += [{d, t, u} | p | q for t in types for u in types if t[0] == u[0] for p in paths(t[2], d[0]) for q in paths(u[2], d[2])]
+    return sets
+
+
+def test_repair_equals_taking_the_weakest_one_by_one(spark):
+    """Axioms in order, the least confident first: each that is still in a conflicting set goes."""
+    for seed in range(4):
+        rng = random.Random(seed)
+        names = "abcdefg"
+        rows = {}
+        for _ in range(13):
+            rows[rng.choice(names), "sub_class_of", rng.choice(names)] = None
+        for _ in range(3):
+            rows[(*rng.sample(names, 2),)[0], "disjoint_with", rng.choice(names)] = None
+        for _ in range(6):
+            rows[rng.choice("xy"), "instance_of", rng.choice(names)] = None
+        axioms = [(*k, "master", None) if rng.random() < 0.25 else (*k, "learned", rng.choice([None, 0.2, 0.4, 0.4, 0.9])) for k in rows if k[1] != "disjoint_with" or k[0] != k[2]]
+        left = {a[:3] for a in axioms}
+        sets = conflicts_of(left)
+        for a in sorted((a for a in axioms if a[3] == "learned"), key=lambda a: (a[4] is not None, a[4] or 0, a[:3])):
+            if any(a[:3] in s and s <= left for s in sets):
+                left.discard(a[:3])
+        fixed, log = repair.resolve(onto(spark, axioms, {"x": "individual", "y": "individual"}))
+        assert triples(fixed.axioms) == left
+        removed = {x for r in log.collect() for x in r.removed}
+        assert removed == {" ".join(a[:3]) for a in axioms} - {" ".join(k) for k in left}
+        stays = any(s <= left for s in sets)
+        assert stays == (log.where("resolution = 'kept_master_only'").count() > 0)
+
+
+def test_a_long_ring_needs_no_rounds(spark):
+    n = 120
+    rows = [(f"c{i}", "sub_class_of", f"c{(i + 1) % n}", "learned", round(0.2 + (i * 37 % n) / 200, 4)) for i in range(n)]
+    rows += [(f"c{(i + 1) % n}", "sub_class_of", f"c{i}", "learned", 0.1) for i in range(n)]
+    fixed, log = repair.resolve(onto(spark, rows))
+    assert fixed.axioms.count() == n - 1 and repair.find(fixed).isEmpty() and log.count() == 1
+    assert triples(onto(spark, rows).axioms) - triples(fixed.axioms) == {(a, p, b) for a, p, b, _, c in rows if c == 0.1} | {("c0", "sub_class_of", "c1")}
+
+
+def test_string_keys_lose_no_pair(spark):
+    rng = random.Random(5)
+    words = ["form", "from", "ct", "ctscan", "a", "ba", "aa", "abcabc", "martha", "marhta"] + ["".join(rng.choice("abcd") for _ in range(rng.randrange(1, 9))) for _ in range(50)]
+    left, right = [(f"l{i}", "class", w) for i, w in enumerate(words)], [(f"m{i}", "class", w) for i, w in enumerate(words[::-1])]
+    l, r = spark.createDataFrame(left, ENTITY), spark.createDataFrame(right, ENTITY)
+    got = {(x.e_l, x.e_m) for x in align.string_sim(l, r, "jaro_winkler", 0.85).collect()}
+    assert got == {(a[0], b[0]) for a in left for b in right if jaro_winkler_of(a[2], b[2]) >= 0.85}
+    got = {(x.e_l, x.e_m): x.strength for x in align.string_sim(l, r, "containment").collect()}
+    assert got == {(a[0], b[0]): round(min(len(a[2]), len(b[2])) / max(len(a[2]), len(b[2])), 6) for a in left for b in right if a[2] in b[2] or b[2] in a[2]}
+    many = [(f"x{i}", "class", " ".join(rng.sample(["red", "blue", "bolt", "ring", "cap", "old", "new"], rng.randrange(1, 5)))) for i in range(40)]
+    both = spark.createDataFrame(many, ENTITY)
+    sim = lambda a, b: len(set(a.split()) & set(b.split())) / len(set(a.split()) | set(b.split()))
+    for least in (0.0, 0.5, 0.75):
+        got = {(x.e_l, x.e_m) for x in align.string_sim(both, both, "jaccard", least).collect()}
+        assert got == {(a[0], b[0]) for a in many for b in many if sim(a[2], b[2]) > 0 and sim(a[2], b[2]) >= least}
+    with pytest.raises(ValueError):
+        align.string_sim(l, r, "jaro_winkler", 0.5)
+
+
+def test_equal_vectors_in_order_of_ids(spark):
+    v = spark.createDataFrame([(5, [1.0, 0.0]), (9, [1.0, 0.0]), (3, [1.0, 0.0]), (1, [0.0, 1.0])], "id bigint, vec array<double>")
+    assert [r.e_m for r in align.vector_sim(v.where("id = 9"), v, k=1).collect()] == [3]
+
+
 def test_repair_favours_what_the_user_wants(spark):
     o = onto(spark, [("a", "sub_class_of", "b"), ("b", "sub_class_of", "a", "learned", 0.5)])
     favour = spark.createDataFrame([("b", "sub_class_of", "a")], "s string, p string, o string")
@@ -198,6 +282,14 @@ def test_asserted_detection_sees_less(spark):
     assert repair.find_disjoint_subsumption(o, "asserted").count() == 0 and repair.find_disjoint_subsumption(o).count() == 3
 
 
+def test_xml_holds_the_whole_schema(spark, tmp_path):
+    from ontomerge.sources import formats
+
+    rows = [("a", p, "b c") for p in formats.ELEMENTS] + [("a", "sub_class_of", "d"), ("i", "instance_of", "a"), ("i", "knows", "j")]
+    formats.write_xml(spark.createDataFrame(rows, "s string, p string, o string"), f"file://{tmp_path}/x")
+    assert triples(formats.read_xml(spark, f"file://{tmp_path}/x")) == set(rows) - {("i", "knows", "j")}
+
+
 # the worked example
 
 
@@ -334,9 +426,45 @@ def test_pipeline_options(spark):
 
 def test_learning(spark):
     docs = spark.createDataFrame([(1, "en", "Widget is a gadget. Widget is a gadget.\nTower of stone"), (2, "en", "Widget is gadget"), (3, "de", "Widget is a gadget"), (4, "en", None), (5, "en", "Maria is the queen")], "doc_id int, lang string, text string")
-    assert {tuple(r) for r in learn.subclass_patterns(docs).collect()} == {("widget", "gadget", 2, 0.5)}
+    assert {tuple(r) for r in learn.subclass_patterns(docs, "en").collect()} == {("widget", "gadget", 2, 0.5)} and learn.subclass_patterns(docs).first().support == 3
     assert {r.x for r in learn.instance_patterns(docs).collect()} == {"maria"}
     assert {(r.x, r.link, r.y) for r in learn.relations(docs).collect()} == {("tower", "of", "stone")}
     with pytest.raises(ValueError):
         learn.concepts(docs, "other")
     assert learn.learn(docs, learn.LearnConfig(min_docs=1)).axioms.count() == 3
+
+
+def test_learning_reads_every_language(spark):
+    docs = spark.createDataFrame([(1, "Widget ist ein Objekt.", "de"), (2, "größe von häuser", "de"), (3, "maison est une chose", "fr"), (4, "flores con agua clara; flores con aguas", "es")], "doc_id bigint, text string, lang string")
+    assert {(r.x, r.y) for r in learn.subclass_patterns(docs).collect()} == {("widget", "objekt"), ("maison", "chose")}
+    assert {(r.x, r.link, r.y) for r in learn.relations(docs).collect()} == {("größe", "von", "häuser"), ("flores", "con", "aguas")}
+    halves = learn.supports(docs.where("doc_id < 3")).unionByName(learn.supports(docs.where("doc_id >= 3")))
+    assert triples(learn.from_supports(halves).axioms) == triples(learn.from_supports(learn.supports(docs)).axioms)
+
+
+def test_continuous_integration_ends_as_one_batch(spark, tmp_path):
+    from ontomerge.streaming import streams as S
+
+    m, _, _ = I.worked_example(spark)
+    docs = spark.createDataFrame([(i, f"scanner number{chr(97 + i)} of disease. dysfunction is a disease. disease is a dysfunction") for i in range(6)], "doc_id bigint, text string")
+    folder = S.arrivals(docs, f"file://{tmp_path}/in", [F.col("doc_id") % 3 == k for k in range(3)])
+    opts = I.Options(methods=("equal",), strategy="identity", preferred=("disease",))
+    out = S.integrate_stream(spark, S.folder_stream(spark, folder), m, opts)
+    whole = I.integrate(m, learn.from_supports(learn.supports(docs)), opts).ranked
+    rows = lambda d: sorted(tuple(r) for r in d.select("rnk", "s", "p", "o", "score").collect())
+    assert rows(out.where("batch = 2")) == rows(whole) and rows(out.where("batch = 0")) != rows(whole) and rows(whole)
+
+
+def test_surveillance_with_state_is_the_batch_form(spark, tmp_path):
+    from ontomerge.streaming import streams as S
+
+    rng = random.Random(3)
+    rows = [(h * 3600 + rng.randrange(3600), k) for h in range(60) for k in ("a", "b") for _ in range(rng.randrange(1, 4) + (30 if h % 20 == 19 else 0))]
+    events = spark.createDataFrame(rows, "t bigint, event_type string").select(F.timestamp_seconds("t").alias("ts"), "event_type")
+    late = spark.createDataFrame([(70 * 3600, "z")], "t bigint, event_type string").select(F.timestamp_seconds("t").alias("ts"), "event_type")
+    hour = F.floor(F.unix_timestamp("ts") / 3600)
+    folder = S.arrivals(events.unionByName(late), f"file://{tmp_path}/in", [hour.between(a, b) for a, b in ((0, 13), (14, 30), (31, 59), (60, 99))])
+    got = S.drained(S.watched(S.folder_stream(spark, folder), 12, 2.0), "append", spark).drop("batch")
+    counts = events.groupBy(F.date_trunc("hour", "ts").alias("hour"), "event_type").agg(F.count("*").alias("n"))
+    want = S.outbreaks(counts, 12, 2.0)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() >= 4
