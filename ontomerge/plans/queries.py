@@ -203,7 +203,21 @@ def q_metrics(spark, sf_dir):
     return metrics.metrics(catalogs(spark, sf_dir)[0])
 
 
-@query()
+STRUCTURE = {
+    "eedge": "SELECT DISTINCT s, o FROM external WHERE p = 'sub_class_of'",
+    "eup(a, b)": "SELECT s, o FROM eedge UNION SELECT eup.a, eedge.o FROM eup JOIN eedge ON eedge.s = eup.b",
+    "efree": "SELECT s, o FROM eedge WHERE (o, s) NOT IN (SELECT (a, b) FROM eup) AND s <> o",
+    "edeep(x, d)": "SELECT s, 1 FROM efree UNION SELECT e.s, d + 1 FROM edeep JOIN efree e ON e.o = edeep.x",
+    "mdeep(x, d)": "SELECT s, 1 FROM medge UNION SELECT e.s, d + 1 FROM mdeep JOIN medge e ON e.o = mdeep.x",
+    "shape": """SELECT 'master' AS audience, (SELECT max(d) FROM mdeep) AS depth, (SELECT count(*) / count(DISTINCT o) FROM medge) AS branching, (SELECT count(DISTINCT s) FROM mcat WHERE p = 'instance_of') AS individuals,
+        count(*) FILTER (WHERE kind = 'class') AS classes, count(*) FILTER (WHERE kind = 'property') AS properties FROM ment
+        UNION ALL SELECT 'external', (SELECT coalesce(max(d), 0) FROM edeep), (SELECT count(*) / count(DISTINCT o) FROM eedge), (SELECT count(DISTINCT s) FROM external WHERE p = 'instance_of'),
+        count(*) FILTER (WHERE kind = 'class'), count(*) FILTER (WHERE kind = 'property') FROM lent""",
+}
+
+
+@query(sql("""SELECT audience, CASE WHEN poor AND many THEN 'T > E > IS > ES > S' WHEN poor THEN 'T > IS > ES > E > S' WHEN many THEN 'E > T > IS > ES > S' ELSE 'ES > T > IS > E > S' END AS grounds
+    FROM (SELECT audience, depth < 2 OR branching < 1.5 AS poor, individuals / classes >= 5 AS many FROM shape) q""", "medge", **STRUCTURE))
 def q_preferences(spark, sf_dir):
     m, e = catalogs(spark, sf_dir)
     return spark.createDataFrame([(p.audience, " > ".join(p.order)) for p in (metrics.preferences(m, "master"), metrics.preferences(e, "external"))], "audience string, grounds string")
@@ -344,11 +358,14 @@ def _candidates(spark, sf_dir):
     return stored(align.discover(e, m, ("equal", "edit", "jaccard", "extensional", "head")), "candidates")
 
 
-@query(sql(f"""SELECT e_l, e_m, kind, 'equiv' AS relation, 'equal' AS method, 'T' AS ground, 1.0::DOUBLE AS strength FROM eq
+UNITED = f"""SELECT e_l, e_m, kind, 'equiv' AS relation, 'equal' AS method, 'T' AS ground, 1.0::DOUBLE AS strength FROM eq
     UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'edit', 'T', round(1 - levenshtein(l.squash, m.squash) / {LONGER}, 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND levenshtein(l.squash, m.squash) <= 2
     UNION ALL SELECT l.id, m.id, l.kind, 'equiv', 'jaccard', 'T', round(len(list_intersect(l.toks, m.toks)) / len(list_distinct(list_concat(l.toks, m.toks))), 6) FROM ll l JOIN ml m ON {TERM_KINDS} AND len(list_intersect(l.toks, m.toks)) > 0
     UNION ALL SELECT e_l, e_m, 'class', 'equiv', 'extensional', 'E', round({JACC}, 6) FROM both_
-    UNION ALL SELECT l.id, m.id, l.kind, CASE l.kind WHEN 'class' THEN 'sub' WHEN 'property' THEN 'sub' ELSE 'instance' END, 'head', 'T', 0.8 FROM ({HEADED}) l JOIN ml m ON m.kind = {HEAD_KIND} AND m.norm = l.t""", "eq", **EXT))
+    UNION ALL SELECT l.id, m.id, l.kind, CASE l.kind WHEN 'class' THEN 'sub' WHEN 'property' THEN 'sub' ELSE 'instance' END, 'head', 'T', 0.8 FROM ({HEADED}) l JOIN ml m ON m.kind = {HEAD_KIND} AND m.norm = l.t"""
+
+
+@query(sql(UNITED, "eq", **EXT))
 def q_align_union(spark, sf_dir):
     return _candidates(spark, sf_dir)
 
@@ -370,15 +387,21 @@ CAND = {
 }
 
 
-def _argued(where: str = "true") -> str:
-    def verdict(order: str) -> str:
-        best = lambda c: f"coalesce(list_min(list_transform({c}, lambda g: instr('{order}', ' ' || g || ' '))), 99)"
-        return f"CASE WHEN {best('pro')} < {best('con')} THEN 1 WHEN {best('con')} < {best('pro')} THEN -1 WHEN len(pro) = 0 THEN -1 ELSE 0 END"
+def _verdict(order: str) -> str:
+    best = lambda c: f"coalesce(list_min(list_transform({c}, lambda g: instr('{order}', ' ' || g || ' '))), 99)"
+    return f"CASE WHEN {best('pro')} < {best('con')} THEN 1 WHEN {best('con')} < {best('pro')} THEN -1 WHEN len(pro) = 0 THEN -1 ELSE 0 END"
 
-    v = f"v AS (SELECT *, {verdict(' T IS ES E S ')} AS a, {verdict(' E T IS ES S ')} AS b FROM sides)"
-    status = "CASE WHEN a = 1 AND b = 1 THEN 'agreed' WHEN a >= 0 AND b >= 0 THEN 'agreeable' WHEN a >= 0 OR b >= 0 THEN 'subjective' ELSE 'rejected' END"
-    base = sql("", "eq", **CAND).rstrip()
-    return f"{base}, {v} SELECT * FROM (SELECT e_l, e_m, kind, relation, round(strength, 6) AS strength, {status} AS status FROM v) q WHERE {where}"
+
+STATUS = "CASE WHEN a = 1 AND b = 1 THEN 'agreed' WHEN a >= 0 AND b >= 0 THEN 'agreeable' WHEN a >= 0 OR b >= 0 THEN 'subjective' ELSE 'rejected' END"
+ARGUED = {
+    **CAND,
+    "v": f"SELECT *, {_verdict(' T IS ES E S ')} AS a, {_verdict(' E T IS ES S ')} AS b FROM sides",
+    "argued": f"SELECT e_l, e_m, kind, relation, round(strength, 6) AS strength, {STATUS} AS status FROM v",
+}
+
+
+def _argued(where: str = "true") -> str:
+    return sql(f"SELECT * FROM argued WHERE {where}", "eq", **ARGUED)
 
 
 @query(sql("SELECT e_l, e_m, kind, relation, max(strength) AS strength, 'agreed' AS status FROM cand GROUP BY ALL", "eq", **CAND))
@@ -399,12 +422,26 @@ def q_negotiate_agreeable(spark, sf_dir):
     return negotiate.accepted(negotiate.argue(_candidates(spark, sf_dir), AUDIENCES), "agreeable").select("e_l", "e_m", "kind", "relation", "strength", "status")
 
 
-@query()
+SIGN = "CASE WHEN strength >= 0.6 THEN 1 WHEN strength < 0.3 THEN -1 ELSE 0 END"
+WHY = "method || ' gives ' || round(strength::DECIMAL(18, 6), 2)::DOUBLE"
+
+
+@query(sql("""SELECT e_l, e_m, kind, relation, '[' || string_agg('{"ground":"' || ground || '","sign":' || sign || ',"strength":' || strength || ',"why":"' || why || '"}', ',' ORDER BY strength DESC, ground, sign, why) || ']' AS reasons
+    FROM why GROUP BY e_l, e_m, kind, relation""", "eq", **EXT, united=UNITED, why=f"SELECT DISTINCT e_l, e_m, kind, relation, ground, {SIGN} AS sign, strength, {WHY} AS why FROM united"))
 def q_justifications(spark, sf_dir):
     return negotiate.justifications(_candidates(spark, sf_dir)).select("e_l", "e_m", "kind", "relation", F.to_json("reasons").alias("reasons"))
 
 
-@query()
+IN_ORDER = "ORDER BY strength DESC, e_l, e_m"
+ROUND = f"SELECT *, row_number() OVER (PARTITION BY e_l {IN_ORDER}) = 1 AND row_number() OVER (PARTITION BY e_m {IN_ORDER}) = 1 AS c FROM rest WHERE NOT done"
+CHOSEN = {
+    **ARGUED,
+    "rest(e_l, e_m, kind, relation, strength, status, done)": f"""SELECT *, false FROM argued WHERE status <> 'rejected' AND relation = 'equiv'
+        UNION ALL SELECT e_l, e_m, kind, relation, strength, status, c FROM (SELECT *, bool_or(c) OVER (PARTITION BY e_l) OR bool_or(c) OVER (PARTITION BY e_m) AS taken FROM ({ROUND}) q) r WHERE c OR NOT taken""",
+}
+
+
+@query(sql("SELECT e_l, e_m, kind, relation, strength, status FROM rest WHERE done UNION ALL SELECT * FROM argued WHERE status <> 'rejected' AND relation <> 'equiv'", "eq", **CHOSEN))
 def q_one_to_one(spark, sf_dir):
     return negotiate.one_to_one(stored(negotiate.accepted(q_negotiate_argue(spark, sf_dir), "subjective"), "settled"))
 
@@ -554,6 +591,27 @@ def q_resolve(spark, sf_dir):
     return repair.resolve(merged_catalog(spark, sf_dir)[1])[0].axioms.withColumn("confidence", rounded())
 
 
+SET = "JOIN rch q ON q.a = {x} JOIN we ON we.s = q.b JOIN rch r ON r.a = we.o AND r.b = {y}"
+LOG = {
+    **CUT,
+    "ring": "SELECT u.a AS x, 'ring ' || min(u.b) AS key FROM best u JOIN best w ON w.a = u.b AND w.b = u.a GROUP BY u.a",
+    "way": f"SELECT DISTINCT g.c, g.d, we.s, we.o FROM (SELECT DISTINCT c, d FROM gu WHERE c <> d) g {SET.format(x='g.c', y='g.d')}",
+    "met": f"""SELECT 'subclass_cycle' AS kind, key, we.s, 'sub_class_of' AS p, we.o FROM we JOIN best ON a = we.o AND b = we.s JOIN ring ON ring.x = we.s
+        UNION SELECT 'disjoint_subsumption', l.s || ' | ' || l.o, we.s, 'sub_class_of', we.o FROM lies l {SET.format(x="l.x", y="l.y")}
+        UNION SELECT 'disjoint_subsumption', s || ' | ' || o, s, 'disjoint_with', o FROM lies
+        UNION SELECT 'disjoint_instance', k.i || ' | ' || k.s || ' | ' || k.o, k.i, 'instance_of', ty.c FROM cl k JOIN ty ON ty.i = k.i AND ty.d IN (k.s, k.o)
+        UNION SELECT 'disjoint_instance', k.i || ' | ' || k.s || ' | ' || k.o, w.s, 'sub_class_of', w.o FROM cl k JOIN ty ON ty.i = k.i AND ty.d IN (k.s, k.o) JOIN way w ON w.c = ty.c AND w.d = ty.d
+        UNION SELECT 'disjoint_instance', i || ' | ' || s || ' | ' || o, s, 'disjoint_with', o FROM cl""",
+    "cutting": "SELECT kind, key, string_agg(s || ' ' || p || ' ' || o, '; ' ORDER BY s || ' ' || p || ' ' || o) AS removed, min(confidence) AS confidence FROM met JOIN gone USING (s, p, o) JOIN merged USING (s, p, o) GROUP BY kind, key",
+    "staying": f"""SELECT DISTINCT 'subclass_cycle' AS kind, key FROM we JOIN best ON a = we.o AND b = we.s JOIN ring ON ring.x = we.s WHERE we.w = {TOP} AND (we.s = we.o OR best.w = {TOP})
+        UNION SELECT 'disjoint_subsumption', s || ' | ' || o FROM lies WHERE least(wd, wp) = {TOP}
+        UNION SELECT 'disjoint_instance', i || ' | ' || s || ' | ' || o FROM cl WHERE least(wd, vs, vo) = {TOP}""",
+    "log": """SELECT kind, key, 'learned_removed' AS resolution, 'dropped: ' || removed || ' (confidence ' || coalesce(printf('%.2f', confidence), 'unknown') || ')' AS done FROM cutting
+        UNION ALL SELECT kind, key, 'kept_master_only', 'all statements are the master''s, nothing was changed' FROM staying""",
+}
+SAYING = "CASE kind WHEN 'subclass_cycle' THEN 'These classes lie below each other in a circle' WHEN 'disjoint_subsumption' THEN 'Two classes are declared disjoint although one lies below the other' ELSE 'Something belongs to two classes that are declared disjoint' END"
+
+
 @query()
 def q_user_override(spark, sf_dir):
     """The user wants learned class edges between part types kept: what goes instead."""
@@ -576,12 +634,12 @@ def q_recheck(spark, sf_dir):
     return I.merged_and_repaired(m, e, bridge, I.Options(recheck=True))[1].axioms.select("s", "p", "o", "origin")
 
 
-@query()
+@query(sql(f"SELECT kind, key, resolution, {SAYING} || ' [' || key || ']: ' || done || '.' AS message FROM log", "merged", **LOG))
 def q_conflict_log(spark, sf_dir):
     return repair.explain(repair.resolve(merged_catalog(spark, sf_dir)[1])[1]).select("kind", "key", "resolution", "message")
 
 
-@query()
+@query(sql("SELECT kind, count(*) AS found, count(*) FILTER (WHERE resolution = 'learned_removed') AS resolved, count(*) FILTER (WHERE resolution <> 'learned_removed') AS kept FROM log GROUP BY kind", "merged", **LOG))
 def q_conflict_summary(spark, sf_dir):
     return metrics.conflict_summary(repair.resolve(merged_catalog(spark, sf_dir)[1])[1])
 
@@ -760,7 +818,9 @@ def q_accept_commit(spark, sf_dir):
     return store.log().select("version", "n_axioms", "n_added", "n_removed")
 
 
-@query()
+@query(sql("""SELECT metric, value::DOUBLE AS value, low::DOUBLE AS low, high::DOUBLE AS high, value BETWEEN low AND high AS passed FROM (
+    SELECT 'depth' AS metric, depth::DOUBLE AS value, 1 AS low, 10 AS high FROM shape WHERE audience = 'external' UNION ALL SELECT 'branching', round(branching, 6), 1, 50 FROM shape WHERE audience = 'external'
+    UNION ALL SELECT 'prop_ratio', round(properties / classes, 6), 0, 1 FROM shape WHERE audience = 'external') q""", "medge", **STRUCTURE))
 def q_gate(spark, sf_dir):
     return metrics.gate(D.external_catalog(spark, sf_dir), {"depth": (1, 10), "branching": (1, 50), "prop_ratio": (0, 1)})
 

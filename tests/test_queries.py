@@ -14,7 +14,7 @@ import __spark_entry__ as entry
 
 ROOT = Path(__file__).resolve().parent.parent
 SF = "/root/testdata/sf0.001"
-CHECKED = ("q_external_triples", "q_concepts_entropy", "q_relations", "q_learned_pages", "q_metrics", "q_align_edit", "q_align_extensional", "q_align_structural", "q_negotiate_argue", "q_merge_master", "q_cycles", "q_disjoint_inst", "q_augment_inst", "q_rank", "q_suggestions", "q_votes", "q_placement", "q_w8_by_class", "q_w9_surveillance", "q_stream_tumbling", "q_stream_learn", "q_op_asof", "q_asof_version", "q_op_xml_roundtrip", "q_op_ntriples_roundtrip")
+CHECKED = ("q_external_triples", "q_concepts_entropy", "q_relations", "q_learned_pages", "q_metrics", "q_preferences", "q_gate", "q_align_edit", "q_align_extensional", "q_align_structural", "q_negotiate_argue", "q_one_to_one", "q_justifications", "q_merge_master", "q_cycles", "q_disjoint_inst", "q_conflict_log", "q_conflict_summary", "q_augment_inst", "q_rank", "q_suggestions", "q_votes", "q_placement", "q_w8_by_class", "q_w9_surveillance", "q_stream_tumbling", "q_stream_learn", "q_op_asof", "q_asof_version", "q_op_xml_roundtrip", "q_op_ntriples_roundtrip")
 
 
 @pytest.fixture(scope="module")
