@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ontomerge.model import INSTANCE, SUB_CLASS, Ontology
 from ontomerge.operators import reason
 from ontomerge.operators.negotiate import Preferences, derive_preferences
-from ontomerge.store import stored
+from ontomerge.store import dropped, stored
 
 
 def depth(onto: Ontology, max_rounds: int = 200) -> int:
@@ -21,7 +21,8 @@ def depth(onto: Ontology, max_rounds: int = 200) -> int:
     for level in range(max_rounds):
         if rest.isEmpty():
             return level
-        rest = stored(rest.join(rest.select(F.col("o").alias("s")).distinct(), "s", "left_semi"), "edges")
+        past, rest = rest, stored(rest.join(rest.select(F.col("o").alias("s")).distinct(), "s", "left_semi"), "edges")
+        dropped(past)
     raise RuntimeError(f"deeper than {max_rounds}")
 
 

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ontomerge.model import GROUNDS
-from ontomerge.store import stored
+from ontomerge.store import dropped, stored
 
 KEY = ["e_l", "e_m", "kind", "relation"]
 
@@ -117,7 +117,8 @@ def one_to_one(agreed: DataFrame, max_rounds: int = 50) -> DataFrame:
         ranked = rest.withColumn("a", F.row_number().over(Window.partitionBy("e_l").orderBy(*order))).withColumn("b", F.row_number().over(Window.partitionBy("e_m").orderBy(*order)))
         chosen = stored(ranked.where("a = 1 and b = 1").drop("a", "b"), "chosen")
         out = out.unionByName(chosen)
-        rest = stored(rest.join(chosen.select("e_l"), "e_l", "left_anti").join(chosen.select("e_m"), "e_m", "left_anti"), "rest")
+        past, rest = rest, stored(rest.join(chosen.select("e_l"), "e_l", "left_anti").join(chosen.select("e_m"), "e_m", "left_anti"), "rest")
+        dropped(past)
         if rest.isEmpty():
             return out
     raise RuntimeError(f"no one-to-one choice after {max_rounds} rounds")

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ontomerge.model import DISJOINT, INSTANCE, SUB_CLASS, SUB_PROPERTY, Ontology
-from ontomerge.store import stored
+from ontomerge.store import dropped, stored
 
 
 def closure(edges: DataFrame, mode: str = "frontier", max_rounds: int = 200) -> DataFrame:
@@ -21,10 +21,13 @@ def closure(edges: DataFrame, mode: str = "frontier", max_rounds: int = 200) ->
             grown = fresh.join(step.select(F.col("a").alias("b"), F.col("b").alias("c")), "b").select("a", F.col("c").alias("b"))
         else:
             grown = known.join(known.select(F.col("a").alias("b"), F.col("b").alias("c")), "b").select("a", F.col("c").alias("b"))
-        fresh = stored(grown.distinct().join(known, ["a", "b"], "left_anti"), "fresh")
-        if fresh.isEmpty():
+        new = stored(grown.distinct().join(known, ["a", "b"], "left_anti"), "fresh")
+        if new.isEmpty():
+            dropped(new, fresh, step, keep=(known,))
             return known
-        known = stored(known.unionByName(fresh), "known")
+        past, known = (fresh, known), stored(known.unionByName(new), "known")
+        dropped(*past, keep=(step,))
+        fresh = new
     raise RuntimeError(f"hierarchy deeper than {max_rounds} rounds")
 
 
@@ -40,10 +43,13 @@ def bottlenecks(edges: DataFrame, max_rounds: int = 200) -> DataFrame:
     for _ in range(max_rounds):
         grown = fresh.join(on, "b").groupBy("a", F.col("c").alias("b")).agg(F.max(F.least("w", "w2")).alias("w"))
         better = grown.join(known.withColumnRenamed("w", "old"), ["a", "b"], "left").where("old is null or w > old").select("a", "b", "w")
-        fresh = stored(better, "fresh")
-        if fresh.isEmpty():
+        new = stored(better, "fresh")
+        if new.isEmpty():
+            dropped(new, fresh, step, keep=(known,))
             return known
-        known = stored(known.unionByName(fresh).groupBy("a", "b").agg(F.max("w").alias("w")), "known")
+        past, known = (fresh, known), stored(known.unionByName(new).groupBy("a", "b").agg(F.max("w").alias("w")), "known")
+        dropped(*past, keep=(step,))
+        fresh = new
     raise RuntimeError(f"hierarchy deeper than {max_rounds} rounds")
 
 
@@ -102,7 +108,8 @@ def core(edges: DataFrame, max_rounds: int = 500) -> DataFrame:
     for _ in range(max_rounds):
         inner = rest.select(F.col("s").alias("x")).distinct().join(rest.select(F.col("o").alias("x")).distinct(), "x")
         inner = stored(inner, "inner")
-        rest = stored(rest.join(inner.withColumnRenamed("x", "s"), "s", "left_semi").join(inner.withColumnRenamed("x", "o"), "o", "left_semi"), "core")
+        past, rest = rest, stored(rest.join(inner.withColumnRenamed("x", "s"), "s", "left_semi").join(inner.withColumnRenamed("x", "o"), "o", "left_semi"), "core")
+        dropped(past, inner)
         left = rest.count()
         if left == n:
             return rest

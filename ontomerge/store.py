@@ -30,7 +30,18 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     """Write `df` as Parquet and read it back: what is lost with an executor is recomputed from files, not from the start."""
     path = f"{scratch_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch_path = path
+    return out
+
+
+def dropped(*frames: DataFrame, keep: tuple[DataFrame, ...] = ()) -> None:
+    """Delete the files of frames that `stored` gave, but of those in `keep`. Only for what nothing still to be run reads:
+    what was made of it must itself be stored, so that a lost executor never asks for it again."""
+    for df in frames:
+        if not any(df is k for k in keep):
+            path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._scratch_path)
+            path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def numbered(df: DataFrame, *order: Column) -> DataFrame:
