@@ -50,11 +50,13 @@ def _share(l: DataFrame, m: DataFrame, key_l: Column, key_m: Column) -> DataFram
 
 
 def edit_distance(left: DataFrame, right: DataFrame, max_dist: int = 2, kinds: Sequence[str] | None = TERMS) -> DataFrame:
-    """1 - distance / longer label, up to `max_dist` edits. Sharing a string after deletions loses no such pair."""
+    """1 - distance / longer label, up to `max_dist` edits. Sharing a string after deletions loses no such pair. Each distinct label
+    is looked at once, and pairs too far apart go where they meet, before anything more is shuffled."""
     l, m = _sides(left, right, kinds)
-    pairs = _share(l, m, L.deletions(F.col("squash_l"), max_dist), L.deletions(F.col("squash_m"), max_dist))
+    keys = lambda d, x: d.select("kind", f"squash_{x}").distinct().select("kind", f"squash_{x}", F.explode(L.deletions(F.col(f"squash_{x}"), max_dist)).alias("key"))
     sim = L.edit_similarity(F.col("squash_l"), F.col("squash_m"), max_dist)
-    return _found(pairs.where(sim.isNotNull()), "edit", "T", sim)
+    near = keys(l, "l").join(keys(m, "m"), ["kind", "key"]).where(sim.isNotNull()).select("kind", "squash_l", "squash_m").distinct()
+    return _found(near.join(l, ["kind", "squash_l"]).join(m, ["kind", "squash_m"]), "edit", "T", sim)
 
 
 def _heads(side: DataFrame, x: str, counts: DataFrame, min_sim: float) -> DataFrame:

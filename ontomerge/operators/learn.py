@@ -1,7 +1,8 @@
 """Learning candidate axioms with confidences from documents and pages.
 
-Repeated sentences count once: a first pass over the texts keeps distinct sentences per document, and statistics are
-sums that Spark combines before it shuffles. Patterns are those that occur in running text: "X is a Y", "X of Y",
+Repeated sentences count once. For term statistics a first pass keeps distinct sentences per document; patterns count the
+documents that say so, so they are searched where the texts are read, all in one pass, and only what is found is shuffled.
+Statistics are sums that Spark combines before it shuffles. Patterns are those that occur in running text: "X is a Y", "X of Y",
 "X by Y", "X with Y" and the like in four languages, and head nouns of compounds. Documents of all languages are read.
 """
 
@@ -9,6 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -18,9 +20,11 @@ from ontomerge.model import INSTANCE, SUB_CLASS
 #: Terms: words of five letters and more, in any alphabet.
 TERM = r"\p{L}{5,}"
 #: The words of the patterns, in English, German, French and Spanish.
-IS = "(?:is|are|ist|sind|est|sont|es|son)(?: an?| eine?| une?| una)?"
+VERBS = ("is", "are", "ist", "sind", "est", "sont", "es", "son")
+IS = f"(?:{'|'.join(VERBS)})(?: an?| eine?| une?| una)?"
 IS_THE = "(?:is the|ist (?:der|die|das)|est (?:le|la)|es (?:el|la))"
 LINKS = ("of", "by", "with", "von", "durch", "mit", "par", "avec", "por", "con", "de")
+_IS, _IS_THE = (SUB_CLASS, IS, VERBS), (INSTANCE, IS_THE, ("is", "ist", "est", "es"))
 
 
 @dataclass(frozen=True)
@@ -37,9 +41,14 @@ class LearnConfig:
 
 def sentences(docs: DataFrame, language: str | None = None) -> DataFrame:
     """(doc_id, sentence): distinct non-empty sentences of each document, cut at full stops and line ends."""
+    return _said(docs, language).distinct()
+
+
+def _said(docs: DataFrame, language: str | None = None) -> DataFrame:
+    """`sentences` with repetitions, which needs no shuffle."""
     rows = docs if language is None else docs.where(F.col("lang") == language)
     cut = rows.where("text is not null").select("doc_id", F.explode(F.split("text", r"[.\n]")).alias("sentence"))
-    return cut.select("doc_id", F.trim("sentence").alias("sentence")).where("sentence <> ''").distinct()
+    return cut.select("doc_id", F.trim("sentence").alias("sentence")).where("sentence <> ''")
 
 
 def term_counts(said: DataFrame) -> DataFrame:
@@ -72,11 +81,17 @@ def concepts(docs: DataFrame, measure: str = "tfidf", min_docs: int = 3, languag
     return kept.crossJoin(F.broadcast(top)).select("term", "df", "tf", F.round("value", 6).alias("value"), F.round(F.when(F.col("top") > 0, F.col("value") / F.col("top")).otherwise(0.0), 6).alias("confidence"))
 
 
-def _pairs(said: DataFrame, link: str) -> DataFrame:
-    """(doc_id, x, y) for "x link y"."""
-    pattern = rf"(?:^|[^\p{{L}}])({TERM}) {link} ({TERM})"
-    found = said.select("doc_id", F.explode(F.arrays_zip(F.regexp_extract_all("sentence", F.lit(pattern), F.lit(1)).alias("x"), F.regexp_extract_all("sentence", F.lit(pattern), F.lit(2)).alias("y"))).alias("m"))
-    return found.select("doc_id", F.lower("m.x").alias("x"), F.lower("m.y").alias("y")).where("x <> y")
+def _pairs(said: DataFrame, patterns: Sequence[tuple[str, str, Sequence[str]]]) -> DataFrame:
+    """(doc_id, p, x, y) for "x link y", for each pattern (p, link, words): one of the words stands in whatever `link` matches,
+    so that sentences without any aren't searched for it."""
+    named, found = lambda p: lambda m: F.struct(F.lit(p).alias("p"), m.alias("m")), []
+    for p, link, words in patterns:
+        held = reduce(Column.__or__, [F.contains("sentence", F.lit(f" {w} ")) for w in words])
+        matches = F.regexp_extract_all("sentence", F.lit(rf"(?:^|[^\p{{L}}]){TERM} {link} {TERM}"), F.lit(0))
+        found.append(F.when(held, F.transform(matches, named(p))).otherwise(F.array()))
+    each = said.select("doc_id", F.explode(F.flatten(F.array(*found))).alias("f"))
+    ends = each.select("doc_id", "f.p", F.lower(F.regexp_extract("f.m", TERM, 0)).alias("x"), F.lower(F.substring_index("f.m", " ", -1)).alias("y"))
+    return ends.where("x <> y")
 
 
 def support(pairs: DataFrame, *by: str) -> DataFrame:
@@ -87,21 +102,17 @@ def support(pairs: DataFrame, *by: str) -> DataFrame:
 
 def subclass_patterns(docs: DataFrame, language: str | None = None) -> DataFrame:
     """(x, y, support, confidence): "x is y", "x is a y", "x are y", and so in the other languages."""
-    return support(_pairs(sentences(docs, language), IS), "x", "y")
+    return support(_pairs(_said(docs, language), [_IS]), "x", "y")
 
 
 def instance_patterns(docs: DataFrame, language: str | None = None) -> DataFrame:
     """(x, y, support, confidence): "x is the y", which names one thing of a class."""
-    return support(_pairs(sentences(docs, language), IS_THE), "x", "y")
+    return support(_pairs(_said(docs, language), [_IS_THE]), "x", "y")
 
 
 def relations(docs: DataFrame, links: Sequence[str] = LINKS, language: str | None = None) -> DataFrame:
     """(x, link, y, support, confidence)."""
-    said, out = sentences(docs, language), None
-    for link in links:
-        one = _pairs(said, link).withColumn("link", F.lit(link))
-        out = one if out is None else out.unionByName(one)
-    return support(out, "x", "link", "y")
+    return support(_pairs(_said(docs, language), [(x, x, (x,)) for x in links]).withColumnRenamed("p", "link"), "x", "link", "y")
 
 
 def head_rule(entities: DataFrame, label: str = "label") -> DataFrame:
@@ -118,21 +129,18 @@ def _axioms(rows: DataFrame, predicate: Column, prefix_o: str = "term:") -> Data
 def supports(docs: DataFrame, config: LearnConfig = LearnConfig()) -> DataFrame:
     """(p, x, y, support): in how many documents each pattern says so. Sums over batches of different documents are those
     of all documents, so arriving text adds up."""
-    kinds = [(SUB_CLASS, subclass_patterns(docs, config.language))]
-    if config.instances:
-        kinds.append((INSTANCE, instance_patterns(docs, config.language)))
-    out = relations(docs, config.links, config.language).select(F.concat(F.lit("link:"), "link").alias("p"), "x", "y", "support")
-    for p, rows in kinds:
-        out = out.unionByName(rows.select(F.lit(p).alias("p"), "x", "y", "support"))
-    return out
+    patterns = [(f"link:{x}", x, (x,)) for x in config.links] + [_IS] + [_IS_THE] * config.instances
+    return support(_pairs(_said(docs, config.language), patterns), "p", "x", "y").drop("confidence")
 
 
 def from_supports(sums: DataFrame, config: LearnConfig = LearnConfig()):
-    """The learned ontology of summed supports, over all terms that they name."""
+    """The learned ontology of summed supports, over all terms that they name; its axioms are stored, since every step of an
+    integration reads them and would else read the texts again."""
     from ontomerge.model import Ontology
+    from ontomerge.store import stored
 
     n = sums.groupBy("p", "x", "y").agg(F.sum("support").alias("support")).withColumn("confidence", F.round(F.col("support") / (F.col("support") + 2), 6))
-    axioms = keep_confident(_axioms(n, F.col("p")), config.min_conf)
+    axioms = stored(keep_confident(_axioms(n, F.col("p")), config.min_conf), "learned")
     ends = axioms.select(F.explode(F.array("s", "o")).alias("id")).distinct().select("id", F.lit("class").alias("kind"), F.expr("substr(id, 6)").alias("label"))
     links = axioms.where(F.startswith("p", F.lit("link:"))).select("p").distinct().select(F.col("p").alias("id"), F.lit("property").alias("kind"), F.expr("substr(p, 6)").alias("label"))
     return Ontology(axioms, ends.unionByName(links))
@@ -148,7 +156,7 @@ def learn(docs: DataFrame, config: LearnConfig = LearnConfig()):
     axioms = from_supports(known(supports(docs, config)), config).axioms
     classes = terms.select(F.concat(F.lit("term:"), "term").alias("id"), F.lit("class").alias("kind"), F.col("term").alias("label"))
     links = docs.sparkSession.createDataFrame([(f"link:{x}", "property", x) for x in config.links], "id string, kind string, label string")
-    return Ontology(stored(axioms, "learned"), classes.unionByName(links))
+    return Ontology(axioms, classes.unionByName(links))
 
 
 def keep_confident(axioms: DataFrame, min_conf: float = 0.0) -> DataFrame:

@@ -31,17 +31,20 @@ def closure(edges: DataFrame, mode: str = "frontier", max_rounds: int = 200) ->
     raise RuntimeError(f"hierarchy deeper than {max_rounds} rounds")
 
 
-def bottlenecks(edges: DataFrame, max_rounds: int = 200) -> DataFrame:
-    """(a, b, w) for every path in `edges` (a, b, w): of all paths from a to b, the greatest of their smallest w.
+def bottlenecks(edges: DataFrame, max_rounds: int = 200, ends: DataFrame | None = None) -> DataFrame:
+    """(a, b, w) for every path in `edges` (a, b, w): of all paths from a to b, the greatest of their smallest w. `ends`, (a) or
+    (b): only paths that begin, or end, there.
 
     The closure's search from new pairs on, where a pair that got a better path counts as new; it ends, since w only takes
     values of edges and only grows.
     """
     step = stored(edges.groupBy("a", "b").agg(F.max("w").alias("w")), "edges")
-    known = fresh = step
-    on = step.select(F.col("a").alias("b"), F.col("b").alias("c"), F.col("w").alias("w2"))
+    to = ends is not None and ends.columns == ["b"]
+    known = fresh = step if ends is None else stored(step.join(ends, ends.columns, "left_semi"), "fresh")
+    mid, far = ("a", "b") if to else ("b", "a")  # the end that grows; of the next edge, the one that meets it is `far`
+    on = step.select(F.col(far).alias(mid), F.col(mid).alias("next_"), F.col("w").alias("w2"))
     for _ in range(max_rounds):
-        grown = fresh.join(on, "b").groupBy("a", F.col("c").alias("b")).agg(F.max(F.least("w", "w2")).alias("w"))
+        grown = fresh.join(on, mid).drop(mid).withColumnRenamed("next_", mid).groupBy("a", "b").agg(F.max(F.least("w", "w2")).alias("w"))
         better = grown.join(known.withColumnRenamed("w", "old"), ["a", "b"], "left").where("old is null or w > old").select("a", "b", "w")
         new = stored(better, "fresh")
         if new.isEmpty():
@@ -101,17 +104,20 @@ def expand(onto: Ontology, rules: frozenset[str] = frozenset({"sub_property", "d
     return out.distinct().join(onto.axioms, ["s", "p", "o"], "left_anti")
 
 
-def core(edges: DataFrame, max_rounds: int = 500) -> DataFrame:
-    """Edges (s, o) left after taking away, again and again, nodes without an edge in or without one out."""
+def core(edges: DataFrame, max_rounds: int = 500, enough: int = 0) -> DataFrame:
+    """Edges (s, o) left after taking away, again and again, nodes without an edge in or without one out; with `enough`, only
+    until so few are left."""
     rest = stored(edges.select("s", "o").distinct(), "core")
     n = rest.count()
+    if n <= enough:
+        return rest
     for _ in range(max_rounds):
         inner = rest.select(F.col("s").alias("x")).distinct().join(rest.select(F.col("o").alias("x")).distinct(), "x")
         inner = stored(inner, "inner")
         past, rest = rest, stored(rest.join(inner.withColumnRenamed("x", "s"), "s", "left_semi").join(inner.withColumnRenamed("x", "o"), "o", "left_semi"), "core")
         dropped(past, inner)
         left = rest.count()
-        if left == n:
+        if left == n or left <= enough:
             return rest
         n = left
     raise RuntimeError(f"no core after {max_rounds} rounds")

@@ -5,8 +5,10 @@ individual under two disjoint classes. Each holds one or more minimal conflictin
 disjointness; two typings, two paths and the disjointness). Axioms that may go have a place in one order, the least
 confident first. Taking axioms in that order and dropping each that still belongs to a conflicting set drops exactly those
 that are the first of some set of the merged ontology: whatever stands before them in a set would have gone already. So no
-rounds are needed. Among all paths between two classes the one whose first axiom comes last decides, and these bounds are
-worked out once, in one closure of class edges; each conflict is then settled by comparing numbers.
+rounds are needed. Among all paths between two classes the one whose first axiom comes last decides; each conflict is then
+settled by comparing numbers. Bounds are worked out towards disjoint classes, and from classes that a conflict was found
+for, never between all classes: text gives rings of thousands of classes, which have millions of paths. Of rings only the
+edges matter, and each is settled by when its ends come to lie in one ring, the edges taken from the last place to the first.
 """
 
 from __future__ import annotations
@@ -23,6 +25,8 @@ MEMBER = ["kind", "key", "s", "p", "o", "origin", "confidence"]
 KEY = ["s", "p", "o"]
 #: Place in the order of what has to stay.
 STAYS = 1 << 62
+#: Class edges that are searched for rings as they are.
+FEW = 100_000
 
 
 def _placed(axioms: DataFrame) -> DataFrame:
@@ -47,25 +51,114 @@ def _members(found: DataFrame, axioms: DataFrame) -> DataFrame:
     return found.select("kind", "key", *KEY).join(axioms, KEY).select(*MEMBER)
 
 
-def _bounds(edges: DataFrame, detect: str) -> DataFrame:
-    """(a, b, w): b is above a, from assertions alone or entailed, and the best path's first place."""
-    asserted = edges.toDF("a", "b", "w")
-    return asserted if detect == "asserted" else reason.bottlenecks(asserted)
+def _bounds(edges: DataFrame, detect: str, ends: DataFrame, towards: bool) -> DataFrame:
+    """(a, b, w): b is above a, from assertions alone or entailed, and the best path's first place; those from `ends` (x), or
+    `towards` them."""
+    asserted, x = edges.toDF("a", "b", "w"), ends.select(F.col("x").alias("b" if towards else "a"))
+    if detect == "asserted":
+        return asserted.join(x, x.columns, "left_semi")
+    return reason.bottlenecks(asserted, ends=x)
 
 
-def _reach(up: DataFrame) -> DataFrame:
-    """`up` and every class with itself, which no axiom is needed for."""
-    ends = up.select(F.col("a").alias("x")).unionByName(up.select(F.col("b").alias("x"))).distinct()
+def _reach(up: DataFrame, ends: DataFrame) -> DataFrame:
+    """`up` and each of `ends` (x) with itself, which no axiom is needed for."""
     both = up.unionByName(ends.select(F.col("x").alias("a"), F.col("x").alias("b"), F.lit(STAYS).alias("w")))
     return stored(both.groupBy("a", "b").agg(F.max("w").alias("w")), "reach")
 
 
-def _cycles(axioms: DataFrame, up: DataFrame | None) -> DataFrame:
+def _strong(n: int, edges: list[tuple[int, int]]) -> list[int]:
+    """For each of n nodes the number of its strongly connected part (Tarjan's search, without recursion)."""
+    after: list[list[int]] = [[] for _ in range(n)]
+    for a, b in edges:
+        after[a].append(b)
+    seen, low, part, open_, count, parts = [0] * n, [0] * n, [-1] * n, [], 0, 0
+    for root in range(n):
+        if seen[root]:
+            continue
+        count += 1
+        seen[root] = low[root] = count
+        open_.append(root)
+        path = [(root, iter(after[root]))]
+        while path:
+            a, rest = path[-1]
+            for b in rest:
+                if not seen[b]:
+                    count += 1
+                    seen[b] = low[b] = count
+                    open_.append(b)
+                    path.append((b, iter(after[b])))
+                    break
+                if part[b] < 0:
+                    low[a] = min(low[a], seen[b])
+            else:
+                path.pop()
+                if path:
+                    low[path[-1][0]] = min(low[path[-1][0]], low[a])
+                if low[a] == seen[a]:
+                    while True:
+                        b = open_.pop()
+                        part[b] = parts
+                        if b == a:
+                            break
+                    parts += 1
+    return part
+
+
+def ringed(edges: list[tuple[int, int, int]]) -> tuple[list[int], list[bool]]:
+    """Edges (a, b, w) between nodes 0, 1, ...: the part of each node, and of each edge whether it lies on a ring of edges of
+    its own w and greater ones.
+
+    Such edges are those whose ends are in one strongly connected part of the edges from their w on. Edges come in by falling
+    w; a range of times is cut in half. Ends that are together at its middle are looked at in the first half only, the others
+    in the second one, with what is together taken as one node. So each edge is looked at once per halving.
+    """
+    times = {w: t for t, w in enumerate(sorted({w for *_, w in edges}, reverse=True))}
+    n = 1 + max((max(a, b) for a, b, _ in edges), default=-1)
+    whole, yes = _strong(n, [e[:2] for e in edges]), [False] * len(edges)
+    todo = [(0, len(times) - 1, [(a, b, times[w], k) for k, (a, b, w) in enumerate(edges) if whole[a] == whole[b]])]
+    while todo:
+        first, last, some = todo.pop()
+        if not some:
+            continue
+        mid, short = (first + last) // 2, {}
+        some = [(short.setdefault(a, len(short)), short.setdefault(b, len(short)), t, k) for a, b, t, k in some]
+        part = _strong(len(short), [(a, b) for a, b, t, _ in some if t <= mid])
+        joined = [e for e in some if part[e[0]] == part[e[1]]]
+        for *_, t, k in joined:
+            if t > mid or first == last:
+                yes[k] = t >= mid
+        if first < last:
+            todo.append((first, mid, [e for e in joined if e[2] <= mid]))
+            todo.append((mid + 1, last, [(part[a], part[b], t, k) for a, b, t, k in some if part[a] != part[b]]))
+    return whole, yes
+
+
+def _rings(edges: DataFrame) -> DataFrame:
+    """(s, o, w, bound, ring): edges within a ring of classes, which its smallest class names. `bound`: the edge's own place if
+    it is the first of some ring, else 0. Of more than `FEW` edges, those that hang on rings without being in one go before; the edges
+    left are looked at by one task, in memory that grows with their number, not with the pairs that they connect."""
+
+    def settle(rows):
+        import pandas as pd
+
+        names = sorted({*rows["s"], *rows["o"]})
+        at = {x: k for k, x in enumerate(names)}
+        part, yes = ringed([(at[s], at[o], w) for s, o, w in zip(rows["s"], rows["o"], rows["w"].tolist(), strict=True)])
+        ring: dict[int, str] = {}
+        for k, x in enumerate(names):
+            ring.setdefault(part[k], x)
+        out = pd.DataFrame({"s": rows["s"], "o": rows["o"], "w": rows["w"], "bound": rows["w"].where(pd.Series(yes, index=rows.index, dtype=bool), 0), "ring": [ring[part[at[s]]] for s in rows["s"]]})
+        return out[[part[at[s]] == part[at[o]] for s, o in zip(rows["s"], rows["o"], strict=True)]]
+
+    inner = edges.join(reason.core(edges, enough=FEW), ["s", "o"], "left_semi").withColumn("all", F.lit(0))
+    return inner.groupBy("all").applyInPandas(lambda rows: settle(rows), "s string, o string, w bigint, bound bigint, ring string")
+
+
+def _cycles(axioms: DataFrame, up: DataFrame | None = None) -> DataFrame:
     edges = _edges(axioms, SUB_CLASS)
     if up is None:
-        inner = reason.core(edges)
-        edges = stored(edges.join(inner, ["s", "o"], "left_semi"), "inner")
-        up = reason.bottlenecks(edges.toDF("a", "b", "w"))
+        rows = stored(_rings(edges), "rings")
+        return _found(rows.select(F.concat(F.lit("ring "), "ring").alias("key"), "s", "o", "w", "bound"), "subclass_cycle", F.lit(SUB_CLASS))
     back = stored(up.join(up.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]), "mutual")
     ring = back.groupBy("a").agg(F.least("a", F.min("b")).alias("ring")).withColumnRenamed("a", "s")
     rows = edges.join(back.select(F.col("a").alias("o"), F.col("b").alias("s"), F.col("w").alias("bound")), ["s", "o"]).join(ring, "s")
@@ -73,24 +166,34 @@ def _cycles(axioms: DataFrame, up: DataFrame | None) -> DataFrame:
     return _found(rows.select(F.concat(F.lit("ring "), "ring").alias("key"), "s", "o", "w", bound.alias("bound")), "subclass_cycle", F.lit(SUB_CLASS))
 
 
-def _paths(ends: DataFrame, edges: DataFrame, reach: DataFrame) -> DataFrame:
-    """(x, y, s, o, w, bound): edges on any path from x to y, for distinct `ends` (x, y); bound: of the rest of the path."""
-    from_x = ends.join(reach.select(F.col("a").alias("x"), F.col("b").alias("s"), F.col("w").alias("w1")), "x").join(edges, "s")
-    whole = from_x.join(reach.select(F.col("a").alias("o"), F.col("b").alias("y"), F.col("w").alias("w2")), ["o", "y"])
+def _sides(axioms: DataFrame) -> DataFrame:
+    """(x): what is declared disjoint with something else."""
+    pairs = _edges(axioms, DISJOINT).where("s <> o")
+    return stored(pairs.select(F.col("s").alias("x")).unionByName(pairs.select(F.col("o").alias("x"))).distinct(), "sides")
+
+
+def _paths(ends: DataFrame, edges: DataFrame, up: DataFrame, detect: str) -> DataFrame:
+    """(x, y, s, o, w, bound): edges on any path from x to y, for distinct `ends` (x, y); bound: of the rest of the path. `up`
+    has what leads to any y."""
+    ends = stored(ends, "ends")
+    xs, ys = ends.select("x").distinct(), ends.select(F.col("y").alias("x")).distinct()
+    start, end = _reach(_bounds(edges, detect, xs, False), xs), _reach(up, ys)
+    from_x = ends.join(start.select(F.col("a").alias("x"), F.col("b").alias("s"), F.col("w").alias("w1")), "x").join(edges, "s")
+    whole = from_x.join(end.select(F.col("a").alias("o"), F.col("b").alias("y"), F.col("w").alias("w2")), ["o", "y"])
     return whole.select("x", "y", "s", "o", "w", F.least("w1", "w2").alias("bound"))
 
 
-def _disjoint_subsumption(axioms: DataFrame, up: DataFrame, reach: DataFrame) -> DataFrame:
+def _disjoint_subsumption(axioms: DataFrame, up: DataFrame, detect: str) -> DataFrame:
     both = _edges(axioms, DISJOINT).where("s <> o").select(F.concat("s", F.lit(" | "), "o").alias("key"), F.col("s").alias("ds"), F.col("o").alias("do"), F.col("w").alias("wd"))
     ends = both.withColumn("x", F.col("ds")).withColumn("y", F.col("do")).unionByName(both.withColumn("x", F.col("do")).withColumn("y", F.col("ds")))
     hit = stored(ends.join(up.select(F.col("a").alias("x"), F.col("b").alias("y"), F.col("w").alias("best")), ["x", "y"]), "hits")
-    path = _paths(hit.select("x", "y").distinct(), _edges(axioms, SUB_CLASS), reach).join(hit, ["x", "y"])
+    path = _paths(hit.select("x", "y").distinct(), _edges(axioms, SUB_CLASS), up, detect).join(hit, ["x", "y"])
     path = path.select("key", "s", F.lit(SUB_CLASS).alias("p"), "o", "w", F.least("bound", "wd").alias("bound"))
     what = hit.select("key", F.col("ds").alias("s"), F.lit(DISJOINT).alias("p"), F.col("do").alias("o"), F.col("wd").alias("w"), F.col("best").alias("bound"))
     return _found(path.unionByName(what), "disjoint_subsumption")
 
 
-def _disjoint_instance(axioms: DataFrame, up: DataFrame, reach: DataFrame) -> DataFrame:
+def _disjoint_instance(axioms: DataFrame, up: DataFrame, detect: str) -> DataFrame:
     """Only classes below a disjoint one matter, so types are cut down to those first; an individual's classes then meet
     in one aggregation, and the pairs to test come from the disjointness table, not from pairing its types. Paths are found
     once for each pair of classes, however many individuals lie under them."""
@@ -109,18 +212,24 @@ def _disjoint_instance(axioms: DataFrame, up: DataFrame, reach: DataFrame) -> Da
     guilty = stored(ends.join(typed, ["i", "d"]), "guilty")
     types = guilty.select("key", F.col("i").alias("s"), F.lit(INSTANCE).alias("p"), F.col("c").alias("o"), F.col("wt").alias("w"), F.least("wp", "rest").alias("bound"))
     wanted = guilty.where("c <> d").select(F.col("c").alias("x"), F.col("d").alias("y"))
-    path = stored(_paths(wanted.distinct(), _edges(axioms, SUB_CLASS), reach), "paths")
+    path = stored(_paths(wanted.distinct(), _edges(axioms, SUB_CLASS), up, detect), "paths")
     path = path.join(guilty.withColumnsRenamed({"c": "x", "d": "y"}), ["x", "y"]).select("key", "s", F.lit(SUB_CLASS).alias("p"), "o", "w", F.least("bound", "wt", "rest").alias("bound"))
     what = clash.select("key", "s", F.lit(DISJOINT).alias("p"), "o", F.col("wd").alias("w"), F.least("vs", "vo").alias("bound"))
     return _found(types.unionByName(path).unionByName(what), "disjoint_instance")
 
 
+def _leading(axioms: DataFrame, detect: str, sides: DataFrame) -> DataFrame:
+    """(a, b, w): what lies below anything declared disjoint."""
+    return stored(_bounds(_edges(axioms, SUB_CLASS), detect, sides, True), "up")
+
+
 def _all(axioms: DataFrame, detect: str) -> DataFrame:
     """(kind, key, s, p, o, cut, left) of all conflicts."""
-    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
-    reach = _reach(up)
-    found = _cycles(axioms, up if detect == "entailed" else None)
-    return found.unionByName(_disjoint_subsumption(axioms, up, reach)).unionByName(_disjoint_instance(axioms, up, reach))
+    rings, sides = _cycles(axioms), _sides(axioms)
+    if sides.isEmpty():
+        return rings
+    up = _leading(axioms, detect, sides)
+    return rings.unionByName(_disjoint_subsumption(axioms, up, detect)).unionByName(_disjoint_instance(axioms, up, detect))
 
 
 def find_cycles(onto: Ontology, up: DataFrame | None = None) -> DataFrame:
@@ -136,15 +245,13 @@ def find_cycles(onto: Ontology, up: DataFrame | None = None) -> DataFrame:
 def find_disjoint_subsumption(onto: Ontology, detect: str = "entailed") -> DataFrame:
     """Classes that are disjoint although one is below the other: the disjointness and the edges between them."""
     axioms = _placed(onto.axioms)
-    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
-    return _members(_disjoint_subsumption(axioms, up, _reach(up)), onto.axioms)
+    return _members(_disjoint_subsumption(axioms, _leading(axioms, detect, _sides(axioms)), detect), onto.axioms)
 
 
 def find_disjoint_instance(onto: Ontology, detect: str = "entailed") -> DataFrame:
     """Individuals under two disjoint classes: their typings, the edges that lead there, and the disjointness."""
     axioms = _placed(onto.axioms)
-    up = stored(_bounds(_edges(axioms, SUB_CLASS), detect), "up")
-    return _members(_disjoint_instance(axioms, up, _reach(up)), onto.axioms)
+    return _members(_disjoint_instance(axioms, _leading(axioms, detect, _sides(axioms)), detect), onto.axioms)
 
 
 def find(onto: Ontology, detect: str = "entailed") -> DataFrame:

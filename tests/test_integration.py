@@ -468,3 +468,42 @@ def test_surveillance_with_state_is_the_batch_form(spark, tmp_path):
     counts = events.groupBy(F.date_trunc("hour", "ts").alias("hour"), "event_type").agg(F.count("*").alias("n"))
     want = S.outbreaks(counts, 12, 2.0)
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() >= 4
+
+
+def test_rings_of_every_place_against_brute_force():
+    rng, stays = random.Random(7), repair.STAYS
+    for _ in range(300):
+        n = rng.randrange(1, 8)
+        pairs = list({(rng.randrange(n), rng.randrange(n)) for _ in range(rng.randrange(18))})
+        edges = [(a, b, stays if rng.random() < 0.3 else w) for w, (a, b) in enumerate(pairs, 1)]
+
+        def leads(x, y, w, edges=edges):
+            seen, todo = {x}, [x]
+            while todo:
+                more = {b for a, b, v in edges if a == todo[-1] and v >= w} - seen
+                todo.pop()
+                seen |= more
+                todo += more
+            return y in seen
+
+        part, yes = repair.ringed(edges)
+        assert yes == [leads(b, a, w) for a, b, w in edges]
+        assert all((part[a] == part[b]) == leads(b, a, 0) for a, b, _ in edges)
+
+
+def test_a_ring_of_thousands_is_not_closed(spark, monkeypatch):
+    """Learned text: the pairs that such a ring connects are millions."""
+    monkeypatch.setattr(repair.reason, "bottlenecks", lambda *a, **b: pytest.fail("a closure of all classes"))
+    rows = [(f"c{i:04d}", "sub_class_of", f"c{(i + 1) % 3000:04d}", "learned", 0.5 + i / 10000) for i in range(3000)]
+    onto = Ontology(spark.createDataFrame(rows, AXIOM), spark.createDataFrame([], ENTITY))
+    out, log = repair.resolve(onto)
+    assert out.axioms.count() == 2999 and [tuple(r) for r in log.select("key", "removed").collect()] == [("ring c0000", ["c0000 sub_class_of c0001"])]
+
+
+def test_learning_reads_the_texts_once(spark, tmp_path):
+    """What is learnt is stored: no step of an integration goes back to the documents."""
+    path = f"file://{tmp_path}/docs"
+    spark.createDataFrame([(1, "widget is a gadget. tower of stone")], "doc_id bigint, text string").write.parquet(path)
+    got = learn.from_supports(learn.supports(spark.read.parquet(path)))
+    for d in (got.axioms, got.entities):
+        assert not any(str(tmp_path) in f for f in d.inputFiles())
