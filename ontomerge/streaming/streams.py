@@ -23,6 +23,10 @@ if TYPE_CHECKING:
     from ontomerge.plans.integration import Options
 
 
+#: Bytes of a group of rows in the files that arrive.
+ROW_GROUP = 4 << 20
+
+
 def events_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
     """A file source over a folder, or over a table that is one file, which a stream only takes as a pattern."""
     head, _, name = path.rpartition("/")
@@ -59,11 +63,11 @@ def results(spark: SparkSession, path: str, schema: StructType) -> DataFrame:
 
 def arrivals(rows: DataFrame, folder: str, parts: Sequence[Column]) -> str:
     """`rows` as files that arrive one after the other: those of each condition in turn. A file source takes files in the
-    order of their times, so the times are set apart."""
+    order of their times, so the times are set apart. A file is written in groups of rows that several tasks can read."""
     import time
 
     for part in parts:
-        rows.where(part).coalesce(1).write.mode("append").parquet(folder)
+        rows.where(part).repartition(1).write.option("parquet.block.size", ROW_GROUP).mode("append").parquet(folder)
         time.sleep(0.01)
     return folder
 

@@ -507,3 +507,14 @@ def test_learning_reads_the_texts_once(spark, tmp_path):
     got = learn.from_supports(learn.supports(spark.read.parquet(path)))
     for d in (got.axioms, got.entities):
         assert not any(str(tmp_path) in f for f in d.inputFiles())
+
+
+def test_an_arriving_file_can_be_read_by_several_tasks(spark, tmp_path):
+    import pyarrow.parquet as pq
+
+    from ontomerge.streaming import streams as S
+
+    texts = spark.range(60_000).select(F.col("id").alias("doc_id"), F.concat_ws(" ", *[F.sha2(F.concat("id", F.lit(str(k))), 512) for k in range(3)]).alias("text"))
+    S.arrivals(texts, f"file://{tmp_path}/in", [F.lit(True)])
+    (file,) = (tmp_path / "in").glob("*.parquet")
+    assert pq.ParquetFile(file).metadata.num_row_groups > 1
