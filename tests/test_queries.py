@@ -69,3 +69,16 @@ def test_without_the_optional_part():
     subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True, timeout=120)
     files = [p for p in ROOT.glob("ontomerge/**/*.py") if "llm" not in p.parts]
     assert not any("ontomerge.llm" in p.read_text() for p in files)
+
+
+def test_pages_are_read_once(spark, monkeypatch):
+    """The entities that pages name are stored, as their axioms are: no step works them out again."""
+    from types import SimpleNamespace
+
+    from ontomerge.plans import workloads
+
+    given = []
+    monkeypatch.setattr(workloads, "vocabulary", lambda *_: None)
+    monkeypatch.setattr(workloads.integration, "integrate", lambda master, learned, opts: given.append(learned) or SimpleNamespace(ranked=spark.createDataFrame([], "s string, p string, o string, score double, rnk bigint")))
+    workloads.q_w11_pages(spark, SF)
+    assert all("/entities-" in f for f in given[0].entities.inputFiles()) and given[0].entities.count() > 0
